@@ -59,4 +59,45 @@ SELECT doc_id, size, total AS source_size, target::DOUBLE AS target,
        (size * (rounds + CASE WHEN rounds < 2 AND need > 0 AND (upto <= need OR upto - size < need AND 2 * (need - (upto - size)) >= size) THEN 1 ELSE 0 END))::BIGINT AS taken
 FROM c"""
 
-ORACLES = {"op3_sharding": SHARDING, "op4_near_dup": NEAR_DUP, "op9_mixing": MIXING}
+
+
+def _licenses() -> str:
+    """All blocks against all templates, without filters."""
+    from flowlens.llm import license_scan as ls
+
+    rows = ", ".join(f"('{label}', {sorted(set(t.split()))!r}, {-(-ls.CONTAINMENT * len(set(t.split())) // 100)})" for label, t in ls.TEMPLATES)
+    phrases = ", ".join(f"({p.split()!r}, '{label}')" for p, label in ls.BASE)
+    return rf"""
+WITH templates(label, words, need) AS (VALUES {rows}),
+phrases(words, label) AS (VALUES {phrases}),
+d AS MATERIALIZED (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents),
+tokens AS MATERIALIZED (SELECT doc_id, unnest(w) AS t, generate_subscripts(w, 1) - 1 AS i FROM d),
+heads AS (SELECT t.doc_id, t.i, p.label FROM tokens t JOIN phrases p ON t.t = p.words[1] JOIN d ON d.doc_id = t.doc_id AND d.w[t.i + 1 : t.i + len(p.words)] = p.words),
+base AS (SELECT doc_id, count(*) AS n, min(i) AS lo, max(i) AS hi, list_sort(list(DISTINCT label)) AS labels FROM heads GROUP BY doc_id),
+blocks AS (
+  SELECT doc_id, w[b * {ls.STRIDE} + 1 : b * {ls.STRIDE} + {ls.BLOCK}] AS w
+  FROM (SELECT doc_id, w, unnest(range(0, 1 + greatest(0, ceil((len(w) - {ls.BLOCK}) / {ls.STRIDE}.0))::BIGINT)) AS b FROM d)),
+found AS (
+  SELECT b.doc_id, t.label, len(list_intersect(b.w, t.words)) AS held, len(t.words) AS size FROM blocks b, templates t
+  WHERE len(list_intersect(b.w, t.words)) >= t.need),
+best AS (SELECT doc_id, count(*) AS n, max(held::DOUBLE / size) AS c, list(DISTINCT label) AS labels FROM found GROUP BY doc_id)
+SELECT d.doc_id, len(d.w)::BIGINT AS n_words, coalesce(base.n, 0)::BIGINT AS n_base, base.lo::BIGINT AS first_word, base.hi::BIGINT AS last_word,
+       coalesce(array_to_string(base.labels, ','), '') AS base_labels,
+       coalesce(array_to_string(list_sort(list_distinct(list_concat(coalesce(base.labels, []), coalesce(best.labels, [])))), ','), '') AS labels,
+       CASE WHEN base.n > 0 THEN 1.0::DOUBLE ELSE coalesce(best.c, 0.0)::DOUBLE END AS score, coalesce(best.n, 0)::BIGINT AS n_blocks
+FROM d LEFT JOIN base USING (doc_id) LEFT JOIN best USING (doc_id)"""
+
+
+NEIGHBOURS = """
+WITH v AS (
+  SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS e FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0),
+n AS MATERIALIZED (SELECT vec_id, e, sqrt(list_reduce(list_transform(e, lambda x: x * x), lambda a, b: a + b)) AS norm FROM v),
+p AS (
+  SELECT q.vec_id AS query_id, c.vec_id, list_reduce(list_transform(list_zip(q.e, c.e), lambda z: z[1] * z[2]), lambda a, b: a + b) / (q.norm * c.norm) AS score
+  FROM n q JOIN n c ON q.vec_id <> c.vec_id WHERE q.vec_id % 50 = 0 AND q.norm > 0 AND c.norm > 0),
+r AS (SELECT query_id, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id)::INT AS rank, vec_id, score FROM p)
+SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 5"""
+
+ORACLES = {"op1_licenses": _licenses(), "op10_neighbours": NEIGHBOURS, "op3_sharding": SHARDING, "op4_near_dup": NEAR_DUP, "op9_mixing": MIXING}

@@ -5,10 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from flowlens.llm import lang_id, mixing, near_dup, packing, quality_rules, sharding, token_counts
+from flowlens.llm import ann, chat_format, lang_id, license_scan, mixing, near_dup, packing, quality_rules, sharding, token_counts
 from flowlens.llm.common import Scratch, table
 
 
+def op1_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return license_scan.summary(license_scan.with_licenses(docs, license_scan.word_order(docs)))
+
+
 def op2_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.digest(packing.pack(table(spark, sf_dir, "documents")))
 
@@ -30,6 +35,13 @@ def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return made.select("doc_id", lang_id.held_out().alias("held_out"), F.col("_lang.lang").alias("lang_pred"), F.col("_lang.score").alias("score"), F.col("_lang.rejected").alias("rejected"))
 
 
+def op6_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = table(spark, sf_dir, "conversations")
+    made = chat_format.with_roles(rows, chat_format.fit(rows))
+    body = F.col("rendered").cast("binary")
+    return made.select("conv_id", "turn", "role", "role_pred", "role_unmarked", "n_lines", F.octet_length(body).cast("long").alias("rendered_bytes"), F.crc32(body).alias("rendered_crc32"))
+
+
 def op7_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     made = quality_rules.judge(docs.select("doc_id", "text"), quality_rules.rules_for(spark, docs, sf_dir))
@@ -51,6 +63,10 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return made.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"))
 
 
+def op10_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ann.nearest(table(spark, sf_dir, "embeddings"), lambda i: F.pmod(i, F.lit(50)) == 0, 5)
+
+
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     import corpus_pipeline
 
@@ -59,5 +75,5 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     f.__name__: f
-    for f in (op2_packing, op3_sharding, op4_near_dup, op5_language, op7_quality, op8_token_counts, op9_mixing, pipeline)
+    for f in (op1_licenses, op2_packing, op3_sharding, op4_near_dup, op5_language, op6_chat_format, op7_quality, op8_token_counts, op9_mixing, op10_neighbours, pipeline)
 }
