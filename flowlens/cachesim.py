@@ -9,7 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from flowlens.machines import LEVELS, Level
-from flowlens.plans import written
+from flowlens.plans import ship, written
 
 LINE = 256 << 10
 
@@ -30,6 +30,15 @@ def lru(lines: list, slots: int) -> list[bool]:
     return out
 
 
+def _marker(slots: int):
+    """Marks the references of one set, in time order, as hits or misses."""
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["ts", "task", "seq", "key"])
+        return pdf.assign(hit=lru(pdf["key"].tolist(), slots)).drop(columns="_set")
+
+    return run
+
+
 def references(acc: DataFrame, line: int = LINE, node: Column | None = None) -> DataFrame:
     """One row per cache line of an access: task, node, file, line, its bytes, time and order."""
     last = F.greatest(F.col("off"), F.col("off") + F.col("len") - 1)
@@ -47,6 +56,7 @@ def run(refs: DataFrame, levels: tuple[Level, ...] = LEVELS, line: int = LINE, f
     scenarios apart.
     """
     scope = {"task": ["task"], "node": ["node"], "cluster": []}
+    ship(refs.sparkSession)
     left, done = refs, None
     for lv in levels:
         n = 1 if lv.scope == "task" else sets
@@ -54,12 +64,8 @@ def run(refs: DataFrame, levels: tuple[Level, ...] = LEVELS, line: int = LINE, f
         keyed = left.withColumn("_set", F.pmod(F.xxhash64("key"), F.lit(n)).cast("int"))
         group = [*by, *scope[lv.scope], "_set"]
 
-        def hits(pdf: pd.DataFrame, slots: int = slots) -> pd.DataFrame:
-            pdf = pdf.sort_values(["ts", "task", "seq", "key"])
-            return pdf.assign(hit=lru(pdf["key"].tolist(), slots)).drop(columns="_set")
-
         schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in left.schema) + ", hit boolean"
-        got = written(keyed.groupBy(*group).applyInPandas(hits, schema))
+        got = written(keyed.groupBy(*group).applyInPandas(_marker(slots), schema))
         served = got.filter("hit").drop("hit").withColumn("served", F.lit(lv.name))
         done = served if done is None else done.unionByName(served)
         left = got.filter("not hit").drop("hit")

@@ -31,7 +31,7 @@ def space_report(acc: DataFrame, hist: DataFrame, naive: DataFrame) -> DataFrame
 def sample_rate(cells: DataFrame, kept, modulus: int, threshold: int) -> DataFrame:
     """Set and observed share of locations."""
     loc = cells.select("file", "block", kept.alias("k")).distinct()
-    return loc.agg(F.count(F.lit(1)).alias("n_locations"), F.count_if("k").alias("n_kept")).select("n_locations", "n_kept", F.lit(threshold / modulus).alias("rate"), F.round(F.col("n_kept") / F.col("n_locations"), 6).alias("observed"))
+    return loc.agg(F.count(F.lit(1)).alias("n_locations"), F.count_if(F.col("k")).alias("n_kept")).select("n_locations", "n_kept", F.lit(threshold / modulus).alias("rate"), F.round(F.col("n_kept") / F.col("n_locations"), 6).alias("observed"))
 
 
 def sample_error(est: DataFrame) -> DataFrame:

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from flowlens.graph import vertices
-from flowlens.plans import DRIVER_EDGES, choose, written
+from flowlens.plans import DRIVER_EDGES, choose, ship, written
 
 DIST = T.StructType([T.StructField("vertex", T.StringType()), T.StructField("level", T.IntegerType()), T.StructField("dist", T.LongType()), T.StructField("pred", T.StringType()), T.StructField("backdist", T.LongType())])
 
@@ -112,6 +112,7 @@ def by_component(e: DataFrame, key: DataFrame) -> DataFrame:
         rows = longest(zip(pdf["src"], pdf["dst"], pdf["w"], strict=True))
         return pd.DataFrame(rows, columns=["vertex", "level", "dist", "pred", "backdist"]).assign(comp=pdf["comp"].iloc[0])
 
+    ship(e.sparkSession)
     return e.join(key.select(F.col("vertex").alias("src"), "comp"), "src").groupBy("comp").applyInPandas(run, "vertex string, level int, dist long, pred string, backdist long, comp string")
 
 
@@ -173,6 +174,7 @@ def paths_per_key(e: DataFrame, keyed: DataFrame) -> DataFrame:
         got = _walk(longest(zip(pdf["src"], pdf["dst"], pdf["w"], strict=True)), None)
         return pd.DataFrame([(str(pdf["key"].iloc[0]), k, r[0], r[2]) for k, r in enumerate(got)], columns=["path_id", "pos", "vertex", "dist"])
 
+    ship(e.sparkSession)
     j = e.join(keyed.select(F.col("vertex").alias("dst"), "key"), "dst")
     return j.select("key", "src", "dst", "w").groupBy("key").applyInPandas(run, SPINE)
 

@@ -18,4 +18,4 @@ def register(name: str, run: Callable[[SparkSession, str], DataFrame], sql: str
         ORACLES[name] = sql
 
 
-from flowlens.queries import flows, measure  # noqa: E402, F401
+from flowlens.queries import flows, measure, relational, studies  # noqa: E402, F401

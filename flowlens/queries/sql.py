@@ -32,13 +32,13 @@ MDLEARN = _edges(
 PHYSMC = _edges("g AS (SELECT l_orderkey // 5 t, l_partkey p, sum((l_quantity * 1024)::BIGINT)::BIGINT v FROM lineitem GROUP BY 1, 2)", [("'D:p' || p", "'T:mc' || t", "v", "g")])
 
 MOSAIC = _edges(
-    """d AS (SELECT doc_id i, source s, n_chars n, lag(doc_id) OVER w AS pi, lag(n_chars) OVER w AS pn FROM documents WINDOW w AS (PARTITION BY source, lang ORDER BY doc_id)),
-f AS (SELECT *, least(n, pn) // 10 AS m FROM d WHERE pi IS NOT NULL), b AS (SELECT DISTINCT s FROM f), a AS (SELECT s, sum(n) // 2 AS h FROM d GROUP BY s)""",
+    """md AS (SELECT doc_id i, source s, n_chars n, lag(doc_id) OVER w AS pi, lag(n_chars) OVER w AS pn FROM documents WINDOW w AS (PARTITION BY source, lang ORDER BY doc_id)),
+mf AS (SELECT *, least(n, pn) // 10 AS m FROM md WHERE pi IS NOT NULL), mb AS (SELECT DISTINCT s FROM mf), ma AS (SELECT s, sum(n) // 2 AS h FROM md GROUP BY s)""",
     [
-        ("'D:raw/' || i", "'T:project/' || i", "n", "d"), ("'T:project/' || i", "'D:proj/' || i", "n", "d"), ("'D:proj/' || i", "'T:diff/' || i", "n", "f"), ("'D:proj/' || pi", "'T:diff/' || i", "pn", "f"),
-        ("'T:diff/' || i", "'D:diff/' || i", "m", "f"), ("'D:diff/' || i", "'T:fit/' || i", "m", "f"), ("'T:fit/' || i", "'D:coef/' || i", "16", "f"), ("'D:coef/' || i", "'T:model/' || s", "16", "f"),
-        ("'T:model/' || s", "'D:bg/' || s", "64", "b"), ("'D:bg/' || s", "'T:correct/' || i", "64", "d"), ("'D:proj/' || i", "'T:correct/' || i", "n", "d"), ("'T:correct/' || i", "'D:corr/' || i", "n", "d"),
-        ("'D:corr/' || i", "'T:add/' || s", "n", "d"), ("'T:add/' || s", "'D:mosaic/' || s", "h", "a"),
+        ("'D:raw/' || i", "'T:project/' || i", "n", "md"), ("'T:project/' || i", "'D:proj/' || i", "n", "md"), ("'D:proj/' || i", "'T:diff/' || i", "n", "mf"), ("'D:proj/' || pi", "'T:diff/' || i", "pn", "mf"),
+        ("'T:diff/' || i", "'D:diff/' || i", "m", "mf"), ("'D:diff/' || i", "'T:fit/' || i", "m", "mf"), ("'T:fit/' || i", "'D:coef/' || i", "16", "mf"), ("'D:coef/' || i", "'T:model/' || s", "16", "mf"),
+        ("'T:model/' || s", "'D:bg/' || s", "64", "mb"), ("'D:bg/' || s", "'T:correct/' || i", "64", "md"), ("'D:proj/' || i", "'T:correct/' || i", "n", "md"), ("'T:correct/' || i", "'D:corr/' || i", "n", "md"),
+        ("'D:corr/' || i", "'T:add/' || s", "n", "md"), ("'T:add/' || s", "'D:mosaic/' || s", "h", "ma"),
     ],
 )
 
