@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from flowlens import patterns
+from flowlens.plans import written
 
 #: Pattern -> (remedies, whether the analyst must validate it).
 REMEDIES = {
@@ -46,6 +47,7 @@ def analyze(e: DataFrame, members: DataFrame | None = None, **thresholds) -> Dat
     f = patterns.features(e)
     if members is not None:
         f = f.join(m.select(F.col("vertex").alias("id")), "id", "left_semi")
+    f = written(f)  # read by every composition
     found = patterns.single(f, **thresholds).union(patterns.composed(e_in, f))
     remedy = F.create_map(*(F.lit(x) for k, (r, _) in REMEDIES.items() for x in (k, r)))
     check = F.create_map(*(F.lit(x) for k, (_, v) in REMEDIES.items() for x in (k, v)))

@@ -6,11 +6,24 @@ from pyspark.sql import functions as F
 
 from flowlens import baselines, caterpillar, cost, critical, entities, graph, opportunity, patterns, props, sankey, template, workflows
 from flowlens.coordination import kind_of
+from flowlens.plans import written
 from flowlens.queries import register
 from flowlens.queries.sql import CATERPILLAR, EDGES, FEATURES, LONGEST, SINGLE, SPINE, WEIGHTS, query, seismic
 
 W = workflows.WORKFLOWS
 
+
+def edges(s, d, n):
+    """A workload's edges as a table, for queries that read them more than once."""
+    return written(W[n](s, d))
+
+
+def drawn(s, d, n, mode="extended"):
+    """The caterpillar of a workload's critical path by volume, and its edges."""
+    e = edges(s, d, n)
+    return e, caterpillar.build(e, critical.path(critical.weighted(e)), mode)
+
+
 # workloads
 for _n, _sql in EDGES.items():
     register(f"work_{_n}", lambda s, d, n=_n: W[n](s, d), query([_sql], "SELECT src, dst, role, volume FROM e"))
@@ -86,13 +99,13 @@ def genome_keys(e):
 
 
 def genome_spines(s, d, weight="branch_join"):
-    e = W["genome"](s, d)
-    return e, critical.paths_per_key(critical.weighted(e, weight), genome_keys(e))
+    e = edges(s, d, "genome")
+    return e, written(critical.paths_per_key(critical.weighted(e, weight), genome_keys(e)))
 
 
 register("critical_per_chromosome", lambda s, d: genome_spines(s, d)[1].groupBy("path_id").agg(F.max("dist").alias("length"), F.count(F.lit(1)).alias("n_vertices")))
-register("critical_sweep_seismic", lambda s, d: critical.sweep(W["seismic"](s, d), {"volume": "volume", "fan_in": "fan_in", "branch_join": "branch_join"}))
-register("critical_overlap_seismic", lambda s, d: critical.overlap(critical.sweep(W["seismic"](s, d), {"volume": "volume", "fan_in": "fan_in"})))
+register("critical_sweep_seismic", lambda s, d: critical.sweep(edges(s, d, "seismic"), {"volume": "volume", "fan_in": "fan_in", "branch_join": "branch_join"}))
+register("critical_overlap_seismic", lambda s, d: critical.overlap(critical.sweep(edges(s, d, "seismic"), {"volume": "volume", "fan_in": "fan_in"})))
 register("critical_disjoint_seismic", lambda s, d: critical.disjoint_paths(critical.weighted(W["seismic"](s, d)), 3))
 register("critical_by_component_chain", lambda s, d: critical.by_component(critical.weighted(W["chain"](s, d)), critical.components(W["chain"](s, d))).select("vertex", "dist", "backdist"), query([EDGES["chain"], WEIGHTS["volume"], LONGEST], "SELECT vertex, dist, backdist FROM lo JOIN bk USING (vertex)"))
 register("critical_time_mosaic", lambda s, d: critical.path(critical.weighted(W["mosaic"](s, d), F.when(F.col("dst").startswith("T:"), F.col("volume") * F.col("volume")).otherwise(0))), query([EDGES["mosaic"], "we AS (SELECT src, dst, CASE WHEN dst LIKE 'T:%' THEN volume * volume ELSE 0 END AS w FROM e)", LONGEST, SPINE], "SELECT * FROM spine"))
@@ -100,15 +113,15 @@ register("critical_time_mosaic", lambda s, d: critical.path(critical.weighted(W[
 # caterpillars
 for _n in ("genome", "mosaic", "seismic"):
     for _m in ("plain", "extended"):
-        register(f"cat_{_m}_{_n}", lambda s, d, n=_n, m=_m: caterpillar.build(W[n](s, d), critical.path(critical.weighted(W[n](s, d))), m), query([EDGES[_n], WEIGHTS["volume"], LONGEST, SPINE, CATERPILLAR], f"SELECT * FROM {_m}"))
-register("cat_counts_genome", lambda s, d: (lambda e: caterpillar.counts(caterpillar.build(e, critical.path(critical.weighted(e))), graph.vertices(e)))(W["genome"](s, d)),
+        register(f"cat_{_m}_{_n}", lambda s, d, n=_n, m=_m: drawn(s, d, n, m)[1], query([EDGES[_n], WEIGHTS["volume"], LONGEST, SPINE, CATERPILLAR], f"SELECT * FROM {_m}"))
+register("cat_counts_genome", lambda s, d: (lambda x: caterpillar.counts(x[1], graph.vertices(x[0])))(drawn(s, d, "genome")),
          query([EDGES["genome"], FEATURES, WEIGHTS["volume"], LONGEST, SPINE, CATERPILLAR], "SELECT cat_id, count(*) FILTER (role = 'spine') AS n_spine, count(*) FILTER (role = 'leg') AS n_legs, count(*) FILTER (role = 'leg2') AS n_leg2, count(*) FILTER (role = 'spine' AND kind = 'data' AND out_deg >= 3) AS n_branches, count(*) FILTER (role = 'spine' AND kind = 'task' AND in_deg >= 2) AS n_joins FROM extended JOIN f ON id = vertex GROUP BY cat_id"))
-register("cat_fragments_genome", lambda s, d: caterpillar.fragments(caterpillar.build(W["genome"](s, d), critical.path(critical.weighted(W["genome"](s, d)))), 2), query([EDGES["genome"], WEIGHTS["volume"], LONGEST, SPINE, CATERPILLAR], "SELECT cat_id, (pos // 2)::INT AS fragment, count(*) AS n_members, count(*) FILTER (role = 'spine') AS n_spine, sum(volume)::BIGINT AS volume FROM extended GROUP BY ALL"))
+register("cat_fragments_genome", lambda s, d: caterpillar.fragments(drawn(s, d, "genome")[1], 2), query([EDGES["genome"], WEIGHTS["volume"], LONGEST, SPINE, CATERPILLAR], "SELECT cat_id, (pos // 2)::INT AS fragment, count(*) AS n_members, count(*) FILTER (role = 'spine') AS n_spine, sum(volume)::BIGINT AS volume FROM extended GROUP BY ALL"))
 
 
 def genome_cats(s, d):
     e, spines = genome_spines(s, d)
-    return e, caterpillar.build(e, spines)
+    return e, written(caterpillar.build(e, spines))
 
 
 register("cat_per_chromosome", lambda s, d: (lambda x: caterpillar.counts(x[1], graph.vertices(x[0])))(genome_cats(s, d)))
@@ -126,17 +139,17 @@ for _r, _x in ((1, "kind = 'data' AND in_deg >= 1 AND out_deg >= 1"), (3, "kind
     register(f"pattern_inter_task_{_r}", lambda s, d, r=_r: patterns.inter_task(W["physmc"](s, d) if r == 3 else W["genome"](s, d), r), query([EDGES["physmc" if _r == 3 else "genome"], FEATURES], f"SELECT id, {'in_deg + out_deg' if _r == 1 else 'out_deg'} AS n_tasks FROM f WHERE {_x}"))
 register("pattern_inter_task_2", lambda s, d: patterns.inter_task(W["genome"](s, d), 2, kind_of), query([EDGES["genome"]], "SELECT src AS id, regexp_extract(dst, '^T:([a-z]+)', 1) AS task_kind, count(DISTINCT dst) AS n_tasks FROM e WHERE role = 'consumer' GROUP BY ALL HAVING count(DISTINCT dst) >= 2"))
 register("pattern_non_use", lambda s, d: patterns.non_use(W["nonuse"](s, d)), query([EDGES["nonuse"]], "SELECT dst AS id, sum(volume)::BIGINT AS unused FROM e WHERE role = 'producer' AND dst NOT IN (SELECT src FROM e WHERE role = 'consumer') GROUP BY dst"))
-register("pattern_critical_flows", lambda s, d: (lambda e: patterns.critical_flows(e, caterpillar.build(e, critical.path(critical.weighted(e)))))(W["genome"](s, d)), query([EDGES["genome"], WEIGHTS["volume"], LONGEST, SPINE], "SELECT a.path_id AS cat_id, e.src, e.dst, volume FROM e JOIN spine a ON a.vertex = src JOIN spine b ON b.vertex = dst AND b.pos = a.pos + 1"))
+register("pattern_critical_flows", lambda s, d: (lambda x: patterns.critical_flows(*x))(drawn(s, d, "genome")), query([EDGES["genome"], WEIGHTS["volume"], LONGEST, SPINE], "SELECT a.path_id AS cat_id, e.src, e.dst, volume FROM e JOIN spine a ON a.vertex = src JOIN spine b ON b.vertex = dst AND b.pos = a.pos + 1"))
 register("pattern_noncritical", lambda s, d: patterns.noncritical(critical.slack(critical.distances(critical.weighted(W["genome"](s, d))))), query([EDGES["genome"], WEIGHTS["volume"], LONGEST, "sl AS (SELECT vertex, ((SELECT max(dist) FROM lo) - dist - backdist)::BIGINT AS slack FROM lo JOIN bk USING (vertex))"], "SELECT * FROM sl WHERE slack > 0.2 * (SELECT max(dist) FROM lo)"))
 _AGG = "agg AS (SELECT DISTINCT entity AS id FROM single WHERE pattern IN ('aggregator', 'compressor-aggregator')), spl AS (SELECT entity AS id FROM single WHERE pattern = 'splitter'), reg AS (SELECT id FROM f WHERE kind = 'task' AND relation = 'regular')"
 _COMPOSED = """SELECT 'aggregator then regular' AS pattern, 'composition' AS entity_type, a || ' -> ' || mid || ' -> ' || b AS entity, (v_in + v_out)::BIGINT AS severity FROM c WHERE a IN (SELECT id FROM agg) AND b IN (SELECT id FROM reg)
 UNION ALL SELECT 'splitter then regular', 'composition', a || ' -> ' || mid || ' -> ' || b, (v_in + v_out)::BIGINT FROM c WHERE a IN (SELECT id FROM spl) AND b IN (SELECT id FROM reg)
 UNION ALL SELECT 'aggregator then splitters', 'composition', e.src || ' -> ' || e.dst, (e.volume + f.out_vol)::BIGINT FROM e JOIN f ON f.id = e.dst WHERE e.role = 'producer' AND e.src IN (SELECT id FROM agg) AND f.in_deg >= 1 AND f.out_deg >= 2"""
 for _n in ("genome", "mdlearn", "seismic", "split"):
-    register(f"pattern_composed_{_n}", lambda s, d, n=_n: (lambda e: patterns.composed(e, patterns.features(e)))(W[n](s, d)), query([EDGES[_n], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer")], _COMPOSED))
-register("pattern_multi_stage", lambda s, d: (lambda e: patterns.multi_stage(e, patterns.features(e)))(W["seismic"](s, d)),
+    register(f"pattern_composed_{_n}", lambda s, d, n=_n: (lambda e: patterns.composed(e, written(patterns.features(e))))(edges(s, d, n)), query([EDGES[_n], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer")], _COMPOSED))
+register("pattern_multi_stage", lambda s, d: (lambda e: patterns.multi_stage(e, written(patterns.features(e))))(edges(s, d, "seismic")),
          query([EDGES["seismic"], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer"), "we AS (SELECT DISTINCT a AS src, b AS dst, 1 AS w FROM c WHERE a IN (SELECT id FROM agg) AND b IN (SELECT id FROM agg))", LONGEST], "SELECT vertex AS id, (dist + 1)::BIGINT AS depth FROM lo WHERE dist >= 1"))
-register("pattern_series", lambda s, d: patterns.series(W["chain"](s, d)),
+register("pattern_series", lambda s, d: patterns.series(edges(s, d, "chain")),
          query([EDGES["chain"], FEATURES, "x AS (SELECT id, regexp_extract(id, '/([0-9]+)/', 1) AS c FROM f WHERE relation = 'regular'), y AS (SELECT a.c, sum(volume)::BIGINT AS v FROM e JOIN x a ON a.id = src JOIN x b ON b.id = dst GROUP BY a.c), z AS (SELECT c, min(id) AS first, count(*) AS n FROM x GROUP BY c)"], "SELECT first, n AS n_vertices, v AS severity FROM z JOIN y USING (c) WHERE n >= 3"))
 register("pattern_compute_bound", lambda s, d: patterns.compute_bound(W["mosaic"](s, d).filter("dst like 'T:project/%'").select(F.col("dst").alias("id"), "volume", (F.col("volume") * F.col("volume")).alias("lifetime_us"))),
          query([EDGES["mosaic"], "t AS (SELECT dst AS id, volume, volume * volume AS lifetime_us, volume::DOUBLE / (volume * volume) AS rate FROM e WHERE dst LIKE 'T:project/%' AND volume > 0)"], "SELECT id, volume, lifetime_us FROM t WHERE rate <= (SELECT quantile_cont(rate, 0.25) FROM t) AND lifetime_us >= (SELECT quantile_cont(lifetime_us, 0.75) FROM t)"))
@@ -151,13 +164,13 @@ def opp_genome(s, d):
 register("opp_genome", opp_genome)
 _OPP = "SELECT pattern, row_number() OVER (PARTITION BY pattern ORDER BY severity DESC, entity) AS rank, entity_type, entity, severity FROM a"
 for _n in ("mdlearn", "seismic", "mosaic"):
-    register(f"opp_all_{_n}", lambda s, d, n=_n: opportunity.analyze(W[n](s, d)).select("pattern", F.col("rank").cast("bigint").alias("rank"), "entity_type", "entity", "severity"), query([EDGES[_n], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer"), f"a AS (SELECT * FROM single UNION ALL {_COMPOSED})"], _OPP))
+    register(f"opp_all_{_n}", lambda s, d, n=_n: opportunity.analyze(edges(s, d, n)).select("pattern", F.col("rank").cast("bigint").alias("rank"), "entity_type", "entity", "severity"), query([EDGES[_n], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer"), f"a AS (SELECT * FROM single UNION ALL {_COMPOSED})"], _OPP))
 
 # drawings
 _COLOR = "CASE WHEN kind = 'data' AND out_deg >= 3 THEN 'green' WHEN kind = 'task' AND in_deg >= 2 THEN 'gold' WHEN kind = 'task' THEN 'red' ELSE 'blue' END"
-register("sankey_nodes_seismic", lambda s, d: sankey.layout(W["seismic"](s, d))[0].select("id", "layer", "y", "h", "color"), query([EDGES["seismic"], FEATURES, WEIGHTS["volume"], LONGEST], f"SELECT id, level AS layer, coalesce(sum(greatest(in_vol, out_vol)) OVER (PARTITION BY level ORDER BY greatest(in_vol, out_vol) DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS y, greatest(in_vol, out_vol) AS h, {_COLOR} AS color FROM f JOIN lo ON vertex = id"))
-register("sankey_links_seismic", lambda s, d: sankey.layout(W["seismic"](s, d))[1], query([EDGES["seismic"]], "SELECT src, dst, volume AS width, CASE WHEN role = 'consumer' THEN 'blue' ELSE 'red' END AS color FROM e"))
-register("sankey_caterpillar_genome", lambda s, d: sankey.caterpillar(caterpillar.build(W["genome"](s, d), critical.path(critical.weighted(W["genome"](s, d))))))
+register("sankey_nodes_seismic", lambda s, d: sankey.layout(edges(s, d, "seismic"))[0].select("id", "layer", "y", "h", "color"), query([EDGES["seismic"], FEATURES, WEIGHTS["volume"], LONGEST], f"SELECT id, level AS layer, coalesce(sum(greatest(in_vol, out_vol)) OVER (PARTITION BY level ORDER BY greatest(in_vol, out_vol) DESC, id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS y, greatest(in_vol, out_vol) AS h, {_COLOR} AS color FROM f JOIN lo ON vertex = id"))
+register("sankey_links_seismic", lambda s, d: sankey.layout(edges(s, d, "seismic"))[1], query([EDGES["seismic"]], "SELECT src, dst, volume AS width, CASE WHEN role = 'consumer' THEN 'blue' ELSE 'red' END AS color FROM e"))
+register("sankey_caterpillar_genome", lambda s, d: sankey.caterpillar(drawn(s, d, "genome")[1]))
 
 # baselines and cost on graphs
 register("base_level_partition", lambda s, d: baselines.level_partition(W["seismic"](s, d), 3),

@@ -21,16 +21,16 @@ us AS (SELECT CASE WHEN role = 'consumer' THEN src ELSE dst END AS data, CASE WH
 u2 AS (SELECT us.*, CASE WHEN f.in_deg = 0 THEN 'source' WHEN f.out_deg = 0 THEN 'sink' ELSE 'intermediate' END AS r, stage, coalesce(ck.k, nullif(regexp_extract(task, '^T:(merge|sift|freq|mutat)/([0-9]+)', 2), '')::BIGINT) AS k
   FROM us JOIN f ON f.id = us.data JOIN st ON st.kind = regexp_extract(task, '^T:([a-z]+)', 1) LEFT JOIN ck ON ck.t = us.task),
 pe AS (SELECT *, k % nodes AS node FROM u2, conf),
-r1 AS (SELECT config, stage, node, CASE WHEN r = 'source' THEN inputs WHEN r = 'intermediate' THEN intermediates ELSE 'pfs' END AS tier, sum(volume::HUGEINT * 1000000) AS by, count(*) AS opens FROM pe GROUP BY ALL),
-pd AS (SELECT config, node, data, inputs, max(volume) AS v FROM pe WHERE staging AND r = 'source' GROUP BY ALL), pl AS (SELECT config, node, inputs, sum(v::HUGEINT * 1000000) AS by, count(*) AS opens FROM pd GROUP BY ALL),
-ru AS (SELECT * FROM r1 UNION ALL SELECT config, -1, node, 'pfs', by, opens FROM pl UNION ALL SELECT config, -1, node, inputs, by, opens FROM pl),
+r1 AS (SELECT config, stage, node, CASE WHEN r = 'source' THEN inputs WHEN r = 'intermediate' THEN intermediates ELSE 'pfs' END AS tier, sum(volume::HUGEINT * 1000000) AS nb, count(*) AS opens FROM pe GROUP BY ALL),
+pd AS (SELECT config, node, data, inputs, max(volume) AS v FROM pe WHERE staging AND r = 'source' GROUP BY ALL), pl AS (SELECT config, node, inputs, sum(v::HUGEINT * 1000000) AS nb, count(*) AS opens FROM pd GROUP BY ALL),
+ru AS (SELECT * FROM r1 UNION ALL SELECT config, -1, node, 'pfs', nb, opens FROM pl UNION ALL SELECT config, -1, node, inputs, nb, opens FROM pl),
 ac AS (SELECT config, stage, count(DISTINCT node) AS active FROM ru GROUP BY ALL),
-no AS (SELECT config, stage, node, sum(opens * open_us + (by * 1000000 // CASE WHEN shared THEN bandwidth // active ELSE bandwidth END))::BIGINT AS us FROM ru JOIN ac USING (config, stage) JOIN tiers USING (tier) GROUP BY ALL),
+no AS (SELECT config, stage, node, sum(opens * open_us + (nb * 1000000 // CASE WHEN shared THEN bandwidth // active ELSE bandwidth END))::BIGINT AS us FROM ru JOIN ac USING (config, stage) JOIN tiers USING (tier) GROUP BY ALL),
 sm AS (SELECT config, stage::INT AS stage, max(us)::BIGINT AS micros FROM no GROUP BY ALL)"""
 
 
 def genome_stages(s, d):
-    e = workflows.genome(s, d)
+    e = written(workflows.genome(s, d))
     keys = genome_keys(e).filter("vertex like 'T:%'").select(F.col("vertex").alias("task"), F.expr("try_cast(key as bigint)").alias("k"))
     st = coordination.stages(e, coordination.GENOME_STAGES).join(keys, "task")
     return coordination.simulate(e, st, F.col("k"))
