@@ -1,13 +1,13 @@
-"""Token ids and counts with the library's own merges, each distinct word merged once.
+"""Token ids and counts as the tokenizer's own library gives them, by a faster merger where it provably gives the same.
 
-A single space between two characters that are not white space starts a new pre-token under the byte-level pattern, so a
-text can be cut before each of these and its parts encoded alone. (Longer runs of blanks are left whole.) Parts that are
-one vocabulary string that encodes alone as one token need no merging; the rest are merged by the library, in batches, and
-remembered in a table of bounded size.
+Offline proofs, made once a worker when a file is loaded: that ids are in the order of the file's merges, so that they serve
+as ranks; that there is no normaliser and the pre-tokenizer is the plain byte-level one; and which vocabulary strings encode alone as exactly
+their own one token. Otherwise the library itself does all the work.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
 
@@ -15,22 +15,36 @@ import numpy as np
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
+#: A single space between two characters that are not white space starts a new pre-token: a text may be cut before it.
 _CUT = re.compile(r"(?<=\S) (?=\S)")
-#: Parts remembered by a worker at most; beyond it the table starts anew.
-MEMO = 400_000
 _LOADED: dict[str, Tokens] = {}
 
 
-def whole_tokens(tok) -> dict[str, int]:
-    """Proof by trial: the vocabulary strings that the library encodes alone as exactly their own one token."""
-    ids = range(tok.get_vocab_size())
-    texts = tok.decode_batch([[i] for i in ids], skip_special_tokens=False)
-    back = tok.encode_batch(texts, add_special_tokens=False)
-    return {t: i for i, t, e in zip(ids, texts, back, strict=True) if e.ids == [i]}
+def _byte_alphabet() -> dict[str, int]:
+    """The byte-level alphabet: printable bytes stand for themselves, the others for code points from 256 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return {chr(b): b for b in plain} | {chr(256 + k): b for k, b in enumerate(rest)}
+
+
+def _ranks(spec: dict) -> dict[bytes, int] | None:
+    """Byte strings by rank, if ids provably are ranks: each merge makes the next id after the single bytes."""
+    model, pre = spec["model"], spec.get("pre_tokenizer") or {}
+    if model.get("type") != "BPE" or spec.get("normalizer") or pre.get("type") != "ByteLevel" or pre.get("add_prefix_space") or not pre.get("use_regex", True) or model.get("dropout"):
+        return None
+    if any(t.get("lstrip") or t.get("rstrip") or t.get("single_word") or not t.get("special") for t in spec.get("added_tokens", [])):
+        return None
+    vocab, alpha = model["vocab"], _byte_alphabet()
+    special = {t["content"] for t in spec.get("added_tokens", [])}
+    made = [m.replace(" ", "", 1) if isinstance(m, str) else m[0] + m[1] for m in model["merges"]]
+    ids = [vocab.get(m, -1) for m in made]
+    if ids != list(range(256, 256 + len(ids))) or any(c not in alpha for t in vocab if t not in special for c in t):
+        return None
+    return {bytes(alpha[c] for c in t): i for t, i in vocab.items() if t not in special}
 
 
 class Tokens:
-    """Ids and counts of texts under one tokenizer file, exactly as the library gives them without added tokens."""
+    """Ids and counts of texts under one tokenizer file, without added begin or end, special strings as the library's default has them."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -38,9 +52,18 @@ class Tokens:
         self.tok = Tokenizer.from_file(path)
         self.tok.no_truncation()
         self.tok.no_padding()
-        self.whole = whole_tokens(self.tok)
-        self.memo: dict[str, bytes] = {}
-        self.counts: dict[str, int] = {}
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        self.special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
+        ranks = _ranks(spec)
+        self.fast = None
+        if ranks:
+            from flowlens import _tokenizer_assets
+            import tiktoken
+
+            self.fast = tiktoken.Encoding("bytes", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        self.split = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
+        self.whole = self._whole_tokens()
 
     @classmethod
     def of(cls, path: str) -> Tokens:
@@ -48,43 +71,44 @@ class Tokens:
             _LOADED[path] = cls(path)
         return _LOADED[path]
 
-    @staticmethod
-    def parts(text: str) -> list[str]:
-        """The text's parts, in order; each but the first starts with its space."""
-        got = text.split(" ") if "  " not in text and not text.startswith(" ") and not text.endswith(" ") else _CUT.split(text)
-        return got[:1] + [" " + p for p in got[1:]]
-
-    def _learn(self, missing: list[str], counting: bool) -> None:
-        if len(self.counts if counting else self.memo) + len(missing) > MEMO:
-            (self.counts if counting else self.memo).clear()
-        for at in range(0, len(missing), 10_000):
-            some = missing[at : at + 10_000]
-            for part, e in zip(some, self.tok.encode_batch(some, add_special_tokens=False), strict=True):
-                if counting:
-                    self.counts[part] = len(e.ids)
-                else:
-                    self.memo[part] = np.array(e.ids, "<u4").tobytes()
+    def _whole_tokens(self) -> frozenset[str]:
+        """Proof by trial with the library: the strings that it encodes alone as exactly their own one token."""
+        ids = range(self.tok.get_vocab_size())
+        texts = self.tok.decode_batch([[i] for i in ids], skip_special_tokens=False)
+        back = self.tok.encode_batch(texts, add_special_tokens=False)
+        return frozenset(t for i, t, e in zip(ids, texts, back, strict=True) if e.ids == [i] and t not in self.special)
+
+    def _encode(self, text: str) -> list[int]:
+        """Ids of a text without special strings."""
+        if self.fast is None:
+            return self.tok.encode(text, add_special_tokens=False).ids
+        return self.fast.encode_ordinary(text)
+
+    def _has_special(self, text: str) -> bool:
+        return any(s in text for s in self.special)
 
     def ids(self, text: str | None) -> bytes:
         """Little-endian unsigned 32-bit ids of a text; none for null."""
         if not text:
             return b""
-        parts = self.parts(text)
-        if missing := list(set(parts).difference(self.memo)):
-            self._learn(missing, False)
-        memo = self.memo
-        return b"".join([memo[p] for p in parts])
+        if self._has_special(text):
+            got = [i for p in self.split.split(text) if p for i in ([self.special[p]] if p in self.special else self._encode(p))]
+        else:
+            got = self._encode(text)
+        return np.array(got, "<u4").tobytes()
 
     def count(self, text: str | None) -> int:
-        """The number of ids: a part that is a whole token counts one at once, the rest as merged."""
+        """The number of ids. Pre-tokens that are whole tokens count one at once; the rest is merged, joined again at their cuts."""
         if not text:
             return 0
-        parts, whole = self.parts(text), self.whole
+        if self._has_special(text):
+            return sum(1 if p in self.special else self.count(p) for p in self.split.split(text))
+        parts = text.split(" ") if "  " not in text and text[0] != " " and text[-1] != " " and not re.search(r"\s \S|\S \s", text) else _CUT.split(text)
+        parts = parts[:1] + [" " + p for p in parts[1:]]
+        whole = self.whole
         rest = [p for p in parts if p not in whole]
-        if missing := list(set(rest).difference(self.counts)):
-            self._learn(missing, True)
-        counts = self.counts
-        return len(parts) - len(rest) + sum([counts[p] for p in rest])
+        # the parts but the first start with a space after a character that isn't white space, so they may stand next to one another
+        return len(parts) - len(rest) + (len(self._encode("".join(rest))) if rest else 0)
 
 
 def default_path() -> str:
