@@ -6,6 +6,7 @@ costs a re-read and never a lost block. Nothing here keeps rows on one machine.
 
 from __future__ import annotations
 
+import gc
 import io
 import os
 import tempfile
@@ -38,22 +39,35 @@ class Scratch:
     """Written tables of one run: ``keep`` writes and rereads a frame, ``drop`` deletes the table of a frame that is used up."""
 
     def __init__(self, spark: SparkSession):
-        self.spark, self.base, self.paths = spark, f"{shared_folder(spark)}/{uuid.uuid4().hex}", {}
+        self.spark, self.base, self.paths, self.made = spark, f"{shared_folder(spark)}/{uuid.uuid4().hex}", {}, 0
 
     def keep(self, df: DataFrame) -> DataFrame:
-        path = f"{self.base}/{len(self.paths)}"
+        self.made += 1
+        path = f"{self.base}/{self.made}"
         df.write.parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         self.paths[id(out)] = (out, path)
         return out
 
+    def _delete(self, path: str) -> None:
+        p = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
     def drop(self, *frames: DataFrame) -> None:
         for df in frames:
-            _, path = self.paths.get(id(df), (None, None))
+            _, path = self.paths.pop(id(df), (None, None))
             if path:
-                jvm = self.spark.sparkContext._jvm
-                p = jvm.org.apache.hadoop.fs.Path(path)
-                p.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+                self._delete(path)
+        # shuffle files of steps that are written already go once the driver's garbage is collected
+        gc.collect()
+        self.spark.sparkContext._jvm.System.gc()
+
+    def settle(self, out: DataFrame) -> DataFrame:
+        """Deletes all tables that ``out`` doesn't read."""
+        used = list(out.inputFiles())
+        gone = [df for df, path in self.paths.values() if not any(f"{path.rsplit('/', 2)[-2]}/{path.rsplit('/', 1)[-1]}/" in f for f in used)]
+        self.drop(*gone)
+        return out
 
 
 def ship(spark: SparkSession) -> None:

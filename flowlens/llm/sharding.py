@@ -35,7 +35,7 @@ def assign(rows: DataFrame, shards: int = SHARDS, seed: str = SEED, source: str
     total = ranked.count()
     shard = f"(_pos * {shards} div {max(total, 1)})"
     begin = f"(({max(total, 1)} * {shard} + {shards - 1}) div {shards})"  # the smallest place that falls into this shard
-    return dealt.select("_row.*", F.expr(f"cast({shard} as int)").alias("shard"), F.expr(f"_pos - {begin}").alias("slot"))
+    return scratch.settle(dealt.select("_row.*", F.expr(f"cast({shard} as int)").alias("shard"), F.expr(f"_pos - {begin}").alias("slot")))
 
 
 def write_shards(docs: DataFrame, path: str, shards: int = SHARDS, seed: str = SEED) -> None:
