@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from flowlens.llm import ann, chat_format, lang_id, license_scan, mixing, near_dup, packing, quality_rules, sharding, token_counts
 from flowlens.llm.common import Scratch, table
+from flowlens.llm.oracles import ORACLES  # noqa: F401
 
 
 def op1_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
