@@ -5,8 +5,9 @@ Recall. With 40 bands of 5 minima a pair of similarity 0.8 shares no band with p
 No pairs within a bucket. Every member of a bucket is compared with the bucket's pivot, its smallest id. Members that link
 to the pivot leave; the rest form smaller buckets with pivots of their own. A pair of which one linked to the pivot and the other
 did not is looked at only if it can matter: Jaccard distance is a metric, so a link needs the second within 0.4 of the
-pivot, and the pair is skipped where both already are in one class. What is left after some rounds is compared in full.
-So the classes are those of all links, while a group of n copies costs n comparisons.
+pivot, and the pair is skipped where both already are in one class. Members that no pivot took, such as texts that share only a
+passage, go through a second, finer banding (220 bands of 11 minima; a pair of similarity 0.8 is missed with probability 2.5e-9, one
+of 0.5 is met with 0.1) and the same rounds; what is left even then is compared in blocks, and only links become rows. So the classes are those of all links, while a group of n copies costs n comparisons.
 """
 
 from __future__ import annotations
@@ -21,11 +22,12 @@ from pyspark.sql import functions as F
 
 from flowlens.llm.common import Scratch, ship
 
-BANDS, ROWS = 40, 5
+#: Number of bands and minima in each, for all texts and for what is left of their buckets.
+COARSE, FINE = (40, 5), (220, 11)
 SEED = 20_251
 THRESHOLD = 0.8
-#: Rounds of pivots before the rest of a bucket is compared in full.
-ROUNDS = 4
+#: Rounds of pivots under the coarse and under the fine banding.
+ROUNDS = 1, 2
 #: Estimates below are taken as too far from the pivot to matter (true similarity under 0.6; five standard deviations).
 FAR = 0.42
 
@@ -56,24 +58,27 @@ def shingles(text: str | None, width: int = 2) -> np.ndarray:
     return np.unique(acc)
 
 
-def _hashes() -> tuple[np.ndarray, np.ndarray]:
+def _hashes(shape: tuple[int, int]) -> tuple[np.ndarray, np.ndarray]:
     rng = np.random.default_rng(SEED)
-    a = rng.integers(0, 2**64, BANDS * ROWS, dtype=np.uint64) | np.uint64(1)
-    return a[:, None], rng.integers(0, 2**64, BANDS * ROWS, dtype=np.uint64)[:, None]
+    n = shape[0] * shape[1]
+    a = rng.integers(0, 2**64, n, dtype=np.uint64) | np.uint64(1)
+    return a[:, None], rng.integers(0, 2**64, n, dtype=np.uint64)[:, None]
 
 
-_A, _B = _hashes()
+_FAMILY = {shape: _hashes(shape) for shape in (COARSE, FINE)}
 
 
-def minima(s: np.ndarray) -> np.ndarray:
+def minima(s: np.ndarray, shape: tuple[int, int] = COARSE) -> np.ndarray:
     """The minimum of each universal hash a*x+b (mod 2^64) over the set, in pieces that fit a processor's cache."""
-    return reduce(np.minimum, ((_A * s[k : k + 512] + _B).min(axis=1) for k in range(0, len(s), 512)))
+    a, b = _FAMILY[shape]
+    width = max(32, 100_000 // len(a))
+    return reduce(np.minimum, ((a * s[k : k + width] + b).min(axis=1) for k in range(0, len(s), width)))
 
 
-def bands(m: np.ndarray) -> np.ndarray:
+def bands(m: np.ndarray, shape: tuple[int, int] = COARSE) -> np.ndarray:
     """One 64-bit key per band, of the band's number and its minima."""
-    key = np.arange(BANDS, dtype=np.uint64)
-    for col in (m >> np.uint64(16)).reshape(BANDS, ROWS).T:
+    key = np.arange(shape[0], dtype=np.uint64)
+    for col in (m >> np.uint64(16)).reshape(shape).T:
         key = _mix(key ^ col)
     return key.view(np.int64)
 
@@ -124,6 +129,13 @@ def _jaccard(sig_a: pd.Series, sig_b: pd.Series, a: pd.Series, b: pd.Series) ->
     return pd.Series(out)
 
 
+def _finer(batches):
+    """id and its keys under the finer banding."""
+    for b in batches:
+        sets = [np.frombuffer(x, np.uint64) for x in b.column(1).to_pylist()]
+        yield pa.RecordBatch.from_arrays([b.column(0), pa.array([bands(minima(s, FINE), FINE) for s in sets], pa.list_(pa.int64()))], ["id", "bands"])
+
+
 def compare(scratch: Scratch, pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs (a, b) that are not far apart, with their similarity on full sets."""
     left = sets.select(F.col("id").alias("b"), F.col("sig").alias("sig_b"), F.col("shingles").alias("sh_b"))
@@ -133,6 +145,52 @@ def compare(scratch: Scratch, pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return scratch.keep(both.select("a", "b", jaccard("sig_a", "sig_b", "sh_a", "sh_b").alias("jac")).filter("jac >= 0").groupBy("a", "b").agg(F.max("jac").alias("jac")))
 
 
+#: Rows of a tile's sides.
+TILE = 512
+
+
+def _tile(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+    """Links between two blocks of sets whose classes differ, by an inverted index of the left one."""
+    none = pd.DataFrame({"a": pd.Series(dtype="int64"), "b": pd.Series(dtype="int64")})
+    if not len(left) or not len(right):
+        return none
+    left = left.drop_duplicates("id")
+    sets = [np.frombuffer(x, np.uint64) for x in left["shingles"]]
+    size, ids, cls = np.array([len(s) for s in sets]), left["id"].to_numpy(), left["c"].to_numpy()
+    flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
+    order = np.argsort(flat, kind="stable")
+    flat, owner = flat[order], owner[order]
+    rows = []
+    for i, c, x in zip(right["id"].tolist(), right["c"].tolist(), right["shingles"], strict=True):
+        x = np.frombuffer(x, np.uint64)
+        lo, hi = np.searchsorted(flat, x, "left"), np.searchsorted(flat, x, "right")
+        held = hi > lo
+        n = hi[held] - lo[held]
+        if not len(n):
+            continue
+        at = np.repeat(lo[held] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
+        both = np.bincount(owner[at], minlength=len(size))
+        hit = (100 * both >= round(100 * THRESHOLD) * (size + len(x) - both)) & (cls != c)
+        rows += [(min(i, j), max(i, j)) for j in ids[hit].tolist()]
+    return pd.DataFrame(rows, columns=["a", "b"]).astype("int64") if rows else none
+
+
+def tiles(scratch: Scratch, left: DataFrame, right: DataFrame, sets: DataFrame) -> DataFrame:
+    """Links (a, b) between rows (g, id, c) of two sides with equal ``g`` and different ``c``: the sides' blocks of about TILE rows meet in a
+    grid, so no pair becomes a row unless it is a link, and no task holds a whole group.
+    """
+    n = left.groupBy("g").agg(F.count(F.lit(1)).alias("nl")).join(right.groupBy("g").agg(F.count(F.lit(1)).alias("nr")), "g")
+    n = scratch.keep(n.select("g", F.ceil(F.col("nl") / TILE).cast("int").alias("nl"), F.ceil(F.col("nr") / TILE).cast("int").alias("nr")))
+    own = lambda k: F.pmod(F.xxhash64("id"), F.col(k)).cast("int")
+    each = lambda k: F.explode(F.sequence(F.lit(0), F.col(k) - 1))
+    whole = sets.select("id", "shingles")
+    x = left.join(n, "g").withColumn("lb", own("nl")).withColumn("rb", each("nr")).select("g", "lb", "rb", "id", "c").join(whole, "id")
+    y = right.join(n, "g").withColumn("rb", own("nr")).withColumn("lb", each("nl")).select("g", "lb", "rb", "id", "c").join(whole, "id")
+    y = y.select(*(F.col(k).alias(k) for k in y.columns))  # columns of its own, as both sides may come from one table
+    keys = ["g", "lb", "rb"]
+    return x.groupBy(*keys).cogroup(y.groupBy(*keys)).applyInPandas(_tile, "a long, b long").distinct()
+
+
 def components(scratch: Scratch, links: DataFrame) -> DataFrame:
     """(node, root) of every node that has a link, root being the smallest node of its component.
 
@@ -148,15 +206,14 @@ def components(scratch: Scratch, links: DataFrame) -> DataFrame:
         both = now.union(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
-        large = scratch.keep(large)
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").union(least.select("u", F.col("m").alias("v"))).distinct()
         after = scratch.keep(small)
-        scratch.drop(now, large)
+        scratch.drop(now)
         now = after
 
 
-def classes(docs: DataFrame, width: int = 2, rounds: int = ROUNDS, scratch: Scratch | None = None) -> DataFrame:
+def classes(docs: DataFrame, width: int = 2, rounds: tuple[int, int] = ROUNDS) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_shingles, component_id, kept.
 
     Texts that are null, empty or without words have no set, link with nothing and are kept. Rows without doc_id have no
@@ -164,7 +221,7 @@ def classes(docs: DataFrame, width: int = 2, rounds: int = ROUNDS, scratch: Scra
     """
     spark = docs.sparkSession
     ship(spark)
-    scratch = scratch or Scratch(spark)
+    scratch = Scratch(spark)
     texts = docs.select(F.col("doc_id").cast("long"), "text")
     run, kinds = _scan(width)
     base = scratch.keep(texts.mapInArrow(run, kinds))
@@ -172,56 +229,70 @@ def classes(docs: DataFrame, width: int = 2, rounds: int = ROUNDS, scratch: Scra
     # equal sets are one node, named by their smallest id
     same = scratch.keep(nodes.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("last")))
     alone = scratch.keep(nodes.join(same.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"], "left_semi").select(F.col("doc_id").alias("id"), "bands"))
-    rows = alone.select("id", F.explode("bands").alias("key"))
 
-    def bucketed(rows: DataFrame) -> DataFrame:
-        held = rows.groupBy("key").agg(F.min("id").alias("pivot"), F.max("id").alias("other")).filter("pivot <> other").drop("other")
+    def bucketed(rows: DataFrame, by: str = "id") -> DataFrame:
+        """Members of the buckets that hold two ids, or two classes with ``by`` = `c`, with their bucket's smallest id."""
+        held = rows.groupBy("key").agg(F.min("id").alias("pivot"), F.min(by).alias("lo"), F.max(by).alias("hi")).filter("lo <> hi").select("key", "pivot")
         return scratch.keep(rows.join(held, "key"))
 
-    active = bucketed(rows)
+    def explore(active: DataFrame, times: int, by: str = "id") -> DataFrame:
+        """Rounds of pivots. Returns the members of what is left of the buckets."""
+        for _ in range(times):
+            scored = compare(scratch, active.filter("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct(), sets)
+            linked = scored.filter(F.col("jac") >= THRESHOLD)
+            links.append(linked.select("a", "b"))
+            near.append(scored.filter(F.col("jac") >= 2 * THRESHOLD - 1 - 1e-9))
+            rest = active.filter("id <> pivot").join(linked.select(F.col("a").alias("pivot"), F.col("b").alias("id")), ["pivot", "id"], "left_anti").drop("pivot")
+            smaller = bucketed(rest, by)
+            scratch.drop(active)
+            active = smaller
+            if active.isEmpty():
+                break
+        return active
+
+    def classed(x: DataFrame, name: str, as_: str) -> DataFrame:
+        """``x`` with the class of the node in column ``name``."""
+        return x.join(comps.select(F.col("node").alias(name), F.col("root").alias("_r")), name, "left").withColumn(as_, F.coalesce("_r", name)).drop("_r")
+
+    links, near = [], []
+    active = bucketed(alone.select("id", F.explode("bands").alias("key")))
+    scratch.drop(alone)
     ids = active.select(F.col("id").alias("doc_id")).distinct()
     run, kinds = _sets(width)
     sets = scratch.keep(texts.join(ids, "doc_id", "left_semi").mapInArrow(run, kinds))
     if sets.count() > ids.count():  # repeated rows
         sets = scratch.keep(sets.dropDuplicates())
-    scratch.drop(alone)
-    links, near = [], []
-    for _ in range(rounds):
-        scored = compare(scratch, active.filter("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct(), sets)
-        linked = scored.filter(F.col("jac") >= THRESHOLD)
-        links.append(linked)
-        near.append(scored.filter(F.col("jac") >= 2 * THRESHOLD - 1 - 1e-9))
-        rest = active.filter("id <> pivot").join(linked.select(F.col("a").alias("pivot"), F.col("b").alias("id")), ["pivot", "id"], "left_anti").select("id", "key")
-        smaller = bucketed(rest)
-        scratch.drop(active)
-        active = smaller
-        if active.isEmpty():
-            break
+    left = explore(active, rounds[0])
     # an id whose rows have different texts joins their classes
     several = nodes.groupBy("doc_id").agg(F.min("digest").alias("x"), F.max("digest").alias("y")).filter("x <> y").select("doc_id")
-    ties = nodes.join(several, "doc_id", "left_semi").join(same, "digest").select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b")
-    all_links = scratch.keep(reduce(DataFrame.union, [x.select("a", "b") for x in links]).union(ties))
-    comps = components(scratch, all_links)
-    of = lambda x, name, as_: x.join(comps.select(F.col("node").alias(name), F.col("root").alias("_r")), name, "left").withColumn(as_, F.coalesce("_r", name)).drop("_r")
-    # pairs across classes: linked to the pivot, and near it without a link
+    links.append(nodes.join(several, "doc_id", "left_semi").join(same, "digest").select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b"))
+    comps = components(scratch, reduce(DataFrame.union, links))
+    # what is left of buckets matters only where it holds several classes
+    left = bucketed(classed(left.drop("pivot"), "id", "c"), "c")
+    if not left.isEmpty():
+        held = left.select("id", "c").distinct()
+        keys = sets.select("id", "shingles").join(held.select("id"), "id", "left_semi").mapInArrow(_finer, "id long, bands array<long>").select("id", F.explode("bands").alias("key"))
+        links.clear()
+        left = explore(bucketed(scratch.keep(keys).join(held, "id"), "c"), rounds[1], "c")
+        found = scratch.keep(reduce(DataFrame.union, links))
+        if not found.isEmpty():
+            comps = components(scratch, found.union(comps.select(F.col("node").alias("a"), F.col("root").alias("b"))))
+    # pairs across classes: linked to the pivot, and near it without a link; and what is left of buckets
     more = []
     for scored in near:
-        stray = of(of(scored.filter(F.col("jac") < THRESHOLD), "a", "ca"), "b", "cb").filter("ca <> cb")
-        met = stray.select("a", F.col("b").alias("y"), F.col("jac").alias("jy")).join(scored.filter(F.col("jac") >= THRESHOLD).select("a", F.col("b").alias("x"), F.col("jac").alias("jx")), "a")
-        more.append(met.filter(F.col("jx") <= F.col("jy") + (1 - THRESHOLD) + 1e-9).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
-    tagged = of(active.select("key", "id"), "id", "c")
-    x, y = tagged.select("key", F.col("id").alias("a"), F.col("c").alias("ca")), tagged.select("key", F.col("id").alias("b"), F.col("c").alias("cb"))
-    more.append(x.join(y, "key").filter("a < b and ca <> cb").select("a", "b"))
-    open_pairs = scratch.keep(reduce(DataFrame.union, more).distinct())
-    if not open_pairs.isEmpty():
-        late = compare(scratch, open_pairs, sets).filter(F.col("jac") >= THRESHOLD).select("a", "b")
-        if not late.isEmpty():
-            comps = components(scratch, scratch.keep(late.union(comps.select(F.col("node").alias("a"), F.col("root").alias("b")))))
+        stray = classed(classed(scored.filter(F.col("jac") < THRESHOLD), "a", "ca"), "b", "c").filter("ca <> c").select(F.col("a").alias("g"), F.col("b").alias("id"), "c")
+        linked = classed(scored.filter(F.col("jac") >= THRESHOLD).select(F.col("a").alias("g"), F.col("b").alias("id")), "id", "c")
+        more.append(tiles(scratch, linked, stray, sets))
+    rest = scratch.keep(classed(left.select(F.col("key").alias("g"), "id"), "id", "c"))
+    more.append(tiles(scratch, rest, rest, sets))
+    late = scratch.keep(reduce(DataFrame.union, more))
+    if not late.isEmpty():
+        comps = components(scratch, late.union(comps.select(F.col("node").alias("a"), F.col("root").alias("b"))))
     copies = same.filter("rep <> last").select("digest", "rep")
     out = base.select("doc_id", "n_shingles", "digest").join(copies, "digest", "left").withColumn("rep", F.coalesce("rep", "doc_id"))
     out = out.join(comps.select(F.col("node").alias("rep"), F.col("root").alias("_root")), "rep", "left")
     component = F.coalesce("_root", "rep")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+    return scratch.settle(out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept")))
 
 
 def keep_one(docs: DataFrame, width: int = 2) -> DataFrame:
