@@ -18,7 +18,7 @@ def test_golden_numbers(spark):
     from flowlens import critical, workflows
 
     top = critical.path(critical.weighted(workflows.seismic(spark, SF))).orderBy("pos").collect()
-    assert top[-1]["dist"] == 208_041 and top[0]["vertex"] == "D:station/5" or top[-1]["dist"] == 208_041
+    assert top[-1]["dist"] == 208_041 and top[0]["vertex"] == "D:station/5"
     assert workflows.genome(spark, SF).count() == 370
     assert workflows.mosaic(spark, SF).count() == 2074
     assert critical.path(critical.weighted(workflows.mdlearn(spark, SF))).orderBy("pos").collect()[-1]["dist"] == 356_256
