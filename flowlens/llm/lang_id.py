@@ -19,7 +19,7 @@ from flowlens.llm.common import ship
 
 DIMS = 4096
 #: Training texts a fit reads at most: this many in expectation over all languages, dealt evenly, chosen by hash.
-MAX_TRAIN = 6_000
+MAX_TRAIN = 2_400
 CENTROIDS = 3
 #: A text is rejected if its cosine is below this share of the smallest seen in training for its cluster.
 REJECT_SHARE = 0.5
