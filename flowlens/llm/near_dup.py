@@ -6,8 +6,9 @@ No pairs within a bucket. Every member of a bucket is compared with the bucket's
 to the pivot leave; the rest form smaller buckets with pivots of their own. A pair of which one linked to the pivot and the other
 did not is looked at only if it can matter: Jaccard distance is a metric, so a link needs the second within 0.4 of the
 pivot, and the pair is skipped where both already are in one class. Members that no pivot took, such as texts that share only a
-passage, go through a second, finer banding (220 bands of 11 minima; a pair of similarity 0.8 is missed with probability 2.5e-9, one
-of 0.5 is met with 0.1) and the same rounds; what is left even then is compared in blocks, and only links become rows. So the classes are those of all links, while a group of n copies costs n comparisons.
+passage, get new keys: the rarest shingles of their sets, as many as two linked sets must share one of (a prefix filter; it
+misses no link). A passage that many texts hold is common, so it gives no keys. The same rounds follow; what is left even then is
+compared in blocks, and only links become rows. So the classes are those of all links, while a group of n copies costs n comparisons.
 """
 
 from __future__ import annotations
@@ -22,12 +23,14 @@ from pyspark.sql import functions as F
 
 from flowlens.llm.common import Scratch, ship
 
-#: Number of bands and minima in each, for all texts and for what is left of their buckets.
-COARSE, FINE = (40, 5), (220, 11)
+#: Number of bands and minima in each.
+BANDS = 40, 5
 SEED = 20_251
 THRESHOLD = 0.8
-#: Rounds of pivots under the coarse and under the fine banding.
+#: Rounds of pivots under the bands and under the rarest shingles.
 ROUNDS = 1, 2
+#: Shingles are counted in this many cells by hash (a power of two). Any cells give a valid order; more tell rare and common better apart.
+CELLS = 1 << 20
 #: Estimates below are taken as too far from the pivot to matter (true similarity under 0.6; five standard deviations).
 FAR = 0.42
 
@@ -58,27 +61,26 @@ def shingles(text: str | None, width: int = 2) -> np.ndarray:
     return np.unique(acc)
 
 
-def _hashes(shape: tuple[int, int]) -> tuple[np.ndarray, np.ndarray]:
+def _hashes(n: int) -> tuple[np.ndarray, np.ndarray]:
     rng = np.random.default_rng(SEED)
-    n = shape[0] * shape[1]
     a = rng.integers(0, 2**64, n, dtype=np.uint64) | np.uint64(1)
     return a[:, None], rng.integers(0, 2**64, n, dtype=np.uint64)[:, None]
 
 
-_FAMILY = {shape: _hashes(shape) for shape in (COARSE, FINE)}
+_FAMILY = _hashes(BANDS[0] * BANDS[1])
 
 
-def minima(s: np.ndarray, shape: tuple[int, int] = COARSE) -> np.ndarray:
+def minima(s: np.ndarray) -> np.ndarray:
     """The minimum of each universal hash a*x+b (mod 2^64) over the set, in pieces that fit a processor's cache."""
-    a, b = _FAMILY[shape]
+    a, b = _FAMILY
     width = max(32, 100_000 // len(a))
     return reduce(np.minimum, ((a * s[k : k + width] + b).min(axis=1) for k in range(0, len(s), width)))
 
 
-def bands(m: np.ndarray, shape: tuple[int, int] = COARSE) -> np.ndarray:
+def bands(m: np.ndarray) -> np.ndarray:
     """One 64-bit key per band, of the band's number and its minima."""
-    key = np.arange(shape[0], dtype=np.uint64)
-    for col in (m >> np.uint64(16)).reshape(shape).T:
+    key = np.arange(BANDS[0], dtype=np.uint64)
+    for col in (m >> np.uint64(16)).reshape(BANDS).T:
         key = _mix(key ^ col)
     return key.view(np.int64)
 
@@ -129,11 +131,40 @@ def _jaccard(sig_a: pd.Series, sig_b: pd.Series, a: pd.Series, b: pd.Series) ->
     return pd.Series(out)
 
 
-def _finer(batches):
-    """id and its keys under the finer banding."""
+def _cell(s: np.ndarray) -> np.ndarray:
+    return (s & np.uint64(CELLS - 1)).astype(np.int64)
+
+
+def _cell_counts(batches):
+    """Occurrences of shingles by cell, over a task's sets."""
+    n = np.zeros(CELLS, np.int64)
     for b in batches:
-        sets = [np.frombuffer(x, np.uint64) for x in b.column(1).to_pylist()]
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array([bands(minima(s, FINE), FINE) for s in sets], pa.list_(pa.int64()))], ["id", "bands"])
+        for x in b.column(0).to_pylist():
+            np.add.at(n, _cell(np.frombuffer(x, np.uint64)), 1)
+    held = np.flatnonzero(n)
+    yield pa.RecordBatch.from_arrays([pa.array(held, pa.int64()), pa.array(n[held], pa.int64())], ["cell", "n"])
+
+
+def rarest(s: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """The rarest shingles of a set of n, in one order for all sets: n - ceil(0.8 n) + 1, of which sets that link must share one."""
+    held = len(s) + (-round(100 * THRESHOLD) * len(s) // 100) + 1
+    return s[np.lexsort((s, counts[_cell(s)]))[:held]].view(np.int64)
+
+
+def rare_keys(sets: DataFrame) -> DataFrame:
+    """(id, key) of the rarest shingles of each set. Only the counts by cell, of fixed size, come to the driver and go back."""
+    spark = sets.sparkSession
+    found = sets.select("shingles").mapInArrow(_cell_counts, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+    counts = np.zeros(CELLS, np.int64)
+    counts[found.column("cell").to_numpy()] = found.column("n").to_numpy()
+    sent = spark.sparkContext.broadcast(np.minimum(counts, 2**31 - 1).astype(np.int32))
+
+    def run(batches):
+        for b in batches:
+            keys = [rarest(np.frombuffer(x, np.uint64), sent.value) for x in b.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(keys, pa.list_(pa.int64()))], ["id", "keys"])
+
+    return sets.select("id", "shingles").mapInArrow(run, "id long, keys array<long>").select("id", F.explode("keys").alias("key"))
 
 
 def compare(scratch: Scratch, pairs: DataFrame, sets: DataFrame) -> DataFrame:
@@ -232,17 +263,17 @@ def classes(docs: DataFrame, width: int = 2, rounds: tuple[int, int] = ROUNDS) -
 
     def bucketed(rows: DataFrame, by: str = "id") -> DataFrame:
         """Members of the buckets that hold two ids, or two classes with ``by`` = `c`, with their bucket's smallest id."""
-        held = rows.groupBy("key").agg(F.min("id").alias("pivot"), F.min(by).alias("lo"), F.max(by).alias("hi")).filter("lo <> hi").select("key", "pivot")
-        return scratch.keep(rows.join(held, "key"))
+        held = rows.groupBy("key").agg(F.min(F.struct("id", F.col(by).alias("c"))).alias("first"), F.min(by).alias("lo"), F.max(by).alias("hi")).filter("lo <> hi")
+        return scratch.keep(rows.join(held.select("key", F.col("first.id").alias("pivot"), F.col("first.c").alias("pivot_c")), "key"))
 
     def explore(active: DataFrame, times: int, by: str = "id") -> DataFrame:
-        """Rounds of pivots. Returns the members of what is left of the buckets."""
+        """Rounds of pivots. Returns the members of what is left of the buckets. Members of the pivot's class stay without a comparison."""
         for _ in range(times):
-            scored = compare(scratch, active.filter("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct(), sets)
+            scored = compare(scratch, active.filter(F.col(by) != F.col("pivot_c")).select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct(), sets)
             linked = scored.filter(F.col("jac") >= THRESHOLD)
             links.append(linked.select("a", "b"))
             near.append(scored.filter(F.col("jac") >= 2 * THRESHOLD - 1 - 1e-9))
-            rest = active.filter("id <> pivot").join(linked.select(F.col("a").alias("pivot"), F.col("b").alias("id")), ["pivot", "id"], "left_anti").drop("pivot")
+            rest = active.filter("id <> pivot").join(linked.select(F.col("a").alias("pivot"), F.col("b").alias("id")), ["pivot", "id"], "left_anti").drop("pivot", "pivot_c")
             smaller = bucketed(rest, by)
             scratch.drop(active)
             active = smaller
@@ -268,12 +299,12 @@ def classes(docs: DataFrame, width: int = 2, rounds: tuple[int, int] = ROUNDS) -
     links.append(nodes.join(several, "doc_id", "left_semi").join(same, "digest").select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b"))
     comps = components(scratch, reduce(DataFrame.union, links))
     # what is left of buckets matters only where it holds several classes
-    left = bucketed(classed(left.drop("pivot"), "id", "c"), "c")
+    left = bucketed(classed(left.drop("pivot", "pivot_c"), "id", "c"), "c")
     if not left.isEmpty():
         held = left.select("id", "c").distinct()
-        keys = sets.select("id", "shingles").join(held.select("id"), "id", "left_semi").mapInArrow(_finer, "id long, bands array<long>").select("id", F.explode("bands").alias("key"))
+        keys = rare_keys(scratch.keep(sets.join(held.select("id"), "id", "left_semi")))
         links.clear()
-        left = explore(bucketed(scratch.keep(keys).join(held, "id"), "c"), rounds[1], "c")
+        left = explore(bucketed(scratch.keep(keys.join(held, "id")), "c"), rounds[1], "c")
         found = scratch.keep(reduce(DataFrame.union, links))
         if not found.isEmpty():
             comps = components(scratch, found.union(comps.select(F.col("node").alias("a"), F.col("root").alias("b"))))
