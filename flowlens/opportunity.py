@@ -30,25 +30,33 @@ REMEDIES = {
     "aggregator then splitters": ("skip the merged file; send parts straight to their readers", True),
     "mismatched rate": ("buffer; match the parallelism of both sides", False),
     "large flow": ("compress, filter, or place on a faster tier", False),
+    "multi-stage aggregator": ("place stages by locality; fold neighbouring stages together", False),
+    "series": ("run the tasks as one; keep the data between them local", False),
 }
 
 
-def analyze(e: DataFrame, members: DataFrame | None = None, **thresholds) -> DataFrame:
-    """All patterns of ``e``, restricted to entities whose vertices are among ``members`` (vertex): rank, pattern, entity, severity, remedy, must_validate.
+def analyze(e: DataFrame, members: DataFrame | None = None, capacity: int = 100_000, ratio: int = 2, min_depth: int = 2, min_len: int = 3, **thresholds) -> DataFrame:
+    """All patterns that need no more than edges, of ``e``, restricted to entities whose vertices are among ``members`` (vertex): rank, pattern, entity, severity, remedy, must_validate.
 
     One feature row per vertex serves all single-vertex patterns; compositions join over shared data. The cost is linear in edges but
-    for compositions, which grow with a hub's in times out degree and are restricted to members first. Ranks are per pattern.
+    for compositions, which grow with a hub's in times out degree and are restricted to members first, and for the rounds of `series`
+    and `multi-stage aggregator`. Ranks are per pattern. What needs histograms, accesses, lifetimes or kinds of tasks is not in the
+    table: ``intra_task_reuse``, ``hot_blocks``, ``locality``, ``data_parallel``, ``compute_bound`` and ``inter_task`` of rule 2.
     """
     if members is not None:
         m = members.select("vertex").distinct()
         e_in = e.join(m.select(F.col("vertex").alias("src")), "src", "left_semi").join(m.select(F.col("vertex").alias("dst")), "dst", "left_semi")
+        e_in = written(e_in)  # read by every pattern of edges
     else:
         e_in = e
     f = patterns.features(e)
     if members is not None:
         f = f.join(m.select(F.col("vertex").alias("id")), "id", "left_semi")
     f = written(f)  # read by every composition
-    found = patterns.single(f, **thresholds).union(patterns.composed(e_in, f))
+    found = patterns.single(f, capacity=capacity, **thresholds).union(patterns.composed(e_in, f)).union(patterns.rate_mismatch(e_in, ratio)).union(patterns.large_flows(e_in, capacity))
+    stages = patterns.multi_stage(e_in, f, min_depth).join(f, "id").select(F.lit("multi-stage aggregator").alias("pattern"), F.lit("task").alias("entity_type"), F.col("id").alias("entity"), F.col("in_vol").alias("severity"))
+    runs = patterns.series(e_in, min_len, f).select(F.lit("series").alias("pattern"), F.lit("series").alias("entity_type"), F.col("first").alias("entity"), "severity")
+    found = found.union(stages).union(runs)
     remedy = F.create_map(*(F.lit(x) for k, (r, _) in REMEDIES.items() for x in (k, r)))
     check = F.create_map(*(F.lit(x) for k, (_, v) in REMEDIES.items() for x in (k, v)))
     w = W.partitionBy("pattern").orderBy(F.col("severity").desc(), "entity")

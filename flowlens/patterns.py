@@ -171,9 +171,9 @@ def multi_stage(e: DataFrame, f: DataFrame, min_depth: int = 2) -> DataFrame:
     return distances(links).select(F.col("vertex").alias("id"), (F.col("dist") + 1).cast("bigint").alias("depth")).filter(F.col("depth") >= min_depth)
 
 
-def series(e: DataFrame, min_len: int = 3) -> DataFrame:
-    """Maximal runs of regular vertices: first name, length, volume of the edges within."""
-    reg = features(e).filter("relation = 'regular'").select("id")
+def series(e: DataFrame, min_len: int = 3, f: DataFrame | None = None) -> DataFrame:
+    """Maximal runs of regular vertices: first name, length, volume of the edges within. ``f``: features, if those of ``e`` alone are not meant."""
+    reg = (features(e) if f is None else f).filter("relation = 'regular'").select("id")
     inner = e.join(reg.select(F.col("id").alias("src")), "src", "left_semi").join(reg.select(F.col("id").alias("dst")), "dst", "left_semi")
     comp = components(inner)
     n = comp.groupBy("comp").agg(F.count(F.lit(1)).alias("n_vertices"))

@@ -162,9 +162,15 @@ def opp_genome(s, d):
 
 
 register("opp_genome", opp_genome)
+#: Patterns of edges, chains of aggregators and runs of regular vertices, which are walked from their heads.
+_CHAINS = ["we AS (SELECT DISTINCT a AS src, b AS dst, 1 AS w FROM c WHERE a IN (SELECT id FROM agg) AND b IN (SELECT id FROM agg))", LONGEST, "rg AS (SELECT id FROM f WHERE relation = 'regular'), inn AS (SELECT src, dst, volume FROM e WHERE src IN (SELECT id FROM rg) AND dst IN (SELECT id FROM rg)), rw(h, v, w) AS (SELECT id, id, 0::BIGINT FROM rg WHERE id NOT IN (SELECT dst FROM inn) UNION ALL SELECT h, dst, volume FROM rw JOIN inn ON src = v)"]
+_REST = """SELECT 'mismatched rate', 'producer-consumer', a || ' -> ' || mid || ' -> ' || b, abs(v_in - v_out)::BIGINT FROM c WHERE greatest(v_in, v_out) >= 2 * least(v_in, v_out) AND least(v_in, v_out) > 0
+UNION ALL SELECT 'large flow', 'edge', src || ' -> ' || dst, volume - 100000 FROM e WHERE volume > 100000
+UNION ALL SELECT 'multi-stage aggregator', 'task', vertex, in_vol FROM lo JOIN f ON f.id = lo.vertex WHERE dist >= 1
+UNION ALL SELECT 'series', 'series', min(v), sum(w)::BIGINT FROM rw GROUP BY h HAVING count(*) >= 3"""
 _OPP = "SELECT pattern, row_number() OVER (PARTITION BY pattern ORDER BY severity DESC, entity) AS rank, entity_type, entity, severity FROM a"
 for _n in ("mdlearn", "seismic", "mosaic"):
-    register(f"opp_all_{_n}", lambda s, d, n=_n: opportunity.analyze(edges(s, d, n)).select("pattern", F.col("rank").cast("bigint").alias("rank"), "entity_type", "entity", "severity"), query([EDGES[_n], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer"), f"a AS (SELECT * FROM single UNION ALL {_COMPOSED})"], _OPP))
+    register(f"opp_all_{_n}", lambda s, d, n=_n: opportunity.analyze(edges(s, d, n)).select("pattern", F.col("rank").cast("bigint").alias("rank"), "entity_type", "entity", "severity"), query([EDGES[_n], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer"), *_CHAINS, f"a AS (SELECT * FROM single UNION ALL {_COMPOSED} UNION ALL {_REST})"], _OPP))
 
 # drawings
 _COLOR = "CASE WHEN kind = 'data' AND out_deg >= 3 THEN 'green' WHEN kind = 'task' AND in_deg >= 2 THEN 'gold' WHEN kind = 'task' THEN 'red' ELSE 'blue' END"

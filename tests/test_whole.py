@@ -21,3 +21,26 @@ def test_interval_overlap_of_all_users(spark, tmp_path):
     want = {(a[0], b[0]) for a in spans for b in spans if a[0] < b[0] and a[1] == b[1] and a[2] < b[3] and b[2] < a[3]}
     got = [tuple(r) for r in QUERIES["op_interval_overlap"](spark, str(tmp_path)).select("l_id", "r_id").collect()]
     assert len(got) == len(set(got)) and set(got) == want
+
+
+@pytest.mark.parametrize("name", ["opp_all_mdlearn", "opp_all_seismic", "opp_all_mosaic"])
+def test_opportunities_against_sql(spark, duck, name):
+    same(QUERIES[name](spark, SF), duck, ORACLES[name])
+
+
+def test_opportunities_have_every_pattern_of_edges(spark):
+    from flowlens import opportunity
+
+    rows = [(f"D:{k}", f"T:site{k % 2}", 300_000) for k in range(4)] + [("T:site0", "D:s0", 600_000), ("T:site1", "D:s1", 600_000), ("D:s0", "T:net", 600_000), ("D:s1", "T:net", 600_000), ("T:net", "D:net", 90_000)]
+    rows += [("D:net", "T:a", 20_000), ("T:a", "D:a", 7), ("D:a", "T:b", 7), ("T:b", "D:b", 7), ("D:b", "T:far", 7), ("T:far", "D:far", 7), ("D:b", "T:other", 7)]
+    e = spark.createDataFrame([(s, d, "consumer" if s[0] == "D" else "producer", v) for s, d, v in rows], "src string, dst string, role string, volume bigint")
+    new = ("mismatched rate", "large flow", "multi-stage aggregator", "series")
+    found = lambda x: {tuple(r) for r in x.filter(F.col("pattern").isin(*new)).select("pattern", "entity", "severity").collect()}
+    both = opportunity.analyze(e)
+    assert both.filter("remedy is null or must_validate is null").count() == 0
+    want = {("mismatched rate", "T:net -> D:net -> T:a", 70_000), ("multi-stage aggregator", "T:net", 1_200_000), ("series", "D:a", 20_000 + 7 + 7)}
+    want |= {("large flow", f"{s} -> {d}", v - 100_000) for s, d, v in rows if v > 100_000}
+    assert found(both) == want
+    # D:b has two readers, one outside: it is not regular among the members either
+    some = spark.createDataFrame([(v,) for v in ("T:net", "D:net", "T:a", "D:a", "T:b", "D:b", "T:far")], "vertex string")
+    assert found(opportunity.analyze(e, some)) == {("mismatched rate", "T:net -> D:net -> T:a", 70_000), ("series", "D:a", 20_000 + 7 + 7)}
