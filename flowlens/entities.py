@@ -39,6 +39,12 @@ def relations(e: DataFrame, kind: str, members: int | None = None) -> DataFrame:
     return v.join(top.groupBy("id").agg(F.array_sort(F.collect_list(F.struct("other", "side", "volume"))).alias("legs")), "id")
 
 
+def incident(e: DataFrame, kind: str) -> DataFrame:
+    """Relations with all their edges, a row per edge: id, in_deg, out_deg, other, side, volume. No row grows with a hub."""
+    ends = e.select(F.col("dst").alias("id"), F.col("src").alias("other"), F.lit("in").alias("side"), "volume").union(e.select(F.col("src").alias("id"), F.col("dst").alias("other"), F.lit("out").alias("side"), "volume"))
+    return relations(e, kind).select("id", "in_deg", "out_deg").join(ends, "id")
+
+
 def composites(e: DataFrame, kind: str, combine: str = "sum") -> DataFrame:
     """Two edges that meet: `producer-consumer` is task, data, task; `consumer-producer` is data, task, data. Grows with in times out degree: see ``topk_composites``."""
     mid = {"producer-consumer": "producer", "consumer-producer": "consumer"}[kind]

@@ -63,8 +63,8 @@ register("props_used_fraction", lambda s, d: props.used_fraction(W["nonuse"](s,
 for _v in ("task", "data", "flow"):
     register(f"entity_perspective_{_v}", lambda s, d, v=_v: entities.perspective(W["mdlearn"](s, d), v), query([EDGES["mdlearn"], FEATURES], "SELECT src AS a, dst AS b, role, volume FROM e" if _v == "flow" else f"SELECT id, kind, in_deg, out_deg, in_vol, out_vol FROM f WHERE kind = '{_v}'"))
 register("entity_where_genome", lambda s, d: entities.project(W["genome"](s, d), "data", "out_deg >= 3 and in_deg = 1"), query([EDGES["genome"], FEATURES], "SELECT id, kind, in_deg, out_deg, in_vol, out_vol FROM f WHERE kind = 'data' AND out_deg >= 3 AND in_deg = 1"))
-register("entity_relations_mdlearn", lambda s, d: entities.relations(W["mdlearn"](s, d), "task", 4).select("id", "in_deg", "out_deg", F.inline("legs")),
-         query([EDGES["mdlearn"], FEATURES, "x AS (SELECT dst AS id, src AS other, 'in' AS side, volume FROM e UNION ALL SELECT src, dst, 'out', volume FROM e)"], "SELECT id, in_deg, out_deg, other, side, volume FROM f JOIN x USING (id) WHERE kind = 'task' QUALIFY row_number() OVER (PARTITION BY id ORDER BY other, side) <= 4"))
+register("entity_relations_mdlearn", lambda s, d: entities.incident(W["mdlearn"](s, d), "task"),
+         query([EDGES["mdlearn"], FEATURES, "x AS (SELECT dst AS id, src AS other, 'in' AS side, volume FROM e UNION ALL SELECT src, dst, 'out', volume FROM e)"], "SELECT id, in_deg, out_deg, other, side, volume FROM f JOIN x USING (id) WHERE kind = 'task'"))
 _COMP = "c AS (SELECT p.src AS a, p.dst AS mid, n.dst AS b, p.volume AS v_in, n.volume AS v_out, {m} AS metric FROM e p JOIN e n ON p.dst = n.src WHERE p.role = '{r}')"
 for _k, _r in (("producer-consumer", "producer"), ("consumer-producer", "consumer")):
     for _m, _x in (("sum", "p.volume + n.volume"), ("min", "least(p.volume, n.volume)"), ("max", "greatest(p.volume, n.volume)")):

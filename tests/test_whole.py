@@ -44,3 +44,14 @@ def test_opportunities_have_every_pattern_of_edges(spark):
     # D:b has two readers, one outside: it is not regular among the members either
     some = spark.createDataFrame([(v,) for v in ("T:net", "D:net", "T:a", "D:a", "T:b", "D:b", "T:far")], "vertex string")
     assert found(opportunity.analyze(e, some)) == {("mismatched rate", "T:net -> D:net -> T:a", 70_000), ("series", "D:a", 20_000 + 7 + 7)}
+
+
+def test_relations_have_all_edges(spark, duck):
+    from flowlens import entities
+
+    rows = [(f"D:{k}", "T:hub", "consumer", k) for k in range(30)] + [("T:hub", "D:out", "producer", 5)]
+    got = entities.incident(spark.createDataFrame(rows, "src string, dst string, role string, volume bigint"), "task").collect()
+    assert sorted(tuple(r) for r in got) == sorted([("T:hub", 30, 1, f"D:{k}", "in", k) for k in range(30)] + [("T:hub", 30, 1, "D:out", "out", 5)])
+    out = QUERIES["entity_relations_mdlearn"](spark, SF)
+    assert out.filter("id = 'T:aggregate'").count() == out.filter("id = 'T:aggregate'").select(F.max(F.col("in_deg") + F.col("out_deg"))).first()[0] > 4
+    same(out, duck, ORACLES["entity_relations_mdlearn"])
