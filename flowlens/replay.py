@@ -52,9 +52,13 @@ def write_buffer(acc: DataFrame, size: int) -> DataFrame:
 
 def prefetch(refs: DataFrame, n: int) -> DataFrame:
     """References that the ``n`` lines after an earlier reference of the same task and file would have brought in."""
-    w = W.partitionBy("task", "file").orderBy("ts", "seq", "line").rowsBetween(-8, -1)
-    near = F.exists(F.collect_list("line").over(w), lambda x: (F.col("line") > x) & (F.col("line") <= x + n))
-    return refs.withColumn("prefetched", near)
+    if n < 1:
+        return refs.withColumn("prefetched", F.lit(False))
+    order, pair = F.struct("ts", "seq", "line"), ["task", "file"]
+    first = refs.groupBy(*pair, "line").agg(F.min(order).alias("_first"))
+    # the first use of a line counts for each of the n lines after it
+    ahead = first.select(*pair, "_first", F.explode(F.sequence(F.col("line") + 1, F.col("line") + n)).alias("line")).groupBy(*pair, "line").agg(F.min("_first").alias("_first"))
+    return refs.join(ahead, [*pair, "line"], "left").select(*refs.columns, F.coalesce(F.col("_first") < order, F.lit(False)).alias("prefetched"))
 
 
 def scenario(acc: DataFrame, s: Scenario, block: int) -> DataFrame:

@@ -55,3 +55,16 @@ def test_relations_have_all_edges(spark, duck):
     out = QUERIES["entity_relations_mdlearn"](spark, SF)
     assert out.filter("id = 'T:aggregate'").count() == out.filter("id = 'T:aggregate'").select(F.max(F.col("in_deg") + F.col("out_deg"))).first()[0] > 4
     same(out, duck, ORACLES["entity_relations_mdlearn"])
+
+
+def test_prefetch_looks_at_all_earlier_references(spark):
+    import random
+
+    from flowlens import replay
+
+    random.seed(1)
+    rows = [("t" if k % 3 else "u", "f" if k % 5 else "g", random.randrange(60), k // 4, k) for k in range(300)]
+    df = spark.createDataFrame(rows, "task string, file string, line bigint, ts bigint, seq bigint")
+    want = {r[4]: any(x[:2] == r[:2] and (x[3], x[4], x[2]) < (r[3], r[4], r[2]) and x[2] < r[2] <= x[2] + 2 for x in rows) for r in rows}
+    got = replay.prefetch(df, 2)
+    assert got.columns == [*df.columns, "prefetched"] and {r["seq"]: r["prefetched"] for r in got.collect()} == want
