@@ -326,7 +326,7 @@ def classes(docs: DataFrame, width: int = 2, rounds: tuple[int, int] = ROUNDS) -
     return scratch.settle(out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept")))
 
 
-def keep_one(docs: DataFrame, width: int = 2) -> DataFrame:
+def keep_one(docs: DataFrame, width: int = 5) -> DataFrame:
     """``docs`` without all but one document (the smallest id) of each class. Of rows with one id and equal columns one stays; rows without id stay."""
     found = classes(docs, width)
     scratch = Scratch(docs.sparkSession)

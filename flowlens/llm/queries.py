@@ -27,7 +27,7 @@ def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_dup.classes(table(spark, sf_dir, "documents"))
+    return near_dup.classes(table(spark, sf_dir, "documents"), width=2)
 
 
 def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:
