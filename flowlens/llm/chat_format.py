@@ -9,7 +9,7 @@ score from every entry state to every exit state, these small matrices are chain
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -129,12 +129,8 @@ def render(role: str, text: str) -> str:
     return f"<|{role}|>\n{text}\n<|end|>\n"
 
 
-def parse_transcript(model: RoleModel, text: str | None) -> list[tuple[str, str]]:
-    """(role, text) of each turn of a raw transcript; markers are taken off. No turns for null and blank texts."""
-    if not text or not text.strip():
-        return []
-    marks, bodies = zip(*map(marker, text.split("\n")), strict=True)
-    path = model.path(model.scores(np.array(marks), np.full(len(marks), -1), np.array([features(b) for b in bodies])))
+def _turns(path: Iterable[int], bodies: Iterable[str]) -> list[tuple[str, str]]:
+    """(role, text) of each turn of lines with their states; the first line begins one."""
     turns: list[tuple[str, list[str]]] = []
     for k, (s, b) in enumerate(zip(path, bodies, strict=True)):
         if s < len(ROLES) or not k:
@@ -143,6 +139,15 @@ def parse_transcript(model: RoleModel, text: str | None) -> list[tuple[str, str]
     return [(r, "\n".join(b)) for r, b in turns]
 
 
+def parse_transcript(model: RoleModel, text: str | None) -> list[tuple[str, str]]:
+    """(role, text) of each turn of a raw transcript; markers are taken off. No turns for null and blank texts."""
+    if not text or not text.strip():
+        return []
+    marks, bodies = zip(*map(marker, text.split("\n")), strict=True)
+    path = model.path(model.scores(np.array(marks), np.full(len(marks), -1), np.array([features(b) for b in bodies])))
+    return _turns(path, bodies)
+
+
 def parse(transcripts: DataFrame, model: RoleModel, text: str = "text") -> DataFrame:
     """``transcripts`` with ``turns``, an array of (role, text), and ``rendered``, the canonical text."""
     ship(transcripts.sparkSession)
@@ -168,23 +173,34 @@ def _groups(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[tuple
         yield held
 
 
-def _lines(rows: list[tuple], model: RoleModel, marked: bool) -> tuple[np.ndarray, list[int]]:
-    """Scores of all lines of a block's rows, and the line at which each row begins."""
-    marks, edges, seen, begins = [], [], [], []
+def _lines(rows: list[tuple], model: RoleModel, marked: bool) -> tuple[np.ndarray, list[int], list[str]]:
+    """Scores of all lines of a block's rows, the line at which each row begins, and the lines.
+
+    A row begins a turn, of which its role is the marker. If ``marked``, markers in the text are seen and taken off; on a first
+    line only where the row's role is unknown or the same. Where a later line has one, all later lines of the row may begin turns;
+    a text without is one turn, as it was given.
+    """
+    marks, edges, seen, begins, bodies = [], [], [], [], []
     for r in rows:
         begins.append(len(marks))
-        for k, line in enumerate((r[4] or "").split("\n")):
-            marks.append(named(r[3]) if marked and not k else -1)
-            edges.append(int(not k))
-            seen.append(features(line))
-    return model.scores(np.array(marks), np.array(edges), np.array(seen)), begins
+        role = named(r[3]) if marked else -1
+        split = [marker(line) if marked else (-1, line) for line in (r[4] or "").split("\n")]
+        free = any(m >= 0 for m, _ in split[1:])
+        for k, (mark, body) in enumerate(split):
+            if not k and role >= 0:
+                mark, body = role, body if mark == role else (r[4] or "").split("\n")[0]
+            marks.append(mark)
+            edges.append(1 if not k else -1 if free else 0)
+            seen.append(features(body))
+            bodies.append(body)
+    return model.scores(np.array(marks), np.array(edges), np.array(seen)), begins, bodies
 
 
 def with_roles(conversations: DataFrame, model: RoleModel) -> DataFrame:
-    """One row per distinct row of (conv_id, turn, role, text): these, ``role_pred``, ``role_unmarked`` (from line features alone), ``n_lines``, ``rendered``.
+    """One row per distinct row of (conv_id, turn, role, text): these, ``role_pred``, ``role_unmarked`` (from line features alone), ``n_lines``, ``rendered``, ``n_turns``.
 
-    Rows are turns in the order of ``turn``; role is the speaker's marker, which may be null or unknown. Repeated rows
-    count once; a null text is empty. Rows without conv_id or turn are conversations of their own.
+    Rows are in the order of ``turn``; role is the marker of a row's first line, which may be null or unknown. A text may hold
+    further turns: ``rendered`` has all ``n_turns`` of them, ``role_pred`` is the first one's role. Repeated rows count once; a null text is empty. Rows without conv_id or turn are conversations of their own.
     """
     spark = conversations.sparkSession
     ship(spark)
@@ -220,18 +236,20 @@ def with_roles(conversations: DataFrame, model: RoleModel) -> DataFrame:
 
     def decode(batches):
         for g in _groups(batches, 2):
-            out = []
+            out, turns = [], []
             for marked, entry, leave in ((True, g[0][6], g[0][7]), (False, g[0][8], g[0][9])):
-                scores, begins = _lines(g, model, marked)
+                scores, begins, bodies = _lines(g, model, marked)
                 path = model.path(scores, entry, leave)
                 out.append([ROLES[path[k] % len(ROLES)] for k in begins])
-            text = [r[4] or "" for r in g]
-            cols = [([r[5] for r in g], pa.int64()), ([r[2] for r in g], pa.int64()), ([r[3] for r in g], pa.string()), (out[0], pa.string()), (out[1], pa.string()), ([t.count("\n") + 1 for t in text], pa.int64()), ([render(r, t) for r, t in zip(out[0], text, strict=True)], pa.string())]
-            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in cols], ["conv_id", "turn", "role", "role_pred", "role_unmarked", "n_lines", "rendered"])
+                if marked:
+                    turns = [_turns(path[a:b], bodies[a:b]) for a, b in zip(begins, [*begins[1:], len(bodies)], strict=True)]
+            cols = [([r[5] for r in g], pa.int64()), ([r[2] for r in g], pa.int64()), ([r[3] for r in g], pa.string()), (out[0], pa.string()), (out[1], pa.string()), ([(r[4] or "").count("\n") + 1 for r in g], pa.int64())]
+            cols += [(["".join(render(*x) for x in t) for t in turns], pa.string()), ([len(t) for t in turns], pa.int64())]
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in cols], ["conv_id", "turn", "role", "role_pred", "role_unmarked", "n_lines", "rendered", "n_turns"])
 
     in_order = lambda df, cols: df.select(*cols).repartition("_conv", "_block").sortWithinPartitions(*order)
     blocks = scratch.keep(in_order(rows.join(several, "_conv", "left_semi"), order).mapInArrow(matrices, "_conv string, _block long, m binary, u binary"))
     ends = blocks.repartition("_conv").sortWithinPartitions("_conv", "_block").mapInArrow(chain, "_conv string, _block long, m_in long, m_out long, u_in long, u_out long")
     known = rows.join(scratch.keep(ends), ["_conv", "_block"], "left").na.fill(-1, ["m_in", "m_out", "u_in", "u_out"])
-    made = in_order(known, [*order, "conv_id", "m_in", "m_out", "u_in", "u_out"]).mapInArrow(decode, "conv_id long, turn long, role string, role_pred string, role_unmarked string, n_lines long, rendered string")
+    made = in_order(known, [*order, "conv_id", "m_in", "m_out", "u_in", "u_out"]).mapInArrow(decode, "conv_id long, turn long, role string, role_pred string, role_unmarked string, n_lines long, rendered string, n_turns long")
     return made
