@@ -21,6 +21,10 @@ DIMS = 4096
 #: Training texts a fit reads at most: this many in expectation over all languages, dealt evenly, chosen by hash.
 MAX_TRAIN = 2_400
 CENTROIDS = 3
+#: Labels a fit takes at most; more is an error.
+MAX_LANGS = 10_000
+#: Hashes are cut at a share of this many.
+MODULUS = 1 << 60
 #: A text is rejected if its cosine is below this share of the smallest seen in training for its cluster.
 REJECT_SHARE = 0.5
 
@@ -91,6 +95,11 @@ def _cluster(x: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
     return c, np.array([near[own == j, j].min() if (own == j).any() else 1.0 for j in range(len(c))])
 
 
+def threshold(each: int, n: int) -> int:
+    """Below which of MODULUS hashes a row is taken, so that about ``each`` of ``n`` are."""
+    return min(MODULUS, MODULUS * each // n)
+
+
 def fit(docs: DataFrame, max_train: int = MAX_TRAIN, per_lang: int = CENTROIDS, reject_share: float = REJECT_SHARE) -> Centroids:
     """Centroids from labelled texts: lang not null, crc32 of doc_id (null: empty) modulo 4 not 2, a letter in the text.
 
@@ -99,14 +108,16 @@ def fit(docs: DataFrame, max_train: int = MAX_TRAIN, per_lang: int = CENTROIDS,
     spark = docs.sparkSession
     ship(spark)
     rows = docs.select("doc_id", "text", F.col("lang").cast("string").alias("lang")).filter("lang is not null and text is not null").filter(~held_out())
-    sizes = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().limit(10_000).collect()}
+    sizes = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().limit(MAX_LANGS + 1).collect()}
+    if len(sizes) > MAX_LANGS:
+        raise ValueError(f"more than {MAX_LANGS} languages")
     if not sizes:
         return Centroids([], np.zeros((0, DIMS), np.float32), np.zeros(0), np.ones(DIMS, np.float32))
     each = max(20, max_train // len(sizes))
     cut = F.lit(0)
     for lang, n in sorted(sizes.items()):
-        cut = F.when(F.col("lang") == lang, F.lit(min(1_000_000, int(1e6 * each / n)))).otherwise(cut)
-    some = rows.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < cut).select("lang", "text")
+        cut = F.when(F.col("lang") == lang, F.lit(threshold(each, n))).otherwise(cut)
+    some = rows.filter(F.pmod(F.xxhash64("doc_id"), F.lit(MODULUS)) < cut).select("lang", "text")
 
     def count(batches):
         for b in batches:

@@ -59,3 +59,16 @@ def test_chat_query_parses_texts(spark, tmp_path):
     # texts without markers stay the turns that they were
     model = chat_format.fit(whole)
     assert chat_format.with_roles(whole, model).filter("n_turns <> 1").count() == 0
+
+
+def test_language_fit_leaves_no_label_out(spark):
+    import pytest
+
+    from flowlens.llm import lang_id
+
+    for each, n in ((20, 10**8), (600, 10**12), (20, 7)):
+        assert abs(n * lang_id.threshold(each, n) / lang_id.MODULUS - min(each, n)) < 1
+    many = spark.range(15_000).select(F.col("id").alias("doc_id"), F.lit("some words").alias("text"), F.concat(F.lit("l"), "id").alias("lang"))
+    assert many.filter(~lang_id.held_out()).count() > lang_id.MAX_LANGS
+    with pytest.raises(ValueError, match="languages"):
+        lang_id.fit(many)
