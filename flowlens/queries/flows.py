@@ -27,6 +27,8 @@ def drawn(s, d, n, mode="extended"):
 # workloads
 for _n, _sql in EDGES.items():
     register(f"work_{_n}", lambda s, d, n=_n: W[n](s, d), query([_sql], "SELECT src, dst, role, volume FROM e"))
+register("work_genome_tasks_sized", lambda s, d: graph.vertices(workflows.genome(s, d, 10, 30)).filter("kind = 'task'").groupBy(kind_of(F.col("id")).alias("task_kind")).agg(F.count(F.lit(1)).alias("n_tasks")),
+         "WITH k AS (SELECT DISTINCT s_nationkey AS n, l_partkey % 30 AS k FROM lineitem JOIN supplier ON l_suppkey = s_suppkey WHERE s_nationkey < 10), n AS (SELECT count(DISTINCT n) AS n FROM k), g AS (SELECT count(DISTINCT c_custkey % 7) AS g FROM customer) SELECT 'indiv' AS task_kind, (SELECT count(*) FROM k) AS n_tasks UNION ALL SELECT x, n FROM n, (VALUES ('merge'), ('sift')) v(x) UNION ALL SELECT x, n * g FROM n, g, (VALUES ('freq'), ('mutat')) v(x)")
 _RUNS = " UNION ALL ".join(f"SELECT src, dst, role, volume, '{y}' AS run_id FROM ({query([seismic(f'year(l_shipdate) = {y}')], 'SELECT * FROM e')}) y{y}" for y in workflows.YEARS)
 register("work_runs", workflows.runs, _RUNS)
 

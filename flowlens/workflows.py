@@ -68,10 +68,24 @@ def _supplied(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "supplier", ["s_suppkey", "s_nationkey"]).select(F.col("s_suppkey").alias("s"), F.col("s_nationkey").alias("n")).join(per, "s")
 
 
-def genome(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """GENOME: chromosomes (nations) read in chunks (suppliers), merged, sifted and analysed per population (market segment)."""
-    sup = _supplied(spark, sf_dir)
-    cust = table(spark, sf_dir, "customer", ["c_nationkey", "c_mktsegment"])
+def _chunked(spark: SparkSession, sf_dir: str, chroms: int, chunks: int) -> DataFrame:
+    """As ``_supplied``, for chunks (by part) of the first nations instead of suppliers."""
+    li = table(spark, sf_dir, "lineitem", ["l_suppkey", "l_partkey", "l_quantity"])
+    sup = table(spark, sf_dir, "supplier", ["s_suppkey", "s_nationkey"]).filter(F.col("s_nationkey") < chroms)
+    k = F.pmod(F.col("l_partkey"), F.lit(chunks))
+    per = li.join(sup, F.col("l_suppkey") == F.col("s_suppkey")).groupBy(F.col("s_nationkey").alias("n"), k.alias("k")).agg(F.sum("l_quantity").cast("bigint").alias("v"), F.count(F.lit(1)).alias("c"))
+    return per.select(name(F.col("n"), "/", F.col("k")).alias("s"), "n", "v", "c")
+
+
+def genome(spark: SparkSession, sf_dir: str, chroms: int | None = None, chunks: int = 30, groups: int = 7) -> DataFrame:
+    """GENOME: chromosomes (nations) read in chunks (suppliers), merged, sifted and analysed per population (market segment).
+
+    With ``chroms``, a sized variant: so many nations, ``chunks`` chunks by part in each, and ``groups`` populations by customer.
+    """
+    sup = _supplied(spark, sf_dir) if chroms is None else _chunked(spark, sf_dir, chroms, chunks)
+    cust = table(spark, sf_dir, "customer", ["c_nationkey", "c_custkey" if chroms else "c_mktsegment"])
+    if chroms:
+        cust = cust.select("c_nationkey", F.pmod("c_custkey", F.lit(groups)).alias("c_mktsegment"))
     per_n = sup.groupBy("n").agg(F.sum("c").alias("c"))
     cu_n = per_n.join(cust.groupBy(F.col("c_nationkey").alias("n")).agg(F.count(F.lit(1)).alias("cu")), "n", "left").select("n", "c", F.coalesce("cu", F.lit(0)).alias("cu"))
     cu_ng = cust.groupBy(F.col("c_nationkey").alias("n"), F.col("c_mktsegment").alias("g")).agg(F.count(F.lit(1)).alias("cg"))

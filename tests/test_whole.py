@@ -68,3 +68,9 @@ def test_prefetch_looks_at_all_earlier_references(spark):
     want = {r[4]: any(x[:2] == r[:2] and (x[3], x[4], x[2]) < (r[3], r[4], r[2]) and x[2] < r[2] <= x[2] + 2 for x in rows) for r in rows}
     got = replay.prefetch(df, 2)
     assert got.columns == [*df.columns, "prefetched"] and {r["seq"]: r["prefetched"] for r in got.collect()} == want
+
+
+def test_sized_genome_has_its_tasks(spark, duck):
+    got = {tuple(r) for r in QUERIES["work_genome_tasks_sized"](spark, SF.replace("0.001", "0.01")).collect()}
+    assert got == {("indiv", 300), ("merge", 10), ("sift", 10), ("freq", 70), ("mutat", 70)}
+    same(QUERIES["work_genome_tasks_sized"](spark, SF), duck, ORACLES["work_genome_tasks_sized"])
