@@ -6,9 +6,11 @@ costs a re-read and never a lost block. Nothing here keeps rows on one machine.
 
 from __future__ import annotations
 
+import atexit
 import gc
 import io
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -22,24 +24,33 @@ SPACED = r"[^\x20\x09-\x0D]+"
 #: Words for the licence scan: digits, ASCII letters and everything beyond ASCII.
 ALNUM = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
-UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
-
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; where that is unset (tests), a folder of our own."""
+    """The folder of ``spark.checkpoint.dir``; where that is unset, a folder of our own on one machine, and an error on a cluster."""
     sc = spark.sparkContext
     found = sc._jsc.sc().getCheckpointDir()
     if not found.isDefined():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="flowlens-"))
+        named = sc.getConf().get("spark.checkpoint.dir")
+        if not named and not re.match(r"local(\[|$)", sc.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="flowlens-"))
         found = sc._jsc.sc().getCheckpointDir()
     return found.get()
 
 
 class Scratch:
-    """Written tables of one run: ``keep`` writes and rereads a frame, ``drop`` deletes the table of a frame that is used up."""
+    """Written tables of one run: ``keep`` writes and rereads a frame, ``drop`` deletes the table of a frame that is used up.
+
+    Tables that a returned frame still reads go when the driver's process ends, or with the folder of ``spark.checkpoint.dir``.
+    """
 
     def __init__(self, spark: SparkSession):
         self.spark, self.base, self.paths, self.made = spark, f"{shared_folder(spark)}/{uuid.uuid4().hex}", {}, 0
+        atexit.register(self.close)
+
+    def close(self) -> None:
+        if self.spark.sparkContext._jsc is not None:
+            self._delete(self.base)
 
     def keep(self, df: DataFrame) -> DataFrame:
         self.made += 1
@@ -71,10 +82,8 @@ class Scratch:
 
 
 def ship(spark: SparkSession) -> None:
-    """Send the package to the executors' Python workers, once a session; bound the rows of an Arrow batch."""
+    """Send the package to the executors' Python workers, once a session."""
     sc = spark.sparkContext
-    if int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) > 1024:
-        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1024")
     if getattr(sc, "_flowlens_shipped", False):
         return
     root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
@@ -92,6 +101,13 @@ def ship(spark: SparkSession) -> None:
     sc._flowlens_shipped = True
 
 
+def sliced(batches, rows: int = 512):
+    """Arrow batches in pieces of at most ``rows`` rows, so that what is made of a piece stays small. Spark bounds a batch's bytes."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -101,10 +117,6 @@ def let(value: Column, body) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
-def lower_ascii(text: Column) -> Column:
-    return F.translate(text, UPPER, LOWER)
-
-
 def words(text: Column, pattern: str = SPACED) -> Column:
     """All words of a text; of a null text, none."""
     return F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(pattern), F.lit(0))

@@ -1,14 +1,14 @@
 """MinHash near-duplicates: candidates by banding, links confirmed on full sets, classes by connected components.
 
-Recall. With 40 bands of 5 minima a pair of similarity 0.8 shares no band with probability 1.3e-7, and less above.
-
-No pairs within a bucket. Every member of a bucket is compared with the bucket's pivot, its smallest id. Members that link
-to the pivot leave; the rest form smaller buckets with pivots of their own. A pair of which one linked to the pivot and the other
-did not is looked at only if it can matter: Jaccard distance is a metric, so a link needs the second within 0.4 of the
-pivot, and the pair is skipped where both already are in one class. Members that no pivot took, such as texts that share only a
-passage, get new keys: the rarest shingles of their sets, as many as two linked sets must share one of (a prefix filter; it
-misses no link). A passage that many texts hold is common, so it gives no keys. The same rounds follow; what is left even then is
-compared in blocks, and only links become rows. So the classes are those of all links, while a group of n copies costs n comparisons.
+Recall. With 40 bands of 5 minima a pair of similarity 0.8 shares no band with probability 1.3e-7, and less above; the signature
+test before the comparison of full sets leaves out such a pair with probability 3e-7. All else loses nothing.
+
+No pairs within a bucket. Every member of a bucket is compared with the bucket's pivot, its smallest id, and links make classes.
+Only buckets that still hold several classes go on, with all their members: such a member's shingles are put in order of
+frequency, rarest first, and two sets that link must share a shingle among the first few of each (prefix filter). Members
+of one such shingle meet in a join whose condition holds the rest: different classes, sizes that allow a link, and
+enough left after the shared place on both sides (positional filter). The largest class of a shingle is on one side of the join
+only, so a group of n copies with m strays costs n times m cheap tests, and only what passes becomes a row.
 """
 
 from __future__ import annotations
@@ -19,20 +19,20 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from flowlens.llm.common import Scratch, ship
+from flowlens.llm.common import Scratch, ship, sliced
 
 #: Number of bands and minima in each.
 BANDS = 40, 5
 SEED = 20_251
-THRESHOLD = 0.8
-#: Rounds of pivots under the bands and under the rarest shingles.
-ROUNDS = 1, 2
-#: Shingles are counted in this many cells by hash (a power of two). Any cells give a valid order; more tell rare and common better apart.
-CELLS = 1 << 20
-#: Estimates below are taken as too far from the pivot to matter (true similarity under 0.6; five standard deviations).
-FAR = 0.42
+#: Similarity of a link, in hundredths.
+PERCENT = 80
+#: Signatures that agree in a smaller share are no link (five standard deviations below 0.8).
+LIKELY = 0.66
+#: Members of a pivot that one task compares with it, at about.
+BLOCK = 512
 
 _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -91,7 +91,7 @@ def _scan(width: int):
     def run(batches):
         from xxhash import xxh3_128_digest
 
-        for b in batches:
+        for b in sliced(batches):
             sets = [shingles(t, width) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array([len(s) for s in sets], pa.int64()), pa.array([xxh3_128_digest(s.tobytes()) if len(s) else None for s in sets], pa.binary()), pa.array([bands(minima(s)) if len(s) else None for s in sets], pa.list_(pa.int64()))],
@@ -102,124 +102,86 @@ def _scan(width: int):
 
 
 def _sets(width: int):
-    """id, 16 bits of each minimum, whole set."""
+    """id, digest of set, 8 bits of each minimum, whole set."""
 
     def run(batches):
-        for b in batches:
+        from xxhash import xxh3_128_digest
+
+        for b in sliced(batches):
             sets = [shingles(t, width) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array([(minima(s) >> np.uint64(40)).astype("<u2").tobytes() if len(s) else b"" for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())],
-                ["id", "sig", "shingles"],
+                [b.column(0), pa.array([xxh3_128_digest(s.tobytes()) for s in sets], pa.binary()), pa.array([(minima(s) >> np.uint64(48)).astype("u1").tobytes() if len(s) else b"" for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())],
+                ["id", "digest", "sig", "shingles"],
             )
 
-    return run, "id long, sig binary, shingles binary"
-
-
-def _jaccard(sig_a: pd.Series, sig_b: pd.Series, a: pd.Series, b: pd.Series) -> pd.Series:
-    """Similarity of two full sets; -1 where the signatures alone show that it is far below what can matter."""
-    out = np.full(len(a), -1.0)
-    for k, (p, q, x, y) in enumerate(zip(sig_a, sig_b, a, b, strict=True)):
-        if (np.frombuffer(p, "<u2") == np.frombuffer(q, "<u2")).mean() >= FAR:
-            x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            out[k] = both / (len(x) + len(y) - both)
-            # the test itself is in whole numbers: 100 * intersection >= 80 * union
-            if 100 * both >= round(100 * THRESHOLD) * (len(x) + len(y) - both):
-                out[k] = max(out[k], THRESHOLD)
-            elif out[k] >= THRESHOLD:
-                out[k] = np.nextafter(THRESHOLD, 0)
-    return pd.Series(out)
-
-
-def _cell(s: np.ndarray) -> np.ndarray:
-    return (s & np.uint64(CELLS - 1)).astype(np.int64)
-
+    return run, "id long, digest binary, sig binary, shingles binary"
 
-def _cell_counts(batches):
-    """Occurrences of shingles by cell, over a task's sets."""
-    n = np.zeros(CELLS, np.int64)
-    for b in batches:
-        for x in b.column(0).to_pylist():
-            np.add.at(n, _cell(np.frombuffer(x, np.uint64)), 1)
-    held = np.flatnonzero(n)
-    yield pa.RecordBatch.from_arrays([pa.array(held, pa.int64()), pa.array(n[held], pa.int64())], ["cell", "n"])
 
+def _likely(sig_a: pd.Series, sig_b: pd.Series) -> pd.Series:
+    a, b = (np.frombuffer(b"".join(x), "u1").reshape(len(x), -1) for x in (sig_a, sig_b))
+    return pd.Series((a == b).mean(axis=1) >= LIKELY)
 
-def rarest(s: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """The rarest shingles of a set of n, in one order for all sets: n - ceil(0.8 n) + 1, of which sets that link must share one."""
-    held = len(s) + (-round(100 * THRESHOLD) * len(s) // 100) + 1
-    return s[np.lexsort((s, counts[_cell(s)]))[:held]].view(np.int64)
 
+def _linked(a: pd.Series, b: pd.Series) -> pd.Series:
+    """Whether two full sets link, in whole numbers: 100 * intersection >= 80 * union."""
+    out = np.zeros(len(a), bool)
+    for k, (x, y) in enumerate(zip(a, b, strict=True)):
+        x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+        if 100 * min(len(x), len(y)) >= PERCENT * max(len(x), len(y)):
+            both = len(np.intersect1d(x, y, assume_unique=True))
+            out[k] = 100 * both >= PERCENT * (len(x) + len(y) - both)
+    return pd.Series(out)
 
-def rare_keys(sets: DataFrame) -> DataFrame:
-    """(id, key) of the rarest shingles of each set. Only the counts by cell, of fixed size, come to the driver and go back."""
-    spark = sets.sparkSession
-    found = sets.select("shingles").mapInArrow(_cell_counts, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
-    counts = np.zeros(CELLS, np.int64)
-    counts[found.column("cell").to_numpy()] = found.column("n").to_numpy()
-    sent = spark.sparkContext.broadcast(np.minimum(counts, 2**31 - 1).astype(np.int32))
 
-    def run(batches):
-        for b in batches:
-            keys = [rarest(np.frombuffer(x, np.uint64), sent.value) for x in b.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(keys, pa.list_(pa.int64()))], ["id", "keys"])
-
-    return sets.select("id", "shingles").mapInArrow(run, "id long, keys array<long>").select("id", F.explode("keys").alias("key"))
-
-
-def compare(scratch: Scratch, pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (a, b) that are not far apart, with their similarity on full sets."""
-    left = sets.select(F.col("id").alias("b"), F.col("sig").alias("sig_b"), F.col("shingles").alias("sh_b"))
-    right = sets.select(F.col("id").alias("a"), F.col("sig").alias("sig_a"), F.col("shingles").alias("sh_a"))
-    both = pairs.join(left, "b").join(right, "a")
-    jaccard = F.pandas_udf(_jaccard, "double")
-    return scratch.keep(both.select("a", "b", jaccard("sig_a", "sig_b", "sh_a", "sh_b").alias("jac")).filter("jac >= 0").groupBy("a", "b").agg(F.max("jac").alias("jac")))
-
-
-#: Rows of a tile's sides.
-TILE = 512
-
-
-def _tile(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-    """Links between two blocks of sets whose classes differ, by an inverted index of the left one."""
-    none = pd.DataFrame({"a": pd.Series(dtype="int64"), "b": pd.Series(dtype="int64")})
-    if not len(left) or not len(right):
-        return none
-    left = left.drop_duplicates("id")
-    sets = [np.frombuffer(x, np.uint64) for x in left["shingles"]]
-    size, ids, cls = np.array([len(s) for s in sets]), left["id"].to_numpy(), left["c"].to_numpy()
-    flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
-    order = np.argsort(flat, kind="stable")
-    flat, owner = flat[order], owner[order]
-    rows = []
-    for i, c, x in zip(right["id"].tolist(), right["c"].tolist(), right["shingles"], strict=True):
-        x = np.frombuffer(x, np.uint64)
-        lo, hi = np.searchsorted(flat, x, "left"), np.searchsorted(flat, x, "right")
-        held = hi > lo
-        n = hi[held] - lo[held]
-        if not len(n):
-            continue
-        at = np.repeat(lo[held] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
-        both = np.bincount(owner[at], minlength=len(size))
-        hit = (100 * both >= round(100 * THRESHOLD) * (size + len(x) - both)) & (cls != c)
-        rows += [(min(i, j), max(i, j)) for j in ids[hit].tolist()]
-    return pd.DataFrame(rows, columns=["a", "b"]).astype("int64") if rows else none
-
-
-def tiles(scratch: Scratch, left: DataFrame, right: DataFrame, sets: DataFrame) -> DataFrame:
-    """Links (a, b) between rows (g, id, c) of two sides with equal ``g`` and different ``c``: the sides' blocks of about TILE rows meet in a
-    grid, so no pair becomes a row unless it is a link, and no task holds a whole group.
+def confirm(scratch: Scratch, pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (a, b), a written table, that link. Signatures decide first, alone, so full sets move only for likely pairs: each ``b`` once
+    a pair, and each ``a`` once for BLOCK pairs or so, which also splits the pairs of a pivot with many members.
+    """
+    sig = lambda k: sets.select(F.col("id").alias(k), F.col("sig").alias(f"sig_{k}"))
+    likely = F.pandas_udf(_likely, "boolean")
+    near = scratch.keep(pairs.join(sig("b"), "b").join(sig("a"), "a").filter(likely("sig_a", "sig_b")).select("a", "b").distinct())
+    blocks = near.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("n"))
+    whole = lambda k: sets.select(F.col("id").alias(k), F.col("shingles").alias(f"sh_{k}"))
+    left = near.join(blocks, "a").withColumn("k", F.pmod(F.xxhash64("b"), F.col("n")).cast("int")).drop("n").join(whole("b"), "b")
+    right = blocks.join(whole("a"), "a").withColumn("k", F.explode(F.sequence(F.lit(0), F.col("n") - 1))).drop("n")
+    linked = F.pandas_udf(_linked, "boolean")
+    return scratch.keep(left.join(right, ["a", "k"]).filter(linked("sh_a", "sh_b")).select("a", "b").distinct())
+
+
+def _spread(batches):
+    """One row per shingle of each set: set, id, class, size of set, shingle."""
+    for b in sliced(batches, 64):
+        sets = [np.frombuffer(x, np.uint64) for x in b.column(3).to_pylist()]
+        n = np.array([len(s) for s in sets], np.int64)
+        each = lambda k: pa.array(np.repeat(b.column(k).to_numpy(zero_copy_only=False), n), pa.int64())
+        yield pa.RecordBatch.from_arrays([each(0), each(1), each(2), pa.array(np.repeat(n, n)), pa.array(np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64))], ["sid", "id", "c", "n", "key"])
+
+
+def prefix_pairs(scratch: Scratch, held: DataFrame, sets: DataFrame) -> DataFrame:
+    """(a, b): the pairs of rows (id, c) of ``held`` with different ``c`` that the prefix, size and positional filters leave.
+
+    Of two sets of n <= m shingles that link, the smaller has one of its first n - ceil(1.6 n / 1.8) + 1 shingles among the first m - ceil(0.8 m) + 1 of
+    the larger, in any one order for all sets; the order is by frequency within ``held``, counted whole. Shingles
+    of one set only are passed over, but keep their places.
     """
-    n = left.groupBy("g").agg(F.count(F.lit(1)).alias("nl")).join(right.groupBy("g").agg(F.count(F.lit(1)).alias("nr")), "g")
-    n = scratch.keep(n.select("g", F.ceil(F.col("nl") / TILE).cast("int").alias("nl"), F.ceil(F.col("nr") / TILE).cast("int").alias("nr")))
-    own = lambda k: F.pmod(F.xxhash64("id"), F.col(k)).cast("int")
-    each = lambda k: F.explode(F.sequence(F.lit(0), F.col(k) - 1))
-    whole = sets.select("id", "shingles")
-    x = left.join(n, "g").withColumn("lb", own("nl")).withColumn("rb", each("nr")).select("g", "lb", "rb", "id", "c").join(whole, "id")
-    y = right.join(n, "g").withColumn("rb", own("nr")).withColumn("lb", each("nl")).select("g", "lb", "rb", "id", "c").join(whole, "id")
-    y = y.select(*(F.col(k).alias(k) for k in y.columns))  # columns of its own, as both sides may come from one table
-    keys = ["g", "lb", "rb"]
-    return x.groupBy(*keys).cogroup(y.groupBy(*keys)).applyInPandas(_tile, "a long, b long").distinct()
+    t = PERCENT
+    whole = scratch.keep(sets.select("sid", "id", "shingles").join(held, "id").select("sid", "id", "c", "shingles"))
+    spread = whole.mapInArrow(_spread, "sid long, id long, c long, n long, key long")
+    counts = spread.groupBy("key").agg(F.count(F.lit(1)).alias("f")).filter("f > 1")
+    own = W.partitionBy("sid")
+    placed = spread.join(counts, "key").withColumn("place", F.col("n") - F.count(F.lit(1)).over(own) + F.row_number().over(own.orderBy("f", "key")) - 1)
+    first = placed.filter(F.expr(f"place <= n - ({t} * n + 99) div 100")).withColumn("early", F.expr(f"place <= n - ({2 * t} * n + {99 + t}) div {100 + t}"))
+    keys = scratch.keep(first.select("key", "id", "c", "n", "place", "early"))
+    many = keys.groupBy("key", "c").agg(F.count(F.lit(1)).alias("k")).groupBy("key").agg(F.max_by("c", F.struct("k", "c")).alias("top"), F.count(F.lit(1)).alias("classes")).filter("classes > 1")
+    met = scratch.keep(keys.join(many.drop("classes"), "key").withColumn("main", F.col("c") == F.col("top")).drop("top"))
+    x, y = met.alias("x"), met.filter("not main").alias("y")
+    possible = F.expr(
+        f"""x.key = y.key and x.c <> y.c and (x.main or x.id < y.id) and 100 * least(x.n, y.n) >= {t} * greatest(x.n, y.n)
+        and (x.early and x.n <= y.n or y.early and y.n <= x.n) and {100 + t} * least(x.n - x.place, y.n - y.place) >= {t} * (x.n + y.n)"""
+    )
+    pairs = scratch.keep(x.join(y, possible).select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct())
+    scratch.drop(whole, keys, met)
+    return pairs
 
 
 def components(scratch: Scratch, links: DataFrame) -> DataFrame:
@@ -244,81 +206,44 @@ def components(scratch: Scratch, links: DataFrame) -> DataFrame:
         now = after
 
 
-def classes(docs: DataFrame, width: int = 2, rounds: tuple[int, int] = ROUNDS) -> DataFrame:
+def classes(docs: DataFrame, width: int = 5, scratch: Scratch | None = None) -> DataFrame:
     """One row per row of ``docs``: doc_id, n_shingles, component_id, kept.
 
-    Texts that are null, empty or without words have no set, link with nothing and are kept. Rows without doc_id have no
-    component (null) and are kept. Rows with one doc_id are one node, even with different texts.
+    Texts that are null, empty or without words have no set, link with nothing and are kept. Texts of any length count whole. Rows without
+    doc_id have no component (null) and are kept. Rows with one doc_id are one node, even with different texts. Other columns aren't
+    read. An empty table gives no rows.
     """
     spark = docs.sparkSession
     ship(spark)
-    scratch = Scratch(spark)
-    texts = docs.select(F.col("doc_id").cast("long"), "text")
+    scratch = scratch or Scratch(spark)
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     run, kinds = _scan(width)
     base = scratch.keep(texts.mapInArrow(run, kinds))
     nodes = base.filter("doc_id is not null and n_shingles > 0")
     # equal sets are one node, named by their smallest id
-    same = scratch.keep(nodes.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("last")))
-    alone = scratch.keep(nodes.join(same.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"], "left_semi").select(F.col("doc_id").alias("id"), "bands"))
-
-    def bucketed(rows: DataFrame, by: str = "id") -> DataFrame:
-        """Members of the buckets that hold two ids, or two classes with ``by`` = `c`, with their bucket's smallest id."""
-        held = rows.groupBy("key").agg(F.min(F.struct("id", F.col(by).alias("c"))).alias("first"), F.min(by).alias("lo"), F.max(by).alias("hi")).filter("lo <> hi")
-        return scratch.keep(rows.join(held.select("key", F.col("first.id").alias("pivot"), F.col("first.c").alias("pivot_c")), "key"))
-
-    def explore(active: DataFrame, times: int, by: str = "id") -> DataFrame:
-        """Rounds of pivots. Returns the members of what is left of the buckets. Members of the pivot's class stay without a comparison."""
-        for _ in range(times):
-            scored = compare(scratch, active.filter(F.col(by) != F.col("pivot_c")).select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct(), sets)
-            linked = scored.filter(F.col("jac") >= THRESHOLD)
-            links.append(linked.select("a", "b"))
-            near.append(scored.filter(F.col("jac") >= 2 * THRESHOLD - 1 - 1e-9))
-            rest = active.filter("id <> pivot").join(linked.select(F.col("a").alias("pivot"), F.col("b").alias("id")), ["pivot", "id"], "left_anti").drop("pivot", "pivot_c")
-            smaller = bucketed(rest, by)
-            scratch.drop(active)
-            active = smaller
-            if active.isEmpty():
-                break
-        return active
-
-    def classed(x: DataFrame, name: str, as_: str) -> DataFrame:
-        """``x`` with the class of the node in column ``name``."""
-        return x.join(comps.select(F.col("node").alias(name), F.col("root").alias("_r")), name, "left").withColumn(as_, F.coalesce("_r", name)).drop("_r")
-
-    links, near = [], []
-    active = bucketed(alone.select("id", F.explode("bands").alias("key")))
-    scratch.drop(alone)
-    ids = active.select(F.col("id").alias("doc_id")).distinct()
+    same = scratch.keep(nodes.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.max("doc_id").alias("last"), F.first("bands").alias("bands")))
+    keyed = same.select(F.col("rep").alias("id"), F.explode("bands").alias("key"))
+    held = keyed.groupBy("key").agg(F.min("id").alias("pivot"), F.max("id").alias("last")).filter("pivot <> last").drop("last")
+    members = scratch.keep(keyed.join(held, "key"))
     run, kinds = _sets(width)
-    sets = scratch.keep(texts.join(ids, "doc_id", "left_semi").mapInArrow(run, kinds))
-    if sets.count() > ids.count():  # repeated rows
-        sets = scratch.keep(sets.dropDuplicates())
-    left = explore(active, rounds[0])
+    sets = texts.join(members.select(F.col("id").alias("doc_id")).distinct(), "doc_id", "left_semi").mapInArrow(run, kinds)
+    sets = scratch.keep(sets.withColumn("sid", F.monotonically_increasing_id()))
+    if sets.count() > sets.select("id").distinct().count():  # repeated rows
+        sets = scratch.keep(sets.dropDuplicates(["id", "digest"]))
+    links = confirm(scratch, scratch.keep(members.filter("id <> pivot").select(F.col("pivot").alias("a"), F.col("id").alias("b")).distinct()), sets)
     # an id whose rows have different texts joins their classes
     several = nodes.groupBy("doc_id").agg(F.min("digest").alias("x"), F.max("digest").alias("y")).filter("x <> y").select("doc_id")
-    links.append(nodes.join(several, "doc_id", "left_semi").join(same, "digest").select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b"))
-    comps = components(scratch, reduce(DataFrame.union, links))
-    # what is left of buckets matters only where it holds several classes
-    left = bucketed(classed(left.drop("pivot", "pivot_c"), "id", "c"), "c")
-    if not left.isEmpty():
-        held = left.select("id", "c").distinct()
-        keys = rare_keys(scratch.keep(sets.join(held.select("id"), "id", "left_semi")))
-        links.clear()
-        left = explore(bucketed(scratch.keep(keys.join(held, "id")), "c"), rounds[1], "c")
-        found = scratch.keep(reduce(DataFrame.union, links))
-        if not found.isEmpty():
-            comps = components(scratch, found.union(comps.select(F.col("node").alias("a"), F.col("root").alias("b"))))
-    # pairs across classes: linked to the pivot, and near it without a link; and what is left of buckets
-    more = []
-    for scored in near:
-        stray = classed(classed(scored.filter(F.col("jac") < THRESHOLD), "a", "ca"), "b", "c").filter("ca <> c").select(F.col("a").alias("g"), F.col("b").alias("id"), "c")
-        linked = classed(scored.filter(F.col("jac") >= THRESHOLD).select(F.col("a").alias("g"), F.col("b").alias("id")), "id", "c")
-        more.append(tiles(scratch, linked, stray, sets))
-    rest = scratch.keep(classed(left.select(F.col("key").alias("g"), "id"), "id", "c"))
-    more.append(tiles(scratch, rest, rest, sets))
-    late = scratch.keep(reduce(DataFrame.union, more))
-    if not late.isEmpty():
-        comps = components(scratch, late.union(comps.select(F.col("node").alias("a"), F.col("root").alias("b"))))
+    own = nodes.join(several, "doc_id", "left_semi").join(same.select("digest", "rep"), "digest").select(F.col("doc_id").alias("a"), F.col("rep").alias("b")).filter("a <> b")
+    comps = components(scratch, links.union(own))
+    scratch.drop()
+    # buckets that still hold several classes
+    classed = members.join(comps.withColumnRenamed("node", "id"), "id", "left").select("key", "id", F.coalesce("root", "id").alias("c"))
+    mixed = classed.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).filter("lo <> hi").select("key")
+    rest = scratch.keep(classed.join(mixed, "key", "left_semi").select("id", "c").distinct())
+    if not rest.isEmpty():
+        late = confirm(scratch, prefix_pairs(scratch, rest, sets), sets)
+        if not late.isEmpty():
+            comps = components(scratch, late.union(comps.select(F.col("node").alias("a"), F.col("root").alias("b"))))
     copies = same.filter("rep <> last").select("digest", "rep")
     out = base.select("doc_id", "n_shingles", "digest").join(copies, "digest", "left").withColumn("rep", F.coalesce("rep", "doc_id"))
     out = out.join(comps.select(F.col("node").alias("rep"), F.col("root").alias("_root")), "rep", "left")
@@ -326,12 +251,25 @@ def classes(docs: DataFrame, width: int = 2, rounds: tuple[int, int] = ROUNDS) -
     return scratch.settle(out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept")))
 
 
+#: Ids that are sent to all executors at most; more are joined by a shuffle.
+SENT_IDS = 1_000_000
+
+
 def keep_one(docs: DataFrame, width: int = 5) -> DataFrame:
-    """``docs`` without all but one document (the smallest id) of each class. Of rows with one id and equal columns one stays; rows without id stay."""
-    found = classes(docs, width)
+    """``docs`` without all but one document (the smallest id) of each class.
+
+    Rows without id stay. Of several rows with the smallest id of a class one stays for each different text. Null and empty texts and
+    texts without words stay. Columns of any name and kind are carried along.
+    """
     scratch = Scratch(docs.sparkSession)
-    found = scratch.keep(found)
-    gone = found.filter("not kept").select("doc_id").distinct()
-    out = docs.join(gone.withColumnRenamed("doc_id", "_gone"), F.col("doc_id") == F.col("_gone"), "left_anti")
-    repeated = found.filter("doc_id is not null and kept").groupBy("doc_id").count().filter("count > 1").limit(1).count() > 0
-    return out.dropDuplicates() if repeated else out
+    found = scratch.keep(classes(docs, width, scratch).select("doc_id", "kept").filter("doc_id is not null"))
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"), F.col("doc_id").cast("long").alias("id"), F.md5("text").alias("text"))
+    gone = found.groupBy("doc_id").agg(F.bool_and("kept").alias("kept"), F.count(F.lit(1)).alias("n"))
+    gone = scratch.keep(gone.filter("not kept or n > 1").select(F.col("doc_id").alias("id"), F.when(F.col("kept"), F.lit(True)).alias("repeated")))
+    n = gone.groupBy("repeated").count().collect()  # two rows at most
+    sent = F.broadcast(gone) if sum(r["count"] for r in n) <= SENT_IDS else gone
+    out = rows.join(sent.select("id"), "id", "left_anti").select("row")
+    if any(r["repeated"] for r in n):
+        several = rows.join(gone.filter("repeated").select("id"), "id", "left_semi").dropDuplicates(["id", "text"]).select("row")
+        out = out.union(several)
+    return scratch.settle(out.select("row.*"))
