@@ -43,7 +43,9 @@ def match_motif(e: DataFrame, motif: list[tuple[str, str]]) -> DataFrame:
             out = step
         else:
             on = [c for c in (a, b) if c in out.columns]
-            out = out.join(step, on) if on else out.crossJoin(step)
+            if not on:
+                raise ValueError("each edge of a motif must share a vertex with one before it")
+            out = out.join(step, on)
     names = sorted({v for edge in motif for v in edge})
     for i, x in enumerate(names):
         for y in names[i + 1 :]:
@@ -52,7 +54,7 @@ def match_motif(e: DataFrame, motif: list[tuple[str, str]]) -> DataFrame:
 
 
 def all_paths(e: DataFrame, max_len: int = 64) -> DataFrame:
-    """All paths from sources to sinks with their weights: (path, total). For tests of tiny graphs."""
+    """All paths from sources to sinks with their weights: (path, total). For tests of tiny graphs; a path of more than ``max_len`` edges is an error."""
     src = e.join(e.select(F.col("dst").alias("src")).distinct(), "src", "left_anti")
     now, done = src.select(F.array("src", "dst").alias("path"), F.col("w").alias("total")), None
     for _ in range(max_len):
@@ -62,8 +64,8 @@ def all_paths(e: DataFrame, max_len: int = 64) -> DataFrame:
         done = ended if done is None else done.union(ended)
         now = nxt.filter("_d is not null").select(F.concat("path", F.array("_d")).alias("path"), (F.col("total") + F.col("_w")).alias("total"))
         if now.isEmpty():
-            break
-    return done
+            return done
+    raise ValueError(f"a path has more than {max_len} edges")
 
 
 def min_cut(e: DataFrame, s: str, t: str, max_edges: int = 10_000) -> tuple[int, set[str]]:

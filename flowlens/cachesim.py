@@ -12,6 +12,13 @@ from flowlens.machines import LEVELS, Level
 from flowlens.plans import ship, written
 
 LINE = 256 << 10
+#: Bytes of accesses that the published capacities are taken to be made for (ours): `scale` shrinks them for smaller traces.
+PUBLISHED_BYTES = 3_000_000_000_000
+
+
+def scale(acc: DataFrame) -> float:
+    """What capacities are multiplied with for a trace, so that hit shares don't depend on how large the tables are."""
+    return (acc.agg(F.sum("len")).first()[0] or 0) / PUBLISHED_BYTES
 
 
 def lru(lines: list, slots: int) -> list[bool]:

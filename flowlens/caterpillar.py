@@ -12,12 +12,12 @@ def build(e: DataFrame, spine: DataFrame, mode: str = "extended", dist2: str = "
 
     `plain` adds all vertices next to the spine. `extended` also adds data next to tasks that are legs of data on the spine:
     by default the inputs of legs that produce it; ``dist2`` may be `outputs` or `both`, ``leg_role`` `any`. A vertex attaches by its
-    heaviest edge, then the lowest spine position, then the smallest name; ``tree=False`` keeps every attachment. The spine is as
-    long as the graph is deep at most, and is broadcast.
+    heaviest edge, then the lowest spine position, then the smallest name; ``tree=False`` keeps every attachment. Spines of many
+    paths may be large, so joins with them are left to the optimizer.
     """
     sp = spine.select(F.col("path_id").alias("cat_id"), "vertex", "pos")
     own = sp.select("cat_id", "vertex", F.lit("spine").alias("role"), F.lag("vertex").over(W.partitionBy("cat_id").orderBy("pos")).alias("attach"), "pos", F.lit(0).cast("bigint").alias("volume"), F.lit(True).alias("producing"))
-    b = F.broadcast(sp)
+    b = sp.select(*sp.columns)
     into = e.join(b, e["dst"] == b["vertex"]).select("cat_id", F.col("src").alias("v"), F.col("vertex").alias("attach"), "pos", "volume", F.lit(True).alias("producing"))
     outof = e.join(b, e["src"] == b["vertex"]).select("cat_id", F.col("dst").alias("v"), F.col("vertex").alias("attach"), "pos", "volume", F.lit(False).alias("producing"))
 
@@ -28,7 +28,7 @@ def build(e: DataFrame, spine: DataFrame, mode: str = "extended", dist2: str = "
         return df.select("cat_id", F.col("v").alias("vertex"), F.lit(role).alias("role"), "attach", "pos", "volume", "producing")
 
     known = sp.select("cat_id", F.col("vertex").alias("v"))
-    legs = pick(into.union(outof).join(F.broadcast(known), ["cat_id", "v"], "left_anti"), "leg")
+    legs = pick(into.union(outof).join(known, ["cat_id", "v"], "left_anti"), "leg")
     out = own.union(legs)
     if mode == "extended":
         on_data = legs.filter(F.col("vertex").startswith("T:") & F.col("attach").startswith("D:"))

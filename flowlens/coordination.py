@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from flowlens import machines
 from flowlens.graph import vertices
+from flowlens.plans import number_in_order
 
 
 @dataclass(frozen=True)
@@ -51,14 +52,16 @@ def stages(e: DataFrame, order: dict[str, int] | None = None) -> DataFrame:
 
 
 def assign(tasks: DataFrame, nodes: int, policy: str, key: Column | None = None) -> DataFrame:
-    """(task, node). `caterpillar`: all tasks of a ``key`` on one node; `round_robin` and `range` by hash and order of names."""
+    """(task, node). `caterpillar`: all tasks of a ``key`` on one node; `round_robin`: by hash of names; `range`: equal parts in the order of names."""
     t = F.col("task")
     if policy == "caterpillar":
         return tasks.select("task", F.pmod(key.cast("bigint"), F.lit(nodes)).cast("int").alias("node"))
     if policy == "round_robin":
         return tasks.select("task", F.pmod(F.conv(F.substring(F.md5(t), 1, 8), 16, 10).cast("bigint"), F.lit(nodes)).cast("int").alias("node"))
-    first = F.conv(F.substring(F.md5(t), 1, 8), 16, 10).cast("bigint")
-    return tasks.select("task", F.expr("0") if policy != "range" else F.floor(first * nodes / (1 << 32)).cast("int").alias("node"))
+    if policy == "range":
+        placed = number_in_order(tasks.select("task"), [t], "_n")
+        return placed.select("task", F.expr(f"(_n - 1) * {nodes} div {max(1, placed.count())}").cast("int").alias("node"))
+    raise ValueError(f"unknown policy {policy}")
 
 
 def place(e: DataFrame) -> DataFrame:
@@ -104,7 +107,7 @@ def totals(stage_times: DataFrame, base: str) -> DataFrame:
 def subaggregate(e: DataFrame, task: str, fan: int) -> DataFrame:
     """An aggregator's inputs through sub-aggregators of ``fan`` inputs each: new edges in place of its own in-edges."""
     mine, rest = e.filter(F.col("dst") == task), e.filter(F.col("dst") != task)
-    part = F.concat(F.lit(task + "/sub"), F.pmod(F.xxhash64("src"), F.ceil(F.lit(mine.count()) / fan)).cast("string"))
+    part = F.concat(F.lit(task + "/sub"), F.pmod(F.conv(F.substring(F.md5("src"), 1, 8), 16, 10).cast("bigint"), F.lit(max(1, -(-mine.count() // fan)))).cast("string"))
     made = mine.withColumn("dst", part)
     data = F.concat(F.lit("D:"), F.col("dst"))
     per = made.groupBy("dst").agg(F.sum("volume").cast("bigint").alias("volume"))
@@ -116,7 +119,29 @@ def co_schedule(e: DataFrame, pairs: DataFrame) -> DataFrame:
     """Edges after merging each pair (a, b) of tasks into a; what passes only between them is gone."""
     m = pairs.select(F.col("b").alias("_b"), F.col("a").alias("_a"))
     for c in ("src", "dst"):
-        e = e.join(F.broadcast(m), e[c] == m["_b"], "left").withColumn(c, F.coalesce("_a", c)).drop("_a", "_b")
+        e = e.join(m, e[c] == m["_b"], "left").withColumn(c, F.coalesce("_a", c)).drop("_a", "_b")
     inner = e.filter("role = 'producer'").select(F.col("src").alias("t"), F.col("dst").alias("d")).join(e.filter("role = 'consumer'").select(F.col("src").alias("d"), F.col("dst").alias("t")), ["t", "d"])
     only = inner.select("d").join(e.filter("role = 'consumer'").groupBy(F.col("src").alias("d")).agg(F.count_distinct("dst").alias("n")).filter("n = 1").select("d"), "d", "left_semi")
     return e.join(only.select(F.col("d").alias("src")), "src", "left_anti").join(only.select(F.col("d").alias("dst")), "dst", "left_anti")
+
+
+def pipelined(e: DataFrame, chunks: int, micros_per_byte: float = 0.01) -> DataFrame:
+    """Producer-consumer pairs with data pushed and pulled in ``chunks`` parts as it is made, instead of whole: (a, mid, b, whole_us, pipelined_us).
+
+    Whole, the consumer reads after the producer has written; in parts, it reads one while the next is written, so only the first write or the last read isn't
+    hidden by the slower side.
+    """
+    from flowlens.entities import composites
+
+    j = composites(e, "producer-consumer")
+    us = lambda c: F.floor(F.col(c) * F.lit(micros_per_byte))
+    fast, slow = F.least(us("v_in"), us("v_out")), F.greatest(us("v_in"), us("v_out"))
+    return j.select("a", "mid", "b", (us("v_in") + us("v_out")).cast("bigint").alias("whole_us"), (slow + F.ceil(fast / F.lit(chunks))).cast("bigint").alias("pipelined_us"))
+
+
+def compressed(e: DataFrame, ratio: float, data: Column | None = None) -> DataFrame:
+    """Edges after compression of ``data`` (a condition on the data vertex' name; by default all): volumes times ``ratio``, at least one byte where there were any."""
+    d = F.when(F.col("role") == "consumer", F.col("src")).otherwise(F.col("dst"))
+    small = F.when(F.col("volume") > 0, F.greatest(F.floor(F.col("volume") * F.lit(ratio)), F.lit(1))).otherwise(F.col("volume")).cast("bigint")
+    hit = F.lit(True) if data is None else data
+    return e.withColumn("_data", d).withColumn("volume", F.when(hit, small).otherwise(F.col("volume"))).drop("_data")

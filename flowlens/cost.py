@@ -76,3 +76,10 @@ def repeat(run: Callable[[], object], times: int = 3) -> dict[str, float]:
         run()
         took.append(time.perf_counter() - t)
     return {"mean": mean(took), "sd": pstdev(took), "min": min(took)}
+
+
+def analysis_time(spark, run: Callable[[], DataFrame], times: int = 3) -> DataFrame:
+    """What an analysis takes, its rows computed and counted ``times`` times: rows, and mean, deviation and least of wall seconds."""
+    n = []
+    took = repeat(lambda: n.append(run().count()), times)
+    return spark.createDataFrame([(n[-1], times, took["mean"], took["sd"], took["min"])], "n_rows bigint, times int, mean double, sd double, least double")

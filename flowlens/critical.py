@@ -11,11 +11,12 @@ from collections.abc import Iterable
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from flowlens.graph import vertices
-from flowlens.plans import DRIVER_EDGES, choose, ship, written
+from flowlens.plans import DRIVER_EDGES, choose, release, ship, written
 
 DIST = T.StructType([T.StructField("vertex", T.StringType()), T.StructField("level", T.IntegerType()), T.StructField("dist", T.LongType()), T.StructField("pred", T.StringType()), T.StructField("backdist", T.LongType())])
 
@@ -24,10 +25,17 @@ class CycleError(ValueError):
     """The graph has a cycle; the message names vertices on it."""
 
 
-def weighted(e: DataFrame, weight: str | Column = "volume", min_branch: int = 3, min_join: int = 2) -> DataFrame:
-    """Edges (src, dst, w). `branch_join` counts data that at least ``min_branch`` tasks read and tasks that read at least ``min_join`` data;
-    `fan_in` only the latter. A vertex's count is on its in-edges, and a source's on its out-edges.
+def weighted(e: DataFrame, weight: str | Column | None = "volume", min_branch: int = 3, min_join: int = 2, on_vertices: DataFrame | None = None) -> DataFrame:
+    """Edges (src, dst, w): any numeric property of edges, such as volume, footprint, rate or latency_us. `branch_join` counts data that at least ``min_branch`` tasks
+    read and tasks that read at least ``min_join`` data; `fan_in` only the latter. ``on_vertices`` (id, w) adds weights of vertices, such as the lives of tasks; with
+    ``weight`` None these alone count. A vertex's weight is on its in-edges, and a source's on its out-edges.
     """
+    if on_vertices is not None:
+        own = F.lit(0) if weight is None else F.coalesce(F.col(weight) if isinstance(weight, str) else weight, F.lit(0))
+        v = vertices(e).select("id", (F.col("in_deg") == 0).alias("is_source")).join(on_vertices.select("id", F.col("w").alias("c")), "id", "left")
+        j = e.select("src", "dst", own.alias("own")).join(v.select(F.col("id").alias("dst"), F.col("c").alias("cd")), "dst").join(v.select(F.col("id").alias("src"), F.col("c").alias("cs"), "is_source"), "src")
+        extra = F.coalesce("cd", F.lit(0)) + F.when(F.col("is_source"), F.coalesce("cs", F.lit(0))).otherwise(0)
+        return j.select("src", "dst", (F.col("own") + extra).cast("bigint").alias("w"))
     if isinstance(weight, str) and weight in ("branch_join", "fan_in"):
         v = vertices(e)
         task = (F.col("kind") == "task") & (F.col("in_deg") >= min_join)
@@ -43,8 +51,8 @@ def longest(rows: Iterable[tuple[str, str, int]]) -> list[tuple[str, int, int, s
     """(vertex, level, dist, pred, backdist) of every vertex, in O(V + E). Parallel edges count by their heaviest."""
     best: dict[tuple[str, str], int] = {}
     for s, d, w in rows:
-        if w < 0:
-            raise ValueError(f"negative weight on {s} -> {d}")
+        if w is None or w < 0:
+            raise ValueError(f"no weight, or a negative one, on {s} -> {d}")
         best[s, d] = max(w, best.get((s, d), 0))
     out, inn, deg = defaultdict(list), defaultdict(list), defaultdict(int)
     names: dict[str, None] = {}
@@ -79,13 +87,15 @@ def longest(rows: Iterable[tuple[str, str, int]]) -> list[tuple[str, int, int, s
 def _relax(e: DataFrame, src: str, dst: str, max_rounds: int) -> DataFrame:
     """(vertex, dist): rounds of joins, each only from the vertices that the last one changed; as many as the longest path has edges."""
     v = e.select(F.col(src).alias("vertex")).union(e.select(F.col(dst).alias("vertex"))).distinct()
-    now = written(v.select("vertex", F.lit(0).cast("bigint").alias("dist")))
+    now = table = written(v.select("vertex", F.lit(0).cast("bigint").alias("dist")))
     moved = now
     for _ in range(max_rounds):
         step = moved.join(e.select(F.col(src).alias("vertex"), F.col(dst).alias("to"), "w"), "vertex").groupBy("to").agg(F.max(F.col("dist") + F.col("w")).alias("cand"))
         nxt = written(now.join(step.withColumnRenamed("to", "vertex"), "vertex", "left").select("vertex", F.greatest("dist", F.coalesce("cand", F.col("dist"))).alias("dist"), (F.col("cand") > F.col("dist")).alias("moved")))
         moved = nxt.filter("moved").select("vertex", "dist")
         now = nxt.select("vertex", "dist")
+        release(table)
+        table = nxt
         if moved.isEmpty():
             return now
     bad = [r["vertex"] for r in moved.orderBy("vertex").limit(5).collect()]
@@ -98,6 +108,9 @@ def _levels(e: DataFrame, max_rounds: int) -> DataFrame:
 
 def frontier(e: DataFrame, max_rounds: int = 10_000) -> DataFrame:
     """``longest`` as rounds of joins over the whole cluster, for graphs that don't fit one task. Lineage is cut in every round."""
+    bad = e.filter("w is null or w < 0").select("src", "dst").limit(1).collect()
+    if bad:
+        raise ValueError(f"no weight, or a negative one, on {bad[0]['src']} -> {bad[0]['dst']}")
     e = written(e.groupBy("src", "dst").agg(F.max("w").alias("w")))
     fwd, back, lev = _relax(e, "src", "dst", max_rounds), _relax(e, "dst", "src", max_rounds), _levels(e, max_rounds)
     d = fwd.select("vertex", "dist")
@@ -137,13 +150,37 @@ def near(d: DataFrame, eps: float) -> DataFrame:
     return slack(d).crossJoin(F.broadcast(top)).filter(F.col("slack") <= F.col("_len") * eps).drop("_len")
 
 
+def spines(d: DataFrame, ends: DataFrame) -> DataFrame:
+    """The paths to ``ends`` (path_id, vertex): path_id, pos, vertex, dist. Predecessors are followed in steps that double, so rounds grow with the logarithm of
+    the longest path, and any number of paths are found at once. Levels rise along a path, so they order it.
+    """
+    on = written(ends.select("path_id", "vertex"))
+    jump, n = written(d.filter("pred is not null").select("vertex", F.col("pred").alias("to"))), on.count()
+    while True:
+        more = written(on.union(on.join(jump, "vertex").select("path_id", F.col("to").alias("vertex"))).distinct())
+        release(on)
+        on, before, n = more, n, more.count()
+        if n == before:
+            break
+        far = written(jump.join(jump.select(F.col("vertex").alias("to"), F.col("to").alias("next")), "to").select("vertex", F.col("next").alias("to")))
+        release(jump)
+        jump = far
+    w = W.partitionBy("path_id").orderBy("level")  # a path is as long as the graph is deep at most
+    return on.join(d.select("vertex", "level", "dist"), "vertex").select("path_id", (F.row_number().over(w) - 1).alias("pos"), "vertex", "dist")
+
+
 def spine_from(d: DataFrame, end: str | None = None, path_id: str = "0") -> DataFrame:
-    """The path to ``end`` (by default the farthest vertex): path_id, pos, vertex, dist. One look-up per vertex of the path, which is as long as the graph is deep at most."""
-    first = d.orderBy(F.col("dist").desc(), "vertex").limit(1) if end is None else d.filter(F.col("vertex") == end)
-    rows = first.collect()
-    while rows and rows[-1]["pred"] is not None:
-        rows.append(d.filter(F.col("vertex") == rows[-1]["pred"]).first())
-    return d.sparkSession.createDataFrame([(path_id, k, r["vertex"], r["dist"]) for k, r in enumerate(reversed(rows))], SPINE)
+    """The path to ``end`` (by default the farthest vertex): path_id, pos, vertex, dist."""
+    last = d.orderBy(F.col("dist").desc(), "vertex").limit(1) if end is None else d.filter(F.col("vertex") == end)
+    return spines(d, last.select(F.lit(path_id).alias("path_id"), "vertex"))
+
+
+def near_spines(d: DataFrame, eps: float) -> DataFrame:
+    """The critical path to each sink whose longest path is at most ``eps`` shorter than the critical path: near-critical paths, named by their sinks. ``d``: see ``distances``."""
+    top = d.agg(F.max("dist").alias("_l"))
+    last = d.filter("backdist = 0").join(d.select(F.col("pred").alias("vertex")).filter("vertex is not null").distinct(), "vertex", "left_anti")
+    ends = last.crossJoin(F.broadcast(top)).filter(F.col("dist") >= F.col("_l") * (1 - eps))
+    return spines(d, ends.select(F.col("vertex").alias("path_id"), "vertex"))
 
 
 SPINE = T.StructType([T.StructField("path_id", T.StringType()), T.StructField("pos", T.IntegerType()), T.StructField("vertex", T.StringType()), T.StructField("dist", T.LongType())])
@@ -199,13 +236,13 @@ def overlap(spines: DataFrame) -> DataFrame:
 
 def disjoint_paths(e: DataFrame, k: int) -> DataFrame:
     """Up to ``k`` critical paths without common vertices: each is found after the vertices of those before are taken away."""
-    left, out = e, None
+    left, out = e, e.sparkSession.createDataFrame([], SPINE)
     for i in range(k):
         p = written(path(left).withColumn("path_id", F.lit(str(i))))
         if p.isEmpty():
             break
-        out = p if out is None else out.union(p)
-        gone = F.broadcast(p.select("vertex"))  # a path is as long as the graph is deep
+        out = out.union(p)
+        gone = p.select("vertex")
         left = left.join(gone, left["src"] == gone["vertex"], "left_anti").join(gone, left["dst"] == gone["vertex"], "left_anti")
     return out
 
@@ -213,12 +250,14 @@ def disjoint_paths(e: DataFrame, k: int) -> DataFrame:
 def components(e: DataFrame, max_rounds: int = 200) -> DataFrame:
     """(vertex, comp): the smallest name reachable when directions are ignored. Labels spread along edges and jump to their label's label, so rounds grow with the logarithm of a chain."""
     both = written(e.select("src", "dst").union(e.select(F.col("dst").alias("src"), F.col("src").alias("dst"))).distinct())
-    now = written(both.select(F.col("src").alias("vertex")).distinct().select("vertex", F.col("vertex").alias("comp")))
+    now = table = written(both.select(F.col("src").alias("vertex")).distinct().select("vertex", F.col("vertex").alias("comp")))
     for _ in range(max_rounds):
         near_ = both.join(now.select(F.col("vertex").alias("dst"), "comp"), "dst").groupBy(F.col("src").alias("vertex")).agg(F.min("comp").alias("m"))
         step = now.join(near_, "vertex").select("vertex", F.least("comp", "m").alias("comp"), F.col("comp").alias("was"))
         hop = step.join(step.select(F.col("vertex").alias("comp"), F.col("comp").alias("c2")), "comp").select("vertex", F.least("comp", "c2").alias("comp"), "was")
         nxt = written(hop)
+        release(table)
+        table = nxt
         if nxt.filter("comp <> was").isEmpty():
             return nxt.select("vertex", "comp")
         now = nxt.select("vertex", "comp")

@@ -76,8 +76,11 @@ def rank(df: DataFrame, by: str, ties: list[str], k: int | None = None, dense: b
         top = df.orderBy(*order).limit(k)
         w = W.orderBy(*order)  # over k rows
         return top.withColumn("rank", (F.dense_rank() if dense else F.row_number()).over(W.orderBy(F.col(by).desc()) if dense else w).cast("int"))
-    from flowlens.plans import number_in_order
+    from flowlens.plans import number_in_order, written
 
+    if dense:
+        values = number_in_order(df.select(by).distinct(), [F.col(by).desc()], "rank")
+        return written(df).join(values.select(F.col(by).alias("_v"), "rank"), F.col(by).eqNullSafe(F.col("_v"))).drop("_v")
     return number_in_order(df, order, "rank")
 
 

@@ -47,12 +47,29 @@ class ExplodeBlocks:
             yield b, max(0, min(off + length, (b + 1) * block) - max(off, b * block))
 
 
+class LongestPath:
+    """Table function over a partitioned table of edges (src, dst, w): dist and backdist of each vertex of its part."""
+
+    def __init__(self):
+        self.rows = []
+
+    def eval(self, row):
+        self.rows.append((row["src"], row["dst"], row["w"]))
+
+    def terminate(self):
+        from flowlens.critical import longest
+
+        for v, level, dist, _, back in longest(self.rows):
+            yield v, level, dist, back
+
+
 def register(spark: SparkSession) -> None:
-    """SQL names: `flow_keep(location, modulus, threshold)` (pure SQL), `flow_keep_py(location)`, `explode_blocks(off, len, block)`."""
+    """SQL names: `flow_keep(location, modulus, threshold)` (pure SQL), `flow_keep_py(location)`, `explode_blocks(off, len, block)`, `longest_path(TABLE(edges) PARTITION BY ...)`."""
     ship(spark)
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION flow_keep(location STRING, modulus INT, threshold INT) RETURNS BOOLEAN RETURN pmod(cast(conv(substring(md5(location), 1, 8), 16, 10) as bigint), modulus) < threshold")
     spark.udf.register("flow_keep_py", keep_udf())
     spark.udtf.register("explode_blocks", F.udtf(ExplodeBlocks, returnType="block bigint, bytes bigint"))
+    spark.udtf.register("longest_path", F.udtf(LongestPath, returnType="vertex string, level int, dist bigint, backdist bigint"))
 
 
 def views(spark: SparkSession, accesses=None, histograms=None, edges=None, caterpillar=None, opportunities=None) -> None:

@@ -120,3 +120,14 @@ def apply_cycle_policy(acc: DataFrame, hist_edges: DataFrame, policy: str = "ver
     if both:
         raise ValueError(f"cycle between {both[0]['src']} and {both[0]['dst']}")
     return hist_edges
+
+
+def levels_sql(e: DataFrame, max_depth: int = 50) -> DataFrame:
+    """(vertex, level): the longest number of edges from a source, by a recursive query. For shallow graphs; deeper ones go through ``critical.distances``."""
+    e.select("src", "dst").distinct().createOrReplaceTempView("_flow_edges")
+    return e.sparkSession.sql(
+        f"""WITH RECURSIVE walk(vertex, level) AS (
+        SELECT DISTINCT src, 0 FROM _flow_edges WHERE src NOT IN (SELECT dst FROM _flow_edges)
+        UNION ALL SELECT dst, level + 1 FROM walk JOIN _flow_edges ON src = vertex WHERE level < {max_depth})
+        SELECT vertex, max(level) AS level FROM walk GROUP BY vertex"""
+    )

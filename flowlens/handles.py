@@ -15,8 +15,8 @@ def shadow(ops: DataFrame, sizes: DataFrame | None = None) -> DataFrame:
 
     A position starts at 0 on open, is set by a seek of whence `set` (or `end`, if ``sizes`` (file, size) knows the file),
     moved by a seek of whence `cur`, and advanced by each read and write. `pread` and `pwrite` leave it: their address is in ``whence``'s
-    place, the column ``at`` if there is one. `append` writes at the file's end: its known size and all appended before.
-    All windows share one exchange and one sort by (run, handle).
+    place, the column ``at`` if there is one. `append` writes at the file's end: its size (0 if ``sizes`` doesn't know it) and all appended before, by any handle; without
+    ``sizes`` it is an error. All windows share one exchange and one sort by (run, handle).
     """
     by = W.partitionBy("run_id", "handle").orderBy("ts", "seq")
     op, amount = F.col("op"), F.coalesce(F.col("amount"), F.lit(0))
@@ -26,7 +26,7 @@ def shadow(ops: DataFrame, sizes: DataFrame | None = None) -> DataFrame:
     df = df.withColumn("is_open", F.coalesce(F.last(F.when(op.isin("open", "close"), op), ignorenulls=True).over(upto) == "open", F.lit(False)))
     df = df.withColumn("file", F.last(F.when(op == "open", F.col("file")), ignorenulls=True).over(upto))
     if sizes is not None:
-        df = df.join(F.broadcast(sizes.select(F.col("file"), F.col("size").alias("_size"))), "file", "left")
+        df = df.join(sizes.select(F.col("file"), F.col("size").alias("_size")), "file", "left")
     else:
         df = df.withColumn("_size", F.lit(None).cast("bigint"))
     fixed = (op == "open") | ((op == "seek") & (whence != "cur"))
@@ -42,6 +42,8 @@ def shadow(ops: DataFrame, sizes: DataFrame | None = None) -> DataFrame:
         grown = W.partitionBy("run_id", "file").orderBy("ts", "seq").rowsBetween(W.unboundedPreceding, -1)
         added = F.coalesce(F.sum(F.when(op == "append", amount)).over(grown), F.lit(0))
         off = F.when(op == "append", F.coalesce(F.col("_size"), F.lit(0)) + added).otherwise(off)
+    else:
+        off = F.when(op == "append", F.raise_error(F.lit("the address of an append needs the files' sizes")).cast("bigint")).otherwise(off)
     return df.withColumn("off", off.cast("bigint")).drop("_moved", "_anchor", "_size")
 
 

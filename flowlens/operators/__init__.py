@@ -95,8 +95,8 @@ def hash_agg(df: DataFrame, keys: list[str], aggs: dict[str, Column]) -> DataFra
 
 
 def grouping(df: DataFrame, keys: list[str], aggs: dict[str, Column], kind: str = "rollup") -> DataFrame:
-    """`rollup` or `cube` with the grouping id."""
-    g = getattr(df, kind)(*keys)
+    """`rollup`, `cube` or `sets` (each key alone and none) with the grouping id."""
+    g = df.groupingSets([[c] for c in keys] + [[]], *keys) if kind == "sets" else getattr(df, kind)(*keys)
     return g.agg(F.grouping_id().cast("bigint").alias("gid"), *(c.alias(n) for n, c in aggs.items()))
 
 
@@ -124,6 +124,20 @@ def islands(df: DataFrame, by: list[str], order: list[str], breaks: Column) -> D
     return df.withColumn("island", F.sum(F.when(breaks, 1).otherwise(0)).over(w))
 
 
+def fill_state(df: DataFrame, by: list[str], order: list[str], value: str) -> DataFrame:
+    """``df`` with ``filled``: the last value so far that isn't null, ``first_known``: the first one of the group, and ``second_known``."""
+    w = W.partitionBy(*by).orderBy(*order)
+    whole = w.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    return df.withColumn("filled", F.last(value, ignorenulls=True).over(w.rowsBetween(W.unboundedPreceding, 0))).withColumn("first_known", F.first(value, ignorenulls=True).over(whole)).withColumn("second_known", F.nth_value(value, 2, ignoreNulls=True).over(whole))
+
+
+def total_sort(df: DataFrame, order: list[Column], name: str = "place") -> DataFrame:
+    """``df`` with its place in a total order, from 1, by a range sort; no task sees all rows."""
+    from flowlens.plans import number_in_order
+
+    return number_in_order(df, order, name)
+
+
 def union(dfs: list[DataFrame]) -> DataFrame:
     return reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), dfs)
 

@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window as W
 
 from flowlens import patterns
-from flowlens.plans import written
+from flowlens.coordination import kind_of
+from flowlens.plans import number_in_order, written
 
 #: Pattern -> (remedies, whether the analyst must validate it).
 REMEDIES = {
@@ -32,19 +32,28 @@ REMEDIES = {
     "large flow": ("compress, filter, or place on a faster tier", False),
     "multi-stage aggregator": ("place stages by locality; fold neighbouring stages together", False),
     "series": ("run the tasks as one; keep the data between them local", False),
+    "inter-task instances": ("retain the data; share a cache between the instances", False),
+    "critical flow": ("bias resources to it; move its data ahead of time", False),
+    "non-critical flow": ("start the consumer without it: push or pull it as it is made; free its resources", True),
+    "compute-bound task": ("add tasks; its flows have room", True),
+    "intra-task reuse": ("cache the hot blocks", False),
+    "intra-task spatial locality": ("prefetch blocks; cache", False),
+    "intra-task temporal locality": ("cache with a bias to recent blocks", False),
+    "hot block": ("pin it in a cache", False),
+    "data parallelism": ("read in parallel; co-schedule consumers; parallel or metadata-fast storage", False),
 }
 
 
-def analyze(e: DataFrame, members: DataFrame | None = None, capacity: int = 100_000, ratio: int = 2, min_depth: int = 2, min_len: int = 3, **thresholds) -> DataFrame:
-    """All patterns that need no more than edges, of ``e``, restricted to entities whose vertices are among ``members`` (vertex): rank, pattern, entity, severity, remedy, must_validate.
+def analyze(e: DataFrame, members: DataFrame | None = None, capacity: int = 100_000, ratio: int = 2, min_depth: int = 2, min_len: int = 3, acc: DataFrame | None = None, block: int | None = None, eps: float = 0.2, **thresholds) -> DataFrame:
+    """All patterns of ``e``, restricted to entities whose vertices are among ``members`` (vertex): rank, pattern, entity, severity, remedy, must_validate.
 
-    One feature row per vertex serves all single-vertex patterns; compositions join over shared data. The cost is linear in edges but
-    for compositions, which grow with a hub's in times out degree and are restricted to members first, and for the rounds of `series`
-    and `multi-stage aggregator`. Ranks are per pattern. What needs histograms, accesses, lifetimes or kinds of tasks is not in the
-    table: ``intra_task_reuse``, ``hot_blocks``, ``locality``, ``data_parallel``, ``compute_bound`` and ``inter_task`` of rule 2.
+    Patterns of edges are always looked for; those of rates, stalls and compute-bound tasks if ``e`` is measured (see ``workflows.measured``); those of
+    accesses if ``acc`` and a block size are given. One feature row per vertex serves all single-vertex patterns; compositions join over shared data. The
+    cost is linear in edges but for compositions, which grow with a hub's in times out degree and are restricted to members first, and for the rounds of
+    `series`, `multi-stage aggregator` and `non-critical flow`. Ranks are per pattern, from one range sort, so a pattern with many rows is ranked in parallel.
     """
     if members is not None:
-        m = members.select("vertex").distinct()
+        m = written(members.select("vertex").distinct())
         e_in = e.join(m.select(F.col("vertex").alias("src")), "src", "left_semi").join(m.select(F.col("vertex").alias("dst")), "dst", "left_semi")
         e_in = written(e_in)  # read by every pattern of edges
     else:
@@ -56,8 +65,19 @@ def analyze(e: DataFrame, members: DataFrame | None = None, capacity: int = 100_
     found = patterns.single(f, capacity=capacity, **thresholds).union(patterns.composed(e_in, f)).union(patterns.rate_mismatch(e_in, ratio)).union(patterns.large_flows(e_in, capacity))
     stages = patterns.multi_stage(e_in, f, min_depth).join(f, "id").select(F.lit("multi-stage aggregator").alias("pattern"), F.lit("task").alias("entity_type"), F.col("id").alias("entity"), F.col("in_vol").alias("severity"))
     runs = patterns.series(e_in, min_len, f).select(F.lit("series").alias("pattern"), F.lit("series").alias("entity_type"), F.col("first").alias("entity"), "severity")
-    found = found.union(stages).union(runs)
+    found = found.union(stages).union(runs).union(patterns.instances(e_in, kind_of)).union(patterns.partial_inputs(e_in, eps))
+    if "life_us" in e.columns:
+        bound = patterns.compute_bound(patterns.tasks_of(e)).join(f.select("id"), "id", "left_semi")
+        found = found.union(patterns.stalling(e_in)).union(bound.select(F.lit("compute-bound task"), F.lit("task"), "id", F.col("lifetime_us")))
+    if acc is not None:
+        own = patterns.of_accesses(acc, block)
+        if members is not None:
+            own = own.join(m, F.concat(F.lit("D:"), F.col("file")) == F.col("vertex"), "left_semi")
+            own = own.filter("task is null").union(own.filter("task is not null").join(m, F.concat(F.lit("T:"), F.col("task")) == F.col("vertex"), "left_semi"))
+        found = found.union(own.select(*patterns.OUT))
     remedy = F.create_map(*(F.lit(x) for k, (r, _) in REMEDIES.items() for x in (k, r)))
     check = F.create_map(*(F.lit(x) for k, (_, v) in REMEDIES.items() for x in (k, v)))
-    w = W.partitionBy("pattern").orderBy(F.col("severity").desc(), "entity")
-    return found.withColumn("rank", F.row_number().over(w)).select("pattern", "rank", "entity_type", "entity", "severity", remedy[F.col("pattern")].alias("remedy"), check[F.col("pattern")].alias("must_validate"))
+    placed = number_in_order(found, [F.col("pattern"), F.col("severity").desc(), F.col("entity")], "_n")
+    first = placed.groupBy("pattern").agg(F.min("_n").alias("_first"))  # a row per pattern
+    rank = (F.col("_n") - F.col("_first") + 1).cast("int").alias("rank")
+    return placed.join(F.broadcast(first), "pattern").select("pattern", rank, "entity_type", "entity", "severity", remedy[F.col("pattern")].alias("remedy"), check[F.col("pattern")].alias("must_validate"))

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from flowlens import histogram
 from flowlens.critical import components, distances
 from flowlens.entities import composites
 from flowlens.graph import vertices
@@ -19,18 +20,21 @@ def classify(i: Column, o: Column) -> Column:
 
 
 def features(e: DataFrame, sizes: DataFrame | None = None) -> DataFrame:
-    """One wide row per vertex, from one exchange: degrees, volumes, mean and variation of inputs, relation class, size of data.
+    """One wide row per vertex, from one exchange: degrees, volumes, footprints, mean and variation of inputs, relation class, size of data.
 
-    The size of data is what ``sizes`` (id, size) has, else what is written to it, else its largest read.
+    Footprints are the edges' column ``footprint``, else their volumes. The size of data is what ``sizes`` (id, size) has, else the unique bytes that are
+    written to it, else those of its largest read.
     """
     zero = F.lit(0).cast("bigint")
     none = F.lit(None).cast("bigint")
-    ends = e.select(F.col("dst").alias("id"), F.col("volume").alias("iv"), none.alias("ov")).union(e.select(F.col("src").alias("id"), none.alias("iv"), F.col("volume").alias("ov")))
+    foot = F.col("footprint" if "footprint" in e.columns else "volume")
+    ends = e.select(F.col("dst").alias("id"), F.col("volume").alias("iv"), none.alias("ov"), foot.alias("fi"), none.alias("fo")).union(e.select(F.col("src").alias("id"), none.alias("iv"), F.col("volume").alias("ov"), none.alias("fi"), foot.alias("fo")))
     v = ends.groupBy("id").agg(
         F.count("iv").alias("in_deg"), F.count("ov").alias("out_deg"), F.coalesce(F.sum("iv"), zero).cast("bigint").alias("in_vol"), F.coalesce(F.sum("ov"), zero).cast("bigint").alias("out_vol"),
-        F.avg("iv").alias("in_mean"), (F.stddev_pop("iv") / F.nullif(F.avg("iv"), F.lit(0.0))).alias("in_cv"), F.max("ov").alias("max_out"),
+        F.avg("iv").alias("in_mean"), (F.stddev_pop("iv") / F.nullif(F.avg("iv"), F.lit(0.0))).alias("in_cv"), F.max("fo").alias("max_out"),
+        F.coalesce(F.sum("fi"), zero).cast("bigint").alias("in_foot"), F.coalesce(F.sum("fo"), zero).cast("bigint").alias("out_foot"),
     )
-    size = F.when(F.col("in_deg") > 0, F.col("in_vol")).otherwise(F.col("max_out"))
+    size = F.when(F.col("in_deg") > 0, F.col("in_foot")).otherwise(F.col("max_out"))
     if sizes is not None:
         v = v.join(sizes.select("id", F.col("size").alias("_s")), "id", "left")
         size = F.coalesce("_s", size)
@@ -49,7 +53,7 @@ def predicates(capacity: int = 100_000, tol: float = 0.1, max_cv: float = 0.5, c
     ratio = c("out_vol") / F.nullif(c("in_vol"), F.lit(0))
     joins = task & (c("in_deg") >= 2) & (c("out_deg") == 1)
     return {
-        "data subset": (data & (c("out_deg") == 1) & (c("out_vol") < c("size")), c("size") - c("out_vol")),
+        "data subset": (data & (c("out_deg") == 1) & (c("out_foot") < c("size")), c("size") - c("out_foot")),
         "excess movement": (data & (c("out_deg") == 1) & (F.greatest("in_vol", "out_vol") > c("size")), F.greatest("in_vol", "out_vol") - c("size")),
         "data reuse": (data & (c("in_deg") >= 1) & (c("out_vol") > c("size")), c("out_vol") - c("size")),
         "inter-task producer-consumer": (data & (c("in_deg") >= 1) & (c("out_deg") >= 1), c("out_vol")),
@@ -78,8 +82,8 @@ def large_flows(e: DataFrame, capacity: int) -> DataFrame:
 
 
 def rate_mismatch(e: DataFrame, ratio: int = 2) -> DataFrame:
-    """Producer-consumer pairs of which one side moves at least ``ratio`` times the other's bytes. Rates where the edges have them, else volumes."""
-    j = composites(e, "producer-consumer")
+    """Producer-consumer pairs of which one side's rate (the edges' column ``rate``, bytes per second) is at least ``ratio`` times the other's; where edges have no rates, their bytes stand for them."""
+    j = composites(e.withColumn("volume", F.col("rate")) if "rate" in e.columns else e, "producer-consumer")
     hi, lo = F.greatest("v_in", "v_out"), F.least("v_in", "v_out")
     return j.filter((hi >= ratio * lo) & (lo > 0)).select(F.lit("mismatched rate").alias("pattern"), F.lit("producer-consumer").alias("entity_type"), F.concat_ws(" -> ", "a", "mid", "b").alias("entity"), F.expr("greatest(v_in, v_out) - least(v_in, v_out)").cast("bigint").alias("severity"))
 
@@ -91,9 +95,11 @@ def intra_task_reuse(hist: DataFrame, min_freq: int = 2) -> DataFrame:
 
 
 def hot_blocks(hist: DataFrame, share: float = 0.1) -> DataFrame:
-    """The most read tenth of the blocks, by the approximate quantile of accesses."""
+    """The most read tenth of the blocks: all with as many accesses as the last of that tenth has. The cut comes from the numbers of blocks by number of accesses, not from a sort of blocks."""
     per = hist.filter("op = 'read'").groupBy("file", "block").agg(F.sum("n_ops").cast("bigint").alias("n_ops"))
-    cut = per.agg(F.percentile_approx("n_ops", 1 - share, 10_000).alias("_cut"))
+    levels = per.groupBy("n_ops").agg(F.count(F.lit(1)).alias("n"))
+    down = levels.withColumn("upto", F.sum("n").over(W.orderBy(F.col("n_ops").desc()))).withColumn("all", F.sum("n").over(W.partitionBy(F.lit(1))))  # a row per number of accesses
+    cut = down.filter(F.col("upto") >= F.col("all") * share).agg(F.max("n_ops").alias("_cut"))
     return per.crossJoin(F.broadcast(cut)).filter(F.col("n_ops") >= F.col("_cut")).drop("_cut")
 
 
@@ -134,7 +140,44 @@ def critical_flows(e: DataFrame, members: DataFrame) -> DataFrame:
     """Edges with both ends on a caterpillar's spine, in path order."""
     sp = members.filter("role = 'spine'").select("cat_id", "vertex", "pos")
     a, b = sp.select("cat_id", F.col("vertex").alias("src"), F.col("pos").alias("p")), sp.select("cat_id", F.col("vertex").alias("dst"), F.col("pos").alias("q"))
-    return e.join(F.broadcast(a), "src").join(F.broadcast(b), ["cat_id", "dst"]).filter("q = p + 1").select("cat_id", "src", "dst", "volume")
+    return e.join(a, "src").join(b, ["cat_id", "dst"]).filter("q = p + 1").select("cat_id", "src", "dst", "volume")
+
+
+def stalling(e: DataFrame, share: float = 0.25) -> DataFrame:
+    """Flows that stall their task: blocked for at least ``share`` of the time of their open stream. ``e`` has latency_us and open_us."""
+    return e.filter(F.col("latency_us") >= F.col("open_us") * share).select(F.lit("critical flow").alias("pattern"), F.lit("edge").alias("entity_type"), F.concat_ws(" -> ", "src", "dst").alias("entity"), F.col("latency_us").alias("severity"))
+
+
+def partial_inputs(e: DataFrame, eps: float = 0.2) -> DataFrame:
+    """Non-critical flows: a consumer of several data might proceed without such an input, as the longest path through it is shorter by more than ``eps`` of the longest one. Must be validated."""
+    d = distances(e.select("src", "dst", F.col("volume").alias("w")))
+    top = d.agg(F.max("dist").alias("_l"))
+    many = e.filter("role = 'consumer'").groupBy("dst").agg(F.count(F.lit(1)).alias("_n")).filter("_n >= 2").select("dst")
+    j = e.join(many, "dst", "left_semi").join(d.select(F.col("vertex").alias("src"), F.col("dist").alias("_a")), "src").join(d.select(F.col("vertex").alias("dst"), F.col("backdist").alias("_b")), "dst").crossJoin(F.broadcast(top))
+    late = j.filter((F.col("role") == "consumer") & (F.col("_l") - F.col("_a") - F.col("volume") - F.col("_b") > F.col("_l") * eps))
+    return late.select(F.lit("non-critical flow").alias("pattern"), F.lit("edge").alias("entity_type"), F.concat_ws(" -> ", "src", "dst").alias("entity"), F.col("volume").alias("severity"))
+
+
+def instances(e: DataFrame, kind_of) -> DataFrame:
+    """Data that several instances of one kind of task read: the bytes that they move together."""
+    c = e.filter("role = 'consumer'").select("src", kind_of(F.col("dst")).alias("kind"), "dst", "volume")
+    g = c.groupBy("src", "kind").agg(F.count_distinct("dst").alias("n"), F.sum("volume").cast("bigint").alias("severity")).filter("n >= 2")
+    return g.select(F.lit("inter-task instances").alias("pattern"), F.lit("data").alias("entity_type"), F.concat_ws(" <- ", "src", "kind").alias("entity"), "severity")
+
+
+def of_accesses(acc: DataFrame, block: int, min_coverage: float = 0.9) -> DataFrame:
+    """The patterns that need accesses, as rows like those of ``single``: reuse within tasks, locality, hot blocks and data parallelism."""
+    hist = histogram.build(acc, block)
+    edge = F.concat(F.lit("D:"), F.col("file"), F.lit(" -> T:"), F.col("task"))
+    row = lambda df, pattern, kind, entity, severity: df.select(F.lit(pattern).alias("pattern"), F.lit(kind).alias("entity_type"), entity.alias("entity"), severity.cast("bigint").alias("severity"), "file", "task" if "task" in df.columns else F.lit(None).cast("string").alias("task"))
+    near = locality(acc.filter("op = 'read'"), block)
+    extent = hist.filter("op = 'read'").groupBy("file").agg((F.max("block") + 1).alias("_blocks"), F.count_distinct("task").alias("_tasks"))
+    apart = data_parallel(hist, 1).join(extent, "file").filter((F.col("disjoint")) & (F.col("_tasks") >= 2) & (F.col("n_blocks") >= F.col("_blocks") * min_coverage))
+    return (
+        row(intra_task_reuse(hist), "intra-task reuse", "edge", edge, F.col("severity")).union(row(near.filter("is_spatial"), "intra-task spatial locality", "edge", edge, F.col("n")))
+        .union(row(near.filter("is_temporal"), "intra-task temporal locality", "edge", edge, F.col("n"))).union(row(hot_blocks(hist), "hot block", "block", F.concat(F.lit("D:"), F.col("file"), F.lit("#"), F.col("block").cast("string")), F.col("n_ops")))
+        .union(row(apart, "data parallelism", "data", F.concat(F.lit("D:"), F.col("file")), F.col("n_blocks")))
+    )
 
 
 def noncritical(slacks: DataFrame, eps: float = 0.2) -> DataFrame:
@@ -181,8 +224,15 @@ def series(e: DataFrame, min_len: int = 3, f: DataFrame | None = None) -> DataFr
     return n.join(v, "comp").filter(F.col("n_vertices") >= min_len).select(F.col("comp").alias("first"), "n_vertices", "severity")
 
 
-def compute_bound(tasks: DataFrame, share: float = 0.25) -> DataFrame:
-    """Tasks of the lowest quarter by bytes per second and the highest by lifetime. ``tasks`` has (id, volume, lifetime_us)."""
-    r = tasks.filter("lifetime_us > 0").withColumn("rate", F.col("volume") / F.col("lifetime_us"))
-    cut = r.agg(F.percentile("rate", share).alias("_r"), F.percentile("lifetime_us", 1 - share).alias("_l"))
-    return r.crossJoin(F.broadcast(cut)).filter((F.col("rate") <= F.col("_r")) & (F.col("lifetime_us") >= F.col("_l"))).select("id", "volume", "lifetime_us")
+def compute_bound(tasks: DataFrame, low: float = 0.5, long: float = 1.5) -> DataFrame:
+    """Tasks with at most ``low`` of the bytes per second of all tasks together, that live at least ``long`` times the mean life. ``tasks`` has (id, volume, lifetime_us)."""
+    r = tasks.filter("lifetime_us > 0")
+    whole = r.agg(F.sum("volume").cast("double").alias("_v"), F.sum("lifetime_us").cast("double").alias("_t"), F.count(F.lit(1)).alias("_n"))
+    slow, lasting = F.col("volume") / F.col("lifetime_us") <= F.lit(low) * (F.col("_v") / F.col("_t")), F.col("lifetime_us") >= F.lit(long) * (F.col("_t") / F.col("_n"))
+    return r.crossJoin(F.broadcast(whole)).filter(slow & lasting).select("id", "volume", "lifetime_us")
+
+
+def tasks_of(e: DataFrame) -> DataFrame:
+    """(id, volume, lifetime_us) of the tasks of measured edges."""
+    t = F.when(F.col("role") == "consumer", F.col("dst")).otherwise(F.col("src"))
+    return e.groupBy(t.alias("id")).agg(F.sum("volume").cast("bigint").alias("volume"), F.max("life_us").alias("lifetime_us"))

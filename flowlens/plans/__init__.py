@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
 import io
 import os
+import re
 import tempfile
 import uuid
 import zipfile
@@ -17,20 +19,40 @@ DRIVER_EDGES = 200_000
 
 
 def shared(spark: SparkSession) -> str:
-    """The folder that ``spark.checkpoint.dir`` names; a folder of our own where it is unset."""
+    """A new path in the folder that ``spark.checkpoint.dir`` names; where that is unset, in a folder of our own on one machine, and an error on a cluster."""
     sc = spark.sparkContext
     d = sc._jsc.sc().getCheckpointDir()
     if not d.isDefined():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="flowlens-"))
+        named = sc.getConf().get("spark.checkpoint.dir")
+        if not named and not re.match(r"local(\[|$)", sc.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="flowlens-"))
         d = sc._jsc.sc().getCheckpointDir()
     return f"{d.get()}/{uuid.uuid4().hex}"
 
 
+_PATHS: dict[int, tuple[DataFrame, str]] = {}
+
+
 def written(df: DataFrame) -> DataFrame:
-    """``df`` as a table in the shared folder: cuts lineage and outlives an executor."""
+    """``df`` as a table in the shared folder: cuts lineage and outlives an executor. It goes by ``release``, or when the driver's process ends."""
     path = shared(df.sparkSession)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    if not _PATHS:
+        atexit.register(lambda: release(*(x for x, _ in list(_PATHS.values()))))
+    _PATHS[id(out)] = out, path
+    return out
+
+
+def release(*frames: DataFrame) -> None:
+    """Deletes the tables of frames that ``written`` made and that nothing reads any more."""
+    for df in frames:
+        held, path = _PATHS.pop(id(df), (None, None))
+        sc = df.sparkSession.sparkContext
+        if path and sc._jsc is not None:
+            p = sc._jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(sc._jsc.hadoopConfiguration()).delete(p, True)
 
 
 def ship(spark: SparkSession) -> None:

@@ -47,13 +47,23 @@ def footprint_hll(hist: DataFrame, block: int, by: tuple[str, ...] = ("run_id",
     return hist.groupBy(*by).agg((F.hll_sketch_estimate(F.hll_sketch_agg("block")) * block).cast("bigint").alias("footprint"))
 
 
-def ratios(acc: DataFrame, lifetime: DataFrame) -> DataFrame:
-    """Per pair and op: operations and bytes per second of the task's life, and the share of its life that it was blocked. Null for a life of 0."""
+def open_time(ops: DataFrame) -> DataFrame:
+    """(run_id, task, file, open_us): how long a task's streams of a file were open, over all sessions. A session ends with the handle's next close or open, else with its last operation."""
+    by = W.partitionBy("run_id", "handle").orderBy("ts", "seq")
+    t = F.unix_micros("ts")
+    edge = F.when(F.col("op").isin("open", "close"), t)
+    end = F.coalesce(F.first(edge, ignorenulls=True).over(by.rowsBetween(1, W.unboundedFollowing)), F.max(t).over(by.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)))
+    s = ops.select("run_id", "task", "file", "op", t.alias("_t"), end.alias("_end")).filter("op = 'open'")
+    return s.groupBy("run_id", "task", "file").agg(F.sum(F.col("_end") - F.col("_t")).cast("bigint").alias("open_us"))
+
+
+def ratios(acc: DataFrame, lifetime: DataFrame, opened: DataFrame) -> DataFrame:
+    """Per pair and op: operations and bytes per second of the task's life, and the share of the time of the pair's open streams (``opened``: see ``open_time``) that it was blocked. Null for a time of 0."""
     per = acc.groupBy("run_id", "task", "file", "op").agg(F.count(F.lit(1)).alias("n_ops"), F.sum("len").cast("bigint").alias("volume"), F.sum(F.coalesce("latency_us", F.lit(0))).cast("bigint").alias("latency_us"))
     sec = F.nullif(F.col("lifetime_us"), F.lit(0)) / 1e6
-    j = per.join(lifetime.select("run_id", "task", "lifetime_us"), ["run_id", "task"])
+    j = per.join(lifetime.select("run_id", "task", "lifetime_us"), ["run_id", "task"]).join(opened, ["run_id", "task", "file"], "left")
     r = lambda c, n: F.round(c / sec, 6).alias(n)
-    return j.select("run_id", "task", "file", "op", r(F.col("n_ops"), "op_rate"), r(F.col("volume"), "data_rate"), F.round(F.col("latency_us") / F.nullif(F.col("lifetime_us"), F.lit(0)), 6).alias("blocking"))
+    return j.select("run_id", "task", "file", "op", r(F.col("n_ops"), "op_rate"), r(F.col("volume"), "data_rate"), F.round(F.col("latency_us") / F.nullif(F.col("open_us"), F.lit(0)), 6).alias("blocking"))
 
 
 def access_patterns(acc: DataFrame, size: int, block: int) -> DataFrame:

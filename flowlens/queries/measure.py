@@ -53,8 +53,20 @@ CASE WHEN op = 'read' THEN 'consumer' ELSE 'producer' END AS role, volume FROM s
 register("trace_file_lifetime", lambda s, d: props.file_lifetime(workflows.trace_ops(s, d)).drop("run_id"),
          query([TRACE, "x AS (SELECT f AS file, op, epoch_us(ts) AS t, lead(op) OVER w AS nop, lead(epoch_us(ts)) OVER w AS nt FROM ops WHERE op IN ('open', 'close') WINDOW w AS (PARTITION BY h ORDER BY ts, q)), y AS (SELECT *, CASE WHEN nop = 'close' THEN nt - t END AS took FROM x WHERE op = 'open')"],
                "SELECT file, count(*) AS n_sessions, count(*) FILTER (took IS NULL) AS n_unclosed, sum(took)::BIGINT AS open_us, max(took)::BIGINT AS longest_us, (max(CASE WHEN nop = 'close' THEN nt END) - min(t))::BIGINT AS span_us FROM y GROUP BY file"))
-register("trace_ratios", lambda s, d: props.ratios(trace(s, d), props.task_lifetime(trace(s, d))).drop("run_id"),
-         query([TRACE, "l AS (SELECT task, max(epoch_us(ts)) - min(epoch_us(ts)) AS us FROM acc GROUP BY task)"], "SELECT task, file, op, round(count(*) / (nullif(any_value(us), 0) / 1e6::DOUBLE), 6) AS op_rate, round(sum(len)::DOUBLE / (nullif(any_value(us), 0) / 1e6::DOUBLE), 6) AS data_rate, round(0::DOUBLE / nullif(any_value(us), 0), 6) AS blocking FROM acc JOIN l USING (task) GROUP BY ALL"))
+
+
+def _ratios(s, d):
+    ops = workflows.trace_ops(s, d, timed=True)
+    acc = handles.resolve(ops)
+    return props.ratios(acc, props.task_lifetime(acc), props.open_time(ops)).drop("run_id")
+
+
+_LATENCY = "(20 + len // 16)"
+_OPEN = """ot AS (SELECT h AS task, f AS file, sum(coalesce(nt, lt) - t)::BIGINT AS open_us FROM (SELECT h, f, op, epoch_us(ts) AS t, max(epoch_us(ts)) OVER (PARTITION BY h) AS lt,
+  first_value(CASE WHEN op IN ('open', 'close') THEN epoch_us(ts) END IGNORE NULLS) OVER (PARTITION BY h ORDER BY ts, q ROWS BETWEEN 1 FOLLOWING AND UNBOUNDED FOLLOWING) AS nt FROM ops) x WHERE op = 'open' GROUP BY ALL)"""
+register("trace_open_time", lambda s, d: props.open_time(workflows.trace_ops(s, d)).drop("run_id"), query([TRACE, _OPEN], "SELECT * FROM ot"))
+register("trace_ratios", _ratios,
+         query([TRACE, _OPEN, f"l AS (SELECT task, max(epoch_us(ts) + {_LATENCY}) - min(epoch_us(ts)) AS us FROM acc GROUP BY task)"], f"SELECT task, file, op, round(count(*) / (nullif(any_value(us), 0) / 1e6::DOUBLE), 6) AS op_rate, round(sum(len)::DOUBLE / (nullif(any_value(us), 0) / 1e6::DOUBLE), 6) AS data_rate, round(sum({_LATENCY})::DOUBLE / nullif(any_value(open_us), 0), 6) AS blocking FROM acc JOIN l USING (task) LEFT JOIN ot USING (task, file) GROUP BY ALL"))
 
 register("hist_physmc", lambda s, d: phys_cells(s, d).select("task", "file", "op", "block", "n_ops", "bytes", "gap_sum", "gap_min", "gap_max", "n_gap0", "n_small_gap"),
          query([PHYS_ACC, "acc2 AS (SELECT *, off - lag(off + len) OVER (PARTITION BY task, file, op ORDER BY ts, seq) AS gap FROM acc)", CELL_B.replace("FROM acc)", "FROM acc2)"), f"c2 AS (SELECT *, CASE WHEN block = off // {B} THEN gap END AS g FROM cells)"],
@@ -108,7 +120,7 @@ register("props_block_frequency", lambda s, d: props.block_frequency(phys_cells(
 register("props_footprint_blocks", lambda s, d: props.footprint_blocks(phys_cells(s, d), B, SIZE).drop("run_id", "op"), query([PHYS_ACC, CELL_B], f"SELECT task, file, (count(DISTINCT block) * {B})::BIGINT AS footprint FROM cells GROUP BY ALL"))
 register("props_footprint_exact", lambda s, d: props.footprint_exact(phys(s, d), ("file",)), query([PHYS_ACC, _UNION.format(k="file")], "SELECT file, sum(new)::BIGINT AS footprint, sum(len)::BIGINT AS volume FROM u GROUP BY file"))
 register("props_footprint_pairs", lambda s, d: props.footprint_exact(trace(s, d), ("task", "file", "op")), query([TRACE, _UNION.format(k="task, file, op").replace("seq, task ROWS", "seq ROWS")], "SELECT task, file, op, sum(new)::BIGINT AS footprint, sum(len)::BIGINT AS volume FROM u GROUP BY ALL"))
-register("props_footprint_sketch", lambda s, d: props.footprint_hll(phys_cells(s, d), B).select("file", "footprint"))
+register("props_footprint_sketch", lambda s, d: props.footprint_hll(phys_cells(s, d), B).select("file", "footprint"), query([PHYS_ACC, CELL_B], f"SELECT file, (count(DISTINCT block) * {B})::BIGINT AS footprint FROM cells GROUP BY file"))
 register("props_access_patterns", lambda s, d: props.access_patterns(phys(s, d), SIZE, B),
          query([PHYS_ACC, "g AS (SELECT *, abs(off - lag(off + len) OVER (PARTITION BY task, file ORDER BY ts, seq)) AS g FROM acc)", _UNION.format(k="file"), "fp AS (SELECT file, sum(new)::BIGINT AS footprint FROM u GROUP BY file)",
                 f"x AS (SELECT file, sum(len)::BIGINT AS volume, count(DISTINCT task) AS consumers, sum(g)::BIGINT AS gs, count(g) AS n, count(*) FILTER (g = 0) AS z, count(*) FILTER (g < {B}) AS sm FROM g GROUP BY file)"],
@@ -125,7 +137,8 @@ register("props_concurrency_distinct", lambda s, d: props.concurrency(_sessions(
 register("props_block_edges", lambda s, d: props.block_edges(phys_cells(s, d), "p1"), query([PHYS_ACC, CELL_B], "SELECT task, op, block, count(*) AS n_ops, sum(part)::BIGINT AS bytes FROM cells WHERE file = 'p1' GROUP BY ALL"))
 
 register("pattern_intra_reuse", lambda s, d: patterns.intra_task_reuse(phys_cells(s, d)), query([PHYS_ACC, CELL_B, HIST], "SELECT task, file, count(*) AS n_hot, max(n_ops) AS max_ops, sum(bytes)::BIGINT AS severity FROM hist WHERE n_ops >= 2 GROUP BY ALL"))
-register("pattern_hot_blocks", lambda s, d: patterns.hot_blocks(phys_cells(s, d)).select("file", "block", "n_ops"))
+register("pattern_hot_blocks", lambda s, d: patterns.hot_blocks(phys_cells(s, d)).select("file", "block", "n_ops"),
+         query([PHYS_ACC, CELL_B, "p AS (SELECT file, block, count(*) AS n_ops FROM cells GROUP BY ALL), q AS (SELECT *, row_number() OVER (ORDER BY n_ops DESC) AS r FROM p)"], "SELECT file, block, n_ops FROM p WHERE n_ops >= (SELECT min(n_ops) FROM q WHERE r <= ceil((SELECT count(*) FROM p) * 0.1::DOUBLE))"))
 register("pattern_locality", lambda s, d: patterns.locality(trace(s, d), 4096),
          query([TRACE, "g AS (SELECT *, off - lag(off + len) OVER w AS s, off // 4096 - lag(off // 4096) OVER w AS b FROM acc WINDOW w AS (PARTITION BY task, file, op ORDER BY ts, seq)), r AS (SELECT task, file, op, count(*) AS n, round(count(*) FILTER (abs(s) < 4096)::DOUBLE / count(*), 6) AS spatial, round(count(*) FILTER (b = 0)::DOUBLE / count(*), 6) AS temporal FROM g WHERE s IS NOT NULL GROUP BY ALL)"],
                "SELECT *, spatial >= 0.5 AS is_spatial, temporal >= 0.5 AS is_temporal FROM r"))

@@ -88,17 +88,35 @@ acc AS MATERIALIZED (SELECT 'mc' || (l_orderkey // 5) AS task, 'p' || l_partkey
 CELLS = """
 cells AS MATERIALIZED (SELECT *, greatest(least(off + len, (block + 1) * {b}) - greatest(off, block * {b}), 0) AS part FROM (SELECT *, unnest(range(off // {b}, greatest(off, off + len - 1) // {b} + 1)) AS block FROM acc) x)"""
 
-FEATURES = """
-ends AS (SELECT dst AS id, volume AS iv, NULL::BIGINT AS ov FROM e UNION ALL SELECT src, NULL, volume FROM e),
-f0 AS (SELECT id, count(iv) AS in_deg, count(ov) AS out_deg, coalesce(sum(iv), 0)::BIGINT AS in_vol, coalesce(sum(ov), 0)::BIGINT AS out_vol, avg(iv) AS in_mean, stddev_pop(iv) / nullif(avg(iv), 0) AS in_cv, max(ov) AS mo,
-  CASE WHEN id LIKE 'D:%' THEN 'data' ELSE 'task' END AS kind FROM ends GROUP BY id),
-f AS MATERIALIZED (SELECT *, CASE WHEN kind = 'data' THEN CASE WHEN in_deg > 0 THEN in_vol ELSE mo END END AS size,
+
+
+def features(foot: str = "volume") -> str:
+    """One row per vertex of ``e``; ``foot`` is the column of unique bytes."""
+    return f"""
+ends AS (SELECT dst AS id, volume AS iv, NULL::BIGINT AS ov, {foot} AS fi, NULL::BIGINT AS fo FROM e UNION ALL SELECT src, NULL, volume, NULL, {foot} FROM e),
+f0 AS (SELECT id, count(iv) AS in_deg, count(ov) AS out_deg, coalesce(sum(iv), 0)::BIGINT AS in_vol, coalesce(sum(ov), 0)::BIGINT AS out_vol, avg(iv) AS in_mean, stddev_pop(iv) / nullif(avg(iv), 0) AS in_cv, max(fo) AS mo,
+  coalesce(sum(fi), 0)::BIGINT AS in_foot, coalesce(sum(fo), 0)::BIGINT AS out_foot, CASE WHEN id LIKE 'D:%' THEN 'data' ELSE 'task' END AS kind FROM ends GROUP BY id),
+f AS MATERIALIZED (SELECT *, CASE WHEN kind = 'data' THEN CASE WHEN in_deg > 0 THEN in_foot ELSE mo END END AS size,
   CASE WHEN in_deg = 0 THEN 'source' WHEN out_deg = 0 THEN 'leaf' WHEN in_deg = 1 AND out_deg = 1 THEN 'regular' WHEN in_deg > 1 AND out_deg = 1 THEN 'fan-in' WHEN in_deg = 1 THEN 'fan-out' ELSE 'fan-in/out' END AS relation FROM f0)"""
 
+
+FEATURES = features()
+
+
+def measured(name: str) -> str:
+    """The edges of workload ``name`` with the declared model of times, as ``m``."""
+    foot = {"mdlearn": "CASE WHEN src = 'D:combined' AND dst = 'T:train' THEN volume // 3 ELSE volume END"}.get(name, "volume")
+    return f"""
+m0 AS (SELECT *, ({foot})::BIGINT AS footprint, CASE WHEN role = 'consumer' THEN dst ELSE src END AS task, 100 + volume // (CASE WHEN role = 'consumer' THEN 200 ELSE 100 END) AS latency_us FROM e),
+mt AS (SELECT task, greatest(coalesce(sum(volume) FILTER (role = 'consumer'), 0), coalesce(sum(volume) FILTER (role = 'producer'), 0))
+  * CASE regexp_extract(task, '^T:([a-z]+)', 1) WHEN 'project' THEN 8 WHEN 'sim' THEN 10 WHEN 'train' THEN 6 WHEN 'freq' THEN 4 WHEN 'mutat' THEN 4 ELSE 1 END // 50 AS compute_us, sum(latency_us) AS l FROM m0 GROUP BY task),
+m AS MATERIALIZED (SELECT src, dst, role, volume, footprint, latency_us::BIGINT AS latency_us, (latency_us + compute_us)::BIGINT AS open_us, (l + compute_us)::BIGINT AS life_us, (volume::HUGEINT * 1000000 // (l + compute_us))::BIGINT AS rate FROM m0 JOIN mt USING (task))"""
+
+
 _JOINS = "kind = 'task' AND in_deg >= 2 AND out_deg = 1"
 #: Pattern -> condition and severity on ``f``.
 PATTERNS = {
-    "data subset": ("kind = 'data' AND out_deg = 1 AND out_vol < size", "size - out_vol"),
+    "data subset": ("kind = 'data' AND out_deg = 1 AND out_foot < size", "size - out_foot"),
     "excess movement": ("kind = 'data' AND out_deg = 1 AND greatest(in_vol, out_vol) > size", "greatest(in_vol, out_vol) - size"),
     "data reuse": ("kind = 'data' AND in_deg >= 1 AND out_vol > size", "out_vol - size"),
     "inter-task producer-consumer": ("kind = 'data' AND in_deg >= 1 AND out_deg >= 1", "out_vol"),
@@ -132,6 +150,10 @@ WEIGHTS = {
     "branch_join": "we AS (SELECT src, dst, (b.c + CASE WHEN a.in_deg = 0 THEN a.c ELSE 0 END)::BIGINT AS w FROM e JOIN fc a ON a.id = src JOIN fc b ON b.id = dst), fc AS (SELECT id, in_deg, (kind = 'task' AND in_deg >= 2 OR kind = 'data' AND out_deg >= 3)::BIGINT AS c FROM f)",
     "fan_in": "we AS (SELECT src, dst, (b.c + CASE WHEN a.in_deg = 0 THEN a.c ELSE 0 END)::BIGINT AS w FROM e JOIN fc a ON a.id = src JOIN fc b ON b.id = dst), fc AS (SELECT id, in_deg, (kind = 'task' AND in_deg >= 2)::BIGINT AS c FROM f)",
 }
+for _k in ("footprint", "rate", "latency_us"):
+    WEIGHTS[_k] = f"we AS (SELECT src, dst, {_k} AS w FROM m)"
+#: Lives of tasks as weights of vertices: on in-edges, and on out-edges of sources.
+WEIGHTS["life"] = "tl AS (SELECT CASE WHEN role = 'consumer' THEN dst ELSE src END AS id, max(life_us) AS c FROM m GROUP BY 1), we AS (SELECT src, dst, (coalesce(b.c, 0) + CASE WHEN src NOT IN (SELECT dst FROM m) THEN coalesce(a.c, 0) ELSE 0 END)::BIGINT AS w FROM m LEFT JOIN tl a ON a.id = src LEFT JOIN tl b ON b.id = dst)"
 for _k in ("branch_join", "fan_in"):  # the weight needs the counts first
     _a, _b = WEIGHTS[_k].split(", fc AS ")
     WEIGHTS[_k] = f"fc AS {_b}, {_a}"
@@ -149,5 +171,20 @@ plain AS (SELECT cat_id, vertex, 'spine' AS role, lag(vertex) OVER (PARTITION BY
 extended AS MATERIALIZED (SELECT * FROM plain UNION ALL SELECT cat_id, v, 'leg2', attach, pos, volume FROM far)"""
 
 
+#: The chromosome of GENOME's vertices, and a path for each: the farthest vertex, the smallest name first, and what leads to it.
+GENOME_KEYS = """
+ky AS MATERIALIZED (SELECT DISTINCT * FROM (SELECT id AS vertex, regexp_extract(id, '^[DT]:(chrom|merge|merged|annot|sift|sifted|freq|mutat|freqout|mutatout)/([0-9]+)', 2) AS key FROM f
+  UNION ALL SELECT dst, regexp_extract(src, '/([0-9]+)', 1) FROM e WHERE src LIKE 'D:chrom/%' UNION ALL SELECT src, regexp_extract(dst, '/([0-9]+)', 1) FROM e WHERE src LIKE 'D:part/%') x WHERE key <> '')"""
+SPINES = """
+wk(key, vertex, n) AS (SELECT key, vertex, 0 FROM (SELECT key, vertex, row_number() OVER (PARTITION BY key ORDER BY dist DESC, vertex) AS r FROM ky JOIN lo USING (vertex)) x WHERE r = 1
+  UNION ALL SELECT wk.key, pr.pred, n + 1 FROM wk JOIN pr ON pr.vertex = wk.vertex WHERE pr.pred IS NOT NULL),
+spine AS MATERIALIZED (SELECT key AS path_id, (max(n) OVER (PARTITION BY key) - n)::INT AS pos, wk.vertex, lo.dist FROM wk JOIN lo ON lo.vertex = wk.vertex)"""
+#: Near-critical paths: one to each sink whose longest path is at most a fifth shorter than the longest of all.
+NEAR_SPINES = """
+wk(key, vertex, n) AS (SELECT v.v, v.v, 0 FROM vs v JOIN lo ON lo.vertex = v.v WHERE v.v NOT IN (SELECT src FROM w0) AND v.v NOT IN (SELECT pred FROM pr) AND dist >= (SELECT max(dist) FROM lo) * 0.8
+  UNION ALL SELECT wk.key, pr.pred, n + 1 FROM wk JOIN pr ON pr.vertex = wk.vertex WHERE pr.pred IS NOT NULL),
+spine AS MATERIALIZED (SELECT key AS path_id, (max(n) OVER (PARTITION BY key) - n)::INT AS pos, wk.vertex, lo.dist FROM wk JOIN lo ON lo.vertex = wk.vertex)"""
+
+
 def query(ctes: list[str], body: str) -> str:
     return "WITH RECURSIVE " + ", ".join(c.strip() for c in ctes) + "\n" + body

@@ -8,8 +8,8 @@ from flowlens import cachesim, coordination, cost, machines, pipeline, replay, w
 from flowlens.plans import written
 from flowlens.queries import register
 from flowlens.queries.flows import genome_keys
-from flowlens.queries.measure import B, SIZE, phys
-from flowlens.queries.sql import EDGES, FEATURES, PHYS_ACC, query
+from flowlens.queries.measure import B, SIZE, phys, trace
+from flowlens.queries.sql import EDGES, FEATURES, PHYS_ACC, TRACE, query
 
 _CONF = "conf(config, nodes, inputs, intermediates, staging) AS (VALUES " + ", ".join(f"('{c.name}', {c.nodes}, '{c.inputs}', '{c.intermediates}', {str(c.staging).lower()})" for c in coordination.CONFIGS) + ")"
 _TIERS = "tiers(tier, bandwidth, open_us, shared) AS (VALUES " + ", ".join(f"('{t.name}', {t.bandwidth}::BIGINT, {t.open_us}::BIGINT, {str(t.shared).lower()})" for t in machines.TIERS) + ")"
@@ -42,15 +42,38 @@ register("case_genome_assign", lambda s, d: coordination.assign(genome_keys(work
          query([EDGES["genome"], "ck AS (SELECT DISTINCT dst AS t, regexp_extract(src, '/([0-9]+)', 1)::BIGINT AS k FROM e WHERE src LIKE 'D:chrom/%' UNION SELECT DISTINCT src, regexp_extract(src, '/([0-9]+)', 1)::BIGINT FROM e WHERE regexp_matches(src, '^T:(merge|sift|freq|mutat)/'))"], "SELECT (k % 10)::INT AS node, count(*) AS n_tasks FROM ck GROUP BY 1"))
 register("case_late_stages_genome", lambda s, d: coordination.stages(workflows.genome(s, d)).withColumn("kind", coordination.kind_of(F.col("task"))).groupBy("kind", "stage").agg(F.count(F.lit(1)).alias("n_tasks")),
          query([EDGES["genome"]], "SELECT kind, CASE kind WHEN 'indiv' THEN 0 WHEN 'merge' THEN 1 WHEN 'sift' THEN 1 ELSE 2 END::INT AS stage, count(*) AS n_tasks FROM (SELECT DISTINCT src, regexp_extract(src, '^T:([a-z]+)', 1) AS kind FROM e WHERE src LIKE 'T:%') x GROUP BY 1"))
-register("case_subaggregate_seismic", lambda s, d: coordination.subaggregate(workflows.seismic(s, d), "T:archive", 2).groupBy("role").agg(F.count(F.lit(1)).alias("n_edges")))
-register("case_co_schedule_mdlearn", lambda s, d: coordination.co_schedule(workflows.mdlearn(s, d), s.createDataFrame([("T:train", "T:aggregate")], "a string, b string")))
-register("case_pipeline", lambda s, d: pipeline.run(s, workflows.mdlearn(s, d)))
-register("case_pipeline_speedup", lambda s, d: cost.speedup(pipeline.run(s, workflows.mdlearn(s, d)).groupBy(F.concat_ws("/", "variant", "tier").alias("config")).agg((F.max("end_us") / 1e6).alias("seconds")), "original/nfs"))
+register("case_subaggregate_seismic", lambda s, d: coordination.subaggregate(workflows.seismic(s, d), "T:archive", 2).groupBy("role").agg(F.count(F.lit(1)).alias("n_edges")),
+         query([EDGES["seismic"], "mi AS (SELECT src FROM e WHERE dst = 'T:archive'), su AS (SELECT count(DISTINCT ('0x' || substr(md5(src), 1, 8))::BIGINT % greatest(1, ceil((SELECT count(*) FROM mi) / 2.0))::BIGINT) AS n FROM mi)"], "SELECT role, count(*) + (SELECT n FROM su) AS n_edges FROM e GROUP BY role"))
+_MERGED = "SELECT CASE WHEN src = 'T:aggregate' THEN 'T:train' ELSE src END AS src, CASE WHEN dst = 'T:aggregate' THEN 'T:train' ELSE dst END AS dst, role, volume FROM e"
+register("case_co_schedule_mdlearn", lambda s, d: coordination.co_schedule(workflows.mdlearn(s, d), s.createDataFrame([("T:train", "T:aggregate")], "a string, b string")),
+         query([EDGES["mdlearn"], f"r AS ({_MERGED}), o AS (SELECT p.dst AS d FROM r p JOIN r c ON c.src = p.dst AND c.dst = p.src WHERE p.role = 'producer' AND (SELECT count(DISTINCT dst) FROM r x WHERE x.src = p.dst) = 1)"], "SELECT src, dst, role, volume FROM r WHERE src NOT IN (SELECT d FROM o) AND dst NOT IN (SELECT d FROM o)"))
+register("case_co_schedule_seismic", lambda s, d: coordination.co_schedule(workflows.seismic(s, d), s.createDataFrame([("T:archive", f"T:net/{k}") for k in range(5)], "a string, b string")),
+         query([EDGES["seismic"], "r AS (SELECT CASE WHEN src LIKE 'T:net/%' THEN 'T:archive' ELSE src END AS src, CASE WHEN dst LIKE 'T:net/%' THEN 'T:archive' ELSE dst END AS dst, role, volume FROM e)"], "SELECT * FROM r WHERE src NOT LIKE 'D:net/%' AND dst NOT LIKE 'D:net/%'"))
+register("case_pipelined_mdlearn", lambda s, d: coordination.pipelined(workflows.mdlearn(s, d), 8),
+         query([EDGES["mdlearn"], "c AS (SELECT p.src AS a, p.dst AS mid, n.dst AS b, floor(p.volume * 0.01::DOUBLE) AS x, floor(n.volume * 0.01::DOUBLE) AS y FROM e p JOIN e n ON p.dst = n.src WHERE p.role = 'producer')"], "SELECT a, mid, b, (x + y)::BIGINT AS whole_us, (greatest(x, y) + ceil(least(x, y) / 8))::BIGINT AS pipelined_us FROM c"))
+register("case_compressed_genome", lambda s, d: coordination.compressed(workflows.genome(s, d), 0.25, F.col("_data").startswith("D:part/")).groupBy("role").agg(F.sum("volume").cast("bigint").alias("volume")),
+         query([EDGES["genome"]], "SELECT role, sum(CASE WHEN (CASE WHEN role = 'consumer' THEN src ELSE dst END) LIKE 'D:part/%' AND volume > 0 THEN greatest(floor(volume * 0.25::DOUBLE), 1) ELSE volume END)::BIGINT AS volume FROM e GROUP BY role"))
+_BW = {t.name: t.bandwidth for t in machines.TIERS}
+_BYTES = "CASE WHEN c.tier = 'pfs+ram' AND role = 'producer' THEN {ram} WHEN c.tier = 'nfs' THEN {nfs} ELSE {pfs} END".format(**_BW)
+#: Stage times of each configuration, and its iterations: training starts at the end of an iteration if none is under way, and serves later iterations when it ends.
+_ITERATED = f"""c(variant, tier) AS (VALUES {", ".join(f"('{v}', '{t}')" for v, t in pipeline.CONFIGS)}),
+vo AS (SELECT regexp_extract(CASE WHEN role = 'consumer' THEN dst ELSE src END, '^T:([a-z]+)', 1) AS kind, role, sum(volume)::HUGEINT AS v FROM e GROUP BY ALL),
+ti AS (SELECT c.variant, c.tier, kind, sum(v * 20000 * 1000000 // {_BYTES})::BIGINT AS io FROM vo, c GROUP BY ALL),
+ts AS (SELECT variant, tier, max(io) FILTER (kind = 'sim') + {pipeline.COMPUTE["sim"]} AS sim, max(io) FILTER (kind = 'aggregate') + {pipeline.COMPUTE["aggregate"]} AS agg, max(io) FILTER (kind = 'train') + {pipeline.COMPUTE["train"]} AS train, max(io) FILTER (kind = 'infer') + {pipeline.COMPUTE["infer"]} AS infer FROM ti GROUP BY ALL),
+tf AS (SELECT *, floor(agg * 0.5)::BIGINT AS fold FROM ts),
+st(variant, tier, k, stop, busy, begun) AS (SELECT variant, tier, 0, sim + infer + fold, sim + infer + fold + train + fold, true FROM tf WHERE variant = 'shortened'
+  UNION ALL SELECT st.variant, st.tier, k + 1, (k + 2) * (sim + infer + fold), CASE WHEN (k + 2) * (sim + infer + fold) >= busy THEN (k + 2) * (sim + infer + fold) + train + fold ELSE busy END, (k + 2) * (sim + infer + fold) >= busy FROM st JOIN tf USING (variant, tier) WHERE k < 4),
+it AS (SELECT variant, tier, k::INT AS iteration, ((k + 1) * (sim + agg + train + infer))::BIGINT AS end_us, 0 AS staleness FROM tf, range(5) g(k) WHERE variant = 'original'
+  UNION ALL SELECT variant, tier, k::INT, stop::BIGINT, (k - coalesce((SELECT max(j.k) FROM st j WHERE j.variant = st.variant AND j.tier = st.tier AND j.begun AND j.busy <= st.stop), -1))::INT FROM st)"""
+register("case_pipeline", lambda s, d: pipeline.run(s, workflows.mdlearn(s, d)), query([EDGES["mdlearn"], _ITERATED], "SELECT * FROM it"))
+register("case_pipeline_speedup", lambda s, d: cost.speedup(pipeline.run(s, workflows.mdlearn(s, d)).groupBy(F.concat_ws("/", "variant", "tier").alias("config")).agg((F.max("end_us") / 1e6).alias("seconds")), "original/nfs"),
+         query([EDGES["mdlearn"], _ITERATED, "t AS (SELECT variant || '/' || tier AS config, max(end_us) / 1e6::DOUBLE AS seconds FROM it GROUP BY 1)"], "SELECT config, seconds, round((SELECT seconds FROM t WHERE config = 'original/nfs') / seconds, 6) AS speedup, round(1 - seconds / (SELECT seconds FROM t WHERE config = 'original/nfs'), 6) AS improvement FROM t"))
 
 
 def served(s, d):
-    """A cache that shrinks with the data: capacities are 1/2000 of the published ones for these tables."""
-    return cachesim.run(cachesim.references(phys(s, d), 65536, replay.node_of()), line=65536, factor=1 / 2000, sets=8)
+    """A cache that shrinks with the data: capacities are the published ones by the bytes of the trace."""
+    acc = phys(s, d)
+    return cachesim.run(cachesim.references(acc, 65536, replay.node_of()), line=65536, factor=cachesim.scale(acc), sets=8)
 
 
 register("cache_levels", lambda s, d: cachesim.level_bytes(served(s, d)))
@@ -70,7 +93,8 @@ register("cache_reuse_model", lambda s, d: (lambda x: x.select("n_tasks", "n_fil
 
 
 def scenarios(s, d):
-    return written(replay.emulate(phys(s, d), B, factor=1 / 2000, sets=8))
+    acc = phys(s, d)
+    return written(replay.emulate(acc, B, factor=cachesim.scale(acc), sets=8))
 
 
 register("replay_bytes", lambda s, d: cachesim.level_bytes(scenarios(s, d), ("scenario",)))
@@ -89,6 +113,6 @@ register("replay_breakdown", lambda s, d: cachesim.times(scenarios(s, d), by=("s
 register("replay_ensemble", lambda s, d: replay.ensemble(phys(s, d), 4).agg(F.count_distinct("task").alias("n_tasks"), F.count_distinct("task", "file").alias("n_pairs")), query([PHYS_ACC], "SELECT count(DISTINCT substr(task, 3)::BIGINT // 4) AS n_tasks, count(DISTINCT (substr(task, 3)::BIGINT // 4, file)) AS n_pairs FROM acc"))
 register("replay_filter", lambda s, d: replay.filter_(phys(s, d), 4).agg(F.sum("len").cast("bigint").alias("bytes")), query([PHYS_ACC], "SELECT sum(greatest(len // 4, 1))::BIGINT AS bytes FROM acc"))
 register("replay_regular", lambda s, d: replay.regularize(phys(s, d), B).groupBy("file").agg(F.max(F.expr(f"off div {B}")).alias("last_block"), F.sum("len").cast("bigint").alias("bytes")), query([PHYS_ACC], f"SELECT file, (count(DISTINCT off // {B}) - 1)::BIGINT AS last_block, sum(len)::BIGINT AS bytes FROM acc GROUP BY file"))
-register("replay_write_buffer", lambda s, d: replay.write_buffer(__import__("flowlens.queries.measure", fromlist=["trace"]).trace(s, d), 65536),
-         query([__import__("flowlens.queries.sql", fromlist=["TRACE"]).TRACE], "SELECT task, file, count(*) AS n_before, least(count(*), ceil(sum(len) / 65536.0))::BIGINT AS n_after FROM acc WHERE op = 'write' GROUP BY ALL"))
+register("replay_write_buffer", lambda s, d: replay.write_buffer(trace(s, d), 65536),
+         query([TRACE], "SELECT task, file, count(*) AS n_before, least(count(*), ceil(sum(len) / 65536.0))::BIGINT AS n_after FROM acc WHERE op = 'write' GROUP BY ALL"))
 register("replay_prefetch", lambda s, d: replay.prefetch(cachesim.references(phys(s, d), 65536), 2).agg(F.count(F.lit(1)).alias("n_refs"), F.count_if("prefetched").alias("n_prefetched")))

@@ -26,3 +26,22 @@ def trace(spark: SparkSession, path: str, fmt: str = "csv", schema: T.StructType
 def trace_stream(spark: SparkSession, path: str, schema: T.StructType, max_files: int = 1, fmt: str = "parquet") -> DataFrame:
     """The files of a folder as micro-batches of ``max_files``."""
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", max_files).format(fmt).load(path)
+
+
+def parse_arrow(lines: DataFrame, text: str = "value") -> DataFrame:
+    """Raw tab-separated log lines (see ``syscall_log``) as handle operations, parsed in Arrow batches; lines that don't have eight fields are left out."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    def run(batches):
+        kinds = [("run_id", pa.string()), ("handle", pa.string()), ("task", pa.string()), ("ts_us", pa.int64()), ("seq", pa.int64()), ("op", pa.string()), ("file", pa.string()), ("amount", pa.int64())]
+        for b in batches:
+            parts = pc.split_pattern(b.column(0), "\t")
+            parts = parts.filter(pc.fill_null(pc.equal(pc.list_value_length(parts), 8), False))
+            cols = []
+            for k, (_, kind) in enumerate(kinds):
+                c = pc.list_element(parts, k)
+                cols.append(pc.if_else(pc.equal(c, "-"), None, c).cast(kind))
+            yield pa.RecordBatch.from_arrays(cols, [n for n, _ in kinds])
+
+    return lines.select(text).mapInArrow(run, "run_id string, handle string, task string, ts_us bigint, seq bigint, op string, file string, amount bigint")

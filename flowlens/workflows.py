@@ -11,6 +11,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from flowlens.plans import written
 from flowlens.sources import table
 
 
@@ -29,14 +30,43 @@ def union(*parts: DataFrame) -> DataFrame:
     return reduce(DataFrame.unionByName, parts)
 
 
-def trace_ops(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """TRACE: user events as operations on a handle per user."""
+#: A declared model of times, as the tables have none: microseconds per operation, bytes per microsecond of reads, of writes and of compute, and how many times a kind
+#: of task computes on its bytes (others: once).
+OP_US, READ_RATE, WRITE_RATE, COMPUTE_RATE = 100, 200, 100, 50
+COMPUTE = {"project": 8, "sim": 10, "train": 6, "freq": 4, "mutat": 4}
+#: Unique bytes of edges that read some bytes several times; of all other edges every byte counts once.
+FOOTPRINTS = {"mdlearn": "if(src = 'D:combined' and dst = 'T:train', volume div 3, volume)"}
+
+
+def measured(e: DataFrame, footprint: str = "volume") -> DataFrame:
+    """Edges with the properties of a measured run: footprint, latency_us (blocked time), open_us (time of its open stream), life_us (of its task) and rate (bytes per second of that life).
+
+    Times follow the declared model: an edge is blocked for its operation and transfer; its stream is open meanwhile and while the task computes; a task
+    lives as long as its transfers and its compute.
+    """
+    consumer = F.col("role") == "consumer"
+    task = F.when(consumer, F.col("dst")).otherwise(F.col("src"))
+    x = e.withColumn("footprint", F.expr(footprint).cast("bigint")).withColumn("task", task)
+    x = x.withColumn("latency_us", F.expr(f"{OP_US} + volume div if(role = 'consumer', {READ_RATE}, {WRITE_RATE})"))
+    kind = F.regexp_extract("task", "^T:([a-z]+)", 1)
+    times = F.lit(1)
+    for k, n in COMPUTE.items():
+        times = F.when(kind == k, F.lit(n)).otherwise(times)
+    per = x.groupBy("task").agg(F.sum(F.when(consumer, F.col("volume")).otherwise(0)).alias("i"), F.sum(F.when(consumer, 0).otherwise(F.col("volume"))).alias("o"), F.sum("latency_us").alias("l"))
+    per = per.withColumn("n", times).select("task", F.expr(f"greatest(i, o) * n div {COMPUTE_RATE}").alias("compute_us"), "l")
+    out = x.join(per, "task").withColumn("life_us", F.col("l") + F.col("compute_us")).withColumn("open_us", F.col("latency_us") + F.col("compute_us"))
+    return out.select(*e.columns, "footprint", "latency_us", "open_us", "life_us", F.expr("volume * 1000000 div life_us").alias("rate"))
+
+
+def trace_ops(spark: SparkSession, sf_dir: str, timed: bool = False) -> DataFrame:
+    """TRACE: user events as operations on a handle per user. ``timed`` adds latencies by a declared model: 20 microseconds and one for 16 bytes."""
+    latency = F.when(F.col("event_type").isin("click", "purchase"), 20 + F.floor(F.round(F.col("value") * 100) / 16)) if timed else F.lit(None)
     op = F.create_map(*(F.lit(x) for pair in (("signup", "open"), ("click", "read"), ("purchase", "write"), ("view", "seek"), ("error", "close")) for x in pair))
     e = table(spark, sf_dir, "events", ["event_id", "ts", "user_id", "event_type", "value", "props"])
     user = name("u", F.col("user_id"))
     return e.select(
         F.lit("run0").alias("run_id"), user.alias("handle"), user.alias("task"), F.col("ts").cast("timestamp").alias("ts"), F.col("event_id").alias("seq"), op[F.col("event_type")].alias("op"),
-        name("f", F.get_json_object("props", "$.k")).alias("file"), F.round(F.col("value") * 100).cast("bigint").alias("amount"), F.lit("set").alias("whence"), F.lit(None).cast("bigint").alias("latency_us"),
+        name("f", F.get_json_object("props", "$.k")).alias("file"), F.round(F.col("value") * 100).cast("bigint").alias("amount"), F.lit("set").alias("whence"), latency.cast("bigint").alias("latency_us"),
     )
 
 
@@ -107,6 +137,18 @@ def genome(spark: SparkSession, sf_dir: str, chroms: int | None = None, chunks:
     return union(*parts)
 
 
+GENOME_BLOCK = 4096
+
+
+def genome_access(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The reads of GENOME's chunk tasks: each one a part of its chromosome's file that begins on a block of its own."""
+    sup = _supplied(spark, sf_dir)
+    before = W.partitionBy("n").orderBy("s").rowsBetween(W.unboundedPreceding, -1)
+    blocks = F.expr(f"(v + {GENOME_BLOCK - 1}) div {GENOME_BLOCK}")
+    off = (F.coalesce(F.sum(blocks).over(before), F.lit(0)) * GENOME_BLOCK).cast("bigint")
+    return sup.select(F.lit("run0").alias("run_id"), name("indiv/", F.col("s")).alias("task"), name("chrom/", F.col("n")).alias("file"), F.lit("read").alias("op"), off.alias("off"), F.col("v").alias("len"), F.lit("2024-01-01").cast("timestamp").alias("ts"), F.lit(1).cast("bigint").alias("seq"), F.lit(1).cast("bigint").alias("session"), F.lit(None).cast("bigint").alias("latency_us"))
+
+
 def mdlearn(spark: SparkSession, sf_dir: str) -> DataFrame:
     """MDLEARN: simulations (labels) are aggregated; training reads half of it three times, inference once."""
     e = table(spark, sf_dir, "embeddings", ["vec_id", "label"])
@@ -120,11 +162,26 @@ def mdlearn(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def lagged(df: DataFrame, by: list[str], order: str, cols: dict[str, str]) -> DataFrame:
+    """``df`` with the values that the row before has, in the order of ``order`` within ``by``, for few and large groups.
+
+    A range sort deals the rows over all tasks, however few groups there are; each partition takes what its rows need from within, and its first row of
+    a group from the last row of that group in an earlier partition, of which there is one a partition and group.
+    """
+    keys = [*by, order]
+    placed = written(df.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("_p", F.spark_partition_id()))
+    own = W.partitionBy("_p", *by).orderBy(order)
+    within = placed.withColumns({n: F.lag(c).over(own) for n, c in cols.items()}).withColumn("_first", F.row_number().over(own) == 1)
+    ends = placed.groupBy("_p", *by).agg(F.max_by(F.struct(*set(cols.values())), order).alias("_end"))
+    before = ends.withColumn("_end", F.lag("_end").over(W.partitionBy(*by).orderBy("_p")))
+    same = [within["_p"] == before["_p"], *(within[c].eqNullSafe(before[c]) for c in by)]
+    j = within.join(before, reduce(lambda a, b: a & b, same), "left")
+    return j.select(*(within[c] for c in df.columns), *(F.when(F.col("_first"), F.col(f"_end.{c}")).otherwise(within[n]).alias(n) for n, c in cols.items()))
+
+
 def mosaic(spark: SparkSession, sf_dir: str) -> DataFrame:
     """MOSAIC: images are projected, differenced with their neighbour, corrected and added up per source."""
-    d = table(spark, sf_dir, "documents", ["doc_id", "source", "lang", "n_chars"])
-    w = W.partitionBy("source", "lang").orderBy("doc_id")
-    d = d.withColumn("prev", F.lag("doc_id").over(w)).withColumn("prev_n", F.lag("n_chars").over(w))
+    d = lagged(table(spark, sf_dir, "documents", ["doc_id", "source", "lang", "n_chars"]), ["source", "lang"], "doc_id", {"prev": "doc_id", "prev_n": "n_chars"})
     i, n, src = F.col("doc_id"), F.col("n_chars"), F.col("source")
     diff = d.filter("prev is not null").withColumn("m", F.expr("least(n_chars, prev_n) div 10"))
     per = d.groupBy("source").agg(F.sum("n_chars").alias("sum"))
