@@ -195,7 +195,8 @@ for _n in ("genome", "mdlearn", "mosaic"):
     register(f"pattern_rate_mismatch_{_n}", lambda s, d, n=_n: patterns.rate_mismatch(timed(s, d, n)), query([EDGES[_n], measured(_n)], _MISMATCH))
 register("pattern_stalling_mosaic", lambda s, d: patterns.stalling(timed(s, d, "mosaic")), query([EDGES["mosaic"], measured("mosaic")], _STALLING))
 register("pattern_partial_inputs_genome", lambda s, d: patterns.partial_inputs(edges(s, d, "genome")), query([EDGES["genome"], WEIGHTS["volume"], LONGEST], _PARTIAL))
-register("pattern_data_subset_mdlearn", lambda s, d: patterns.single(patterns.features(timed(s, d, "mdlearn"))), query([EDGES["mdlearn"], measured("mdlearn"), "f AS (" + query(["e AS (SELECT * FROM m)", features("footprint")], "SELECT * FROM f") + ")", SINGLE], "SELECT * FROM single"))
+for _n in ("mdlearn", "seismic", "split"):
+    register(f"pattern_footprints_{_n}", lambda s, d, n=_n: patterns.single(patterns.features(timed(s, d, n))), query([EDGES[_n], measured(_n), "f AS (" + query(["e AS (SELECT * FROM m)", features("footprint")], "SELECT * FROM f") + ")", SINGLE], "SELECT * FROM single"))
 for _r, _x in ((1, "kind = 'data' AND in_deg >= 1 AND out_deg >= 1"), (3, "kind = 'data' AND out_deg >= 2")):
     register(f"pattern_inter_task_{_r}", lambda s, d, r=_r: patterns.inter_task(W["physmc"](s, d) if r == 3 else W["genome"](s, d), r), query([EDGES["physmc" if _r == 3 else "genome"], FEATURES], f"SELECT id, {'in_deg + out_deg' if _r == 1 else 'out_deg'} AS n_tasks FROM f WHERE {_x}"))
 register("pattern_inter_task_2", lambda s, d: patterns.inter_task(W["genome"](s, d), 2, kind_of), query([EDGES["genome"]], "SELECT src AS id, regexp_extract(dst, '^T:([a-z]+)', 1) AS task_kind, count(DISTINCT dst) AS n_tasks FROM e WHERE role = 'consumer' GROUP BY ALL HAVING count(DISTINCT dst) >= 2"))
@@ -206,7 +207,7 @@ _AGG = "agg AS (SELECT DISTINCT entity AS id FROM single WHERE pattern IN ('aggr
 _COMPOSED = """SELECT 'aggregator then regular' AS pattern, 'composition' AS entity_type, a || ' -> ' || mid || ' -> ' || b AS entity, (v_in + v_out)::BIGINT AS severity FROM c WHERE a IN (SELECT id FROM agg) AND b IN (SELECT id FROM reg)
 UNION ALL SELECT 'splitter then regular', 'composition', a || ' -> ' || mid || ' -> ' || b, (v_in + v_out)::BIGINT FROM c WHERE a IN (SELECT id FROM spl) AND b IN (SELECT id FROM reg)
 UNION ALL SELECT 'aggregator then splitters', 'composition', e.src || ' -> ' || e.dst, (e.volume + f.out_vol)::BIGINT FROM e JOIN f ON f.id = e.dst WHERE e.role = 'producer' AND e.src IN (SELECT id FROM agg) AND f.in_deg >= 1 AND f.out_deg >= 2"""
-for _n in ("genome", "mdlearn", "seismic", "split"):
+for _n in ("genome", "mdlearn", "mosaic", "split"):
     register(f"pattern_composed_{_n}", lambda s, d, n=_n: (lambda e: patterns.composed(e, written(patterns.features(e))))(edges(s, d, n)), query([EDGES[_n], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer")], _COMPOSED))
 register("pattern_multi_stage", lambda s, d: (lambda e: patterns.multi_stage(e, written(patterns.features(e))))(edges(s, d, "seismic")),
          query([EDGES["seismic"], FEATURES, SINGLE, _AGG, _COMP.format(m="0", r="producer"), "we AS (SELECT DISTINCT a AS src, b AS dst, 1 AS w FROM c WHERE a IN (SELECT id FROM agg) AND b IN (SELECT id FROM agg))", LONGEST], "SELECT vertex AS id, (dist + 1)::BIGINT AS depth FROM lo WHERE dist >= 1"))

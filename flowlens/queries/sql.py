@@ -67,6 +67,7 @@ SPLIT = _edges(
     [
         ("'D:html/' || i", "'T:page/' || i", "n", "p"), ("'T:page/' || i", "'D:head/' || i", "h", "p"), ("'T:page/' || i", "'D:body/' || i", "n - h", "p"), ("'T:page/' || i", "'D:links/' || i", "k", "p"),
         ("'D:body/' || i", "'T:text/' || i", "n - h", "p"), ("'D:bench'", "'T:text/' || i", "b", "p"),
+        ("'D:links/' || i", "'T:crawl/' || i", "k", "p"), ("'T:crawl/' || i", "'D:urls/' || i", "k", "p"),
     ],
 )
 EDGES = {"genome": GENOME, "mdlearn": MDLEARN, "physmc": PHYSMC, "mosaic": MOSAIC, "seismic": seismic(), "chain": CHAIN, "nonuse": NONUSE, "split": SPLIT}
@@ -105,7 +106,8 @@ FEATURES = features()
 
 def measured(name: str) -> str:
     """The edges of workload ``name`` with the declared model of times, as ``m``."""
-    foot = {"mdlearn": "CASE WHEN src = 'D:combined' AND dst = 'T:train' THEN volume // 3 ELSE volume END"}.get(name, "volume")
+    part = {"mdlearn": ("src = 'D:combined' AND dst = 'T:train'", 3), "seismic": ("starts_with(src, 'D:station/')", 2), "split": ("starts_with(src, 'D:body/')", 2)}
+    foot = f"CASE WHEN {part[name][0]} THEN volume // {part[name][1]} ELSE volume END" if name in part else "volume"
     return f"""
 m0 AS (SELECT *, ({foot})::BIGINT AS footprint, CASE WHEN role = 'consumer' THEN dst ELSE src END AS task, 100 + volume // (CASE WHEN role = 'consumer' THEN 200 ELSE 100 END) AS latency_us FROM e),
 mt AS (SELECT task, greatest(coalesce(sum(volume) FILTER (role = 'consumer'), 0), coalesce(sum(volume) FILTER (role = 'producer'), 0))

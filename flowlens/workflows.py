@@ -35,7 +35,11 @@ def union(*parts: DataFrame) -> DataFrame:
 OP_US, READ_RATE, WRITE_RATE, COMPUTE_RATE = 100, 200, 100, 50
 COMPUTE = {"project": 8, "sim": 10, "train": 6, "freq": 4, "mutat": 4}
 #: Unique bytes of edges that read some bytes several times; of all other edges every byte counts once.
-FOOTPRINTS = {"mdlearn": "if(src = 'D:combined' and dst = 'T:train', volume div 3, volume)"}
+FOOTPRINTS = {
+    "mdlearn": "if(src = 'D:combined' and dst = 'T:train', volume div 3, volume)",  # training reads its half three times
+    "seismic": "if(src like 'D:station/%', volume div 2, volume)",  # each signal is read twice to be correlated
+    "split": "if(src like 'D:body/%', volume div 2, volume)",  # half of each body is read, and twice
+}
 
 
 def measured(e: DataFrame, footprint: str = "volume") -> DataFrame:
@@ -228,7 +232,7 @@ def nonuse(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def split(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """SPLIT: a page is split into head, body and links; only the body goes on, into a join with the benchmark."""
+    """SPLIT: a page is split into head, body and links; the body goes on into a join with the benchmark, the links into a task that makes one list of them."""
     p = table(spark, sf_dir, "pages", ["page_id", "html"]).select("page_id", F.length("html").alias("n"), (F.instr("html", "<body") - 1).alias("head"), F.expr("size(split(html, 'href=', -1)) - 1").alias("links"))
     bench = table(spark, sf_dir, "benchmark", ["text"]).agg(F.sum(F.length("text")).alias("b"))
     i, text = F.col("page_id"), name("T:text/", F.col("page_id"))
@@ -236,6 +240,7 @@ def split(spark: SparkSession, sf_dir: str) -> DataFrame:
     return union(
         edges_of(p, name("D:html/", i), page, F.col("n")), edges_of(p, page, name("D:head/", i), F.col("head")), edges_of(p, page, name("D:body/", i), F.col("n") - F.col("head")), edges_of(p, page, name("D:links/", i), F.col("links")),
         edges_of(p, name("D:body/", i), text, F.col("n") - F.col("head")), edges_of(p.crossJoin(F.broadcast(bench)), F.lit("D:bench"), text, F.col("b")),
+        edges_of(p, name("D:links/", i), name("T:crawl/", i), F.col("links")), edges_of(p, name("T:crawl/", i), name("D:urls/", i), F.col("links")),
     )
 
 

@@ -5,7 +5,7 @@ from conftest import SF, same
 
 from flowlens.queries import ORACLES, QUERIES
 
-SOME = ["trace_resolve", "trace_graph_day", "hist_physmc", "sample_estimate", "props_access_patterns", "work_mosaic", "template_genome", "rank_composites_mdlearn", "critical_slack_genome", "cat_extended_genome", "pattern_single_split", "pattern_composed_seismic", "pattern_multi_stage", "op_asof", "op_interval_overlap", "stream_resolve", "case_genome_assign", "replay_regular"]
+SOME = ["trace_resolve", "trace_graph_day", "hist_physmc", "sample_estimate", "props_access_patterns", "work_mosaic", "template_genome", "rank_composites_mdlearn", "critical_slack_genome", "cat_extended_genome", "pattern_single_split", "pattern_composed_mosaic", "pattern_multi_stage", "op_asof", "op_interval_overlap", "stream_resolve", "case_genome_assign", "replay_regular"]
 
 
 @pytest.mark.parametrize("name", SOME)
