@@ -1,9 +1,10 @@
 """Nearest neighbours by a block matrix join.
 
-Vectors are normed and rounded to 8-bit integers with a scale and the length of what rounding lost. Query blocks meet candidate
-blocks in a grid of tiles. In a tile, one integer matrix product gives every cosine with an error bound; a candidate whose
-upper bound is below the k-th lower bound of its query can't be among the k nearest and is left. The rest is recomputed in double precision from the original
-vectors, and heaps merge the tiles' k nearest. The result is exact.
+Vectors are normed and rounded to 8-bit integers with a scale and the length of what rounding lost. Blocks of queries go to all
+tasks in rounds of bounded size; candidates stay where they are read, and each batch of them meets each query block as a tile. In a tile, one
+integer matrix product gives every cosine with an error bound; a candidate whose upper bound is below what its query already has as k-th best
+can't be among the k nearest and is left. The rest is recomputed in double precision from the original vectors, and
+heaps merge the k nearest of the tiles and then of the tasks. The result is exact, and nothing but k rows a query and task is shuffled.
 """
 
 from __future__ import annotations
@@ -17,10 +18,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowlens.llm.common import Scratch, ship
+from flowlens.llm.common import Scratch, ship, sliced
 
 #: Rows of a tile: queries and candidates.
-QUERY_BLOCK, CANDIDATE_BLOCK = 1024, 8192
+QUERY_BLOCK, CANDIDATE_BLOCK = 256, 4096
+#: Bytes of queries that go to all tasks at once; more queries take more rounds.
+ROUND_BYTES = 32 << 20
 #: Pairs recomputed at once, for bounded memory.
 PAIRS = 50_000
 
@@ -34,17 +37,21 @@ def _dot(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 def _encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """id, dims, vector (doubles), norm, codes (8-bit), scale, length of the rounding error. Unusable vectors are left out."""
-    for b in batches:
+    """id, dims, vector (doubles), norm, codes (8-bit), scale, length of the rounding error. Unusable vectors are left out.
+
+    Vectors are scaled by a power of two, which changes no cosine and keeps squares of very large and very small components in range.
+    """
+    for b in sliced(batches, 2048):
         rows = []
         for i, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
             if i is None or not v or any(x is None for x in v):
                 continue
             x = np.array(v, np.float64)[None]
-            with np.errstate(over="ignore", invalid="ignore"):
-                norm = float(np.sqrt(_dot(x, x))[0])
-            if not np.isfinite(norm) or norm == 0:
+            top = np.abs(x).max()
+            if not np.isfinite(top) or top == 0:
                 continue
+            x = np.ldexp(x, -int(np.frexp(top)[1]))
+            norm = float(np.sqrt(_dot(x, x))[0])
             u = x[0] / norm
             scale = float(np.abs(u).max() / 127)
             code = np.rint(u / scale).astype(np.int8)
@@ -57,43 +64,56 @@ def _encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 _ENCODED = "id long, dims int, vec binary, norm double, code binary, scale double, lost double"
 
 
-def _tile(k: int):
-    def run(c: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
-        none = pd.DataFrame({"query_id": pd.Series(dtype="int64"), "vec_id": pd.Series(dtype="int64"), "score": pd.Series(dtype="float64")})
-        if not len(c) or not len(q):
-            return none
-        q = q.drop_duplicates(["id", "vec"])
-        # of equal vectors the k + 1 smallest ids can be needed, no more
-        c = c.drop_duplicates(["id", "vec"]).sort_values("id").groupby("vec", sort=False).head(k + 1)
-        d = int(c["dims"].iloc[0])
-        kind = np.float32 if 127 * 127 * d < 1 << 24 else np.float64  # whole numbers below 2^24 are exact in single precision
-        mat = lambda x, name, t: np.frombuffer(b"".join(x[name]), t).reshape(len(x), d)
-        cc, qc = mat(c, "code", np.int8).astype(kind), mat(q, "code", np.int8).astype(kind)
-        cv, qv = mat(c, "vec", np.float64), mat(q, "vec", np.float64)
-        ci, qi, cn, qn = c["id"].to_numpy(), q["id"].to_numpy(), c["norm"].to_numpy(), q["norm"].to_numpy()
-        enough = k + len(c) - c["id"].nunique()  # ids with several vectors count once
-        heaps: dict[int, dict[int, float]] = {}
-        for at in range(0, len(q), 256):
-            est = (qc[at : at + 256] @ cc.T).astype(np.float64) * q["scale"].to_numpy()[at : at + 256, None] * c["scale"].to_numpy()
-            # |x.y - x'.y'| <= |x - x'| |y| + |x'| |y - y'|, and |x'| <= 1 + |x - x'|
-            lost = q["lost"].to_numpy()[at : at + 256, None]
-            off = lost + (1 + lost) * c["lost"].to_numpy() + 1e-9
-            est[qi[at : at + 256, None] == ci] = -np.inf
-            low = est - off
-            floor = np.partition(low, len(c) - enough, axis=1)[:, len(c) - enough, None] if len(c) > enough else np.full((len(est), 1), -np.inf)
-            row, col = np.nonzero((est + off >= floor) & np.isfinite(est))
-            for p in range(0, len(row), PAIRS):
-                r, s = row[p : p + PAIRS] + at, col[p : p + PAIRS]
-                score = _dot(qv[r], cv[s]) / (qn[r] * cn[s])
-                for a, i, v in zip(qi[r].tolist(), ci[s].tolist(), score.tolist(), strict=True):
-                    best = heaps.setdefault(a, {})
-                    if v > best.get(i, -np.inf):
-                        best[i] = v
-            for a in qi[at : at + 256].tolist():
-                if len(heaps.get(a, ())) > k:
-                    heaps[a] = dict(heapq.nsmallest(k, heaps[a].items(), key=lambda x: (-x[1], x[0])))
-        rows = [(a, i, v) for a, best in heaps.items() for i, v in best.items()]
-        return pd.DataFrame(rows, columns=["query_id", "vec_id", "score"]) if rows else none
+def _arrays(x: pd.DataFrame, d: int) -> dict[str, np.ndarray]:
+    kind = np.float32 if 127 * 127 * d < 1 << 24 else np.float64  # whole numbers below 2^24 are exact in single precision
+    mat = lambda name, t: np.frombuffer(b"".join(x[name]), t).reshape(len(x), d)
+    return {"id": x["id"].to_numpy(), "code": mat("code", np.int8).astype(kind), "vec": mat("vec", np.float64)} | {n: x[n].to_numpy() for n in ("norm", "scale", "lost")}
+
+
+def _tile(q: dict, c: dict, heaps: list[dict[int, float]], k: int, enough: int) -> None:
+    """Puts a tile's nearest candidates into the heaps (candidate id -> cosine) of its queries."""
+    est = (q["code"] @ c["code"].T).astype(np.float64) * q["scale"][:, None] * c["scale"]
+    # |x.y - x'.y'| <= |x - x'| |y| + |x'| |y - y'|, and |x'| <= 1 + |x - x'|
+    off = q["lost"][:, None] + (1 + q["lost"][:, None]) * c["lost"] + 1e-9
+    est[q["id"][:, None] == c["id"]] = -np.inf
+    low, n = est - off, len(c["id"])
+    floor = np.partition(low, n - enough, axis=1)[:, n - enough] if n > enough else np.full(len(est), -np.inf)
+    floor = np.maximum(floor, [min(h.values()) if len(h) >= k else -np.inf for h in heaps])
+    row, col = np.nonzero((est + off >= floor[:, None]) & np.isfinite(est))
+    for p in range(0, len(row), PAIRS):
+        r, s = row[p : p + PAIRS], col[p : p + PAIRS]
+        score = _dot(q["vec"][r], c["vec"][s]) / (q["norm"][r] * c["norm"][s])
+        for a, i, v in zip(r.tolist(), c["id"][s].tolist(), score.tolist(), strict=True):
+            if v > heaps[a].get(i, -np.inf):
+                heaps[a][i] = v
+    for a in set(row.tolist()):
+        if len(heaps[a]) > k:
+            heaps[a] = dict(heapq.nsmallest(k, heaps[a].items(), key=lambda x: (-x[1], x[0])))
+
+
+def _search(sent, k: int):
+    """All candidates of a task against all queries of a round."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        whole = sent.value
+        blocks = []
+        for d, own in whole.groupby("dims"):
+            for at in range(0, len(own), QUERY_BLOCK):
+                blocks.append((d, _arrays(own.iloc[at : at + QUERY_BLOCK], d), [{} for _ in range(min(QUERY_BLOCK, len(own) - at))]))
+        for b in sliced(batches, CANDIDATE_BLOCK):
+            for d, c in b.to_pandas().groupby("dims"):
+                # of equal vectors the k + 1 smallest ids can be needed, no more
+                c = c.drop_duplicates(["id", "vec"]).sort_values("id").groupby("vec", sort=False).head(k + 1)
+                enough = k + len(c) - c["id"].nunique()  # ids with several vectors count once
+                arrays = _arrays(c, d)
+                for e, q, heaps in blocks:
+                    if e == d:
+                        _tile(q, arrays, heaps, k, enough)
+        for _, q, heaps in blocks:
+            rows = [(a, i, v) for a, h in zip(q["id"].tolist(), heaps, strict=True) for i, v in h.items()]
+            if rows:
+                a, i, v = zip(*rows, strict=True)
+                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(i, pa.int64()), pa.array(v, pa.float64())], ["query_id", "vec_id", "score"])
 
     return run
 
@@ -121,24 +141,25 @@ def _merge(k: int):
     return run
 
 
-def nearest(vectors: DataFrame, queries, k: int = 5, id_col: str = "vec_id", vector: str = "embedding") -> DataFrame:
+def nearest(vectors: DataFrame, queries, k: int = 5, id_col: str = "vec_id", vector: str = "embedding", round_bytes: int = ROUND_BYTES) -> DataFrame:
     """The ``k`` nearest rows by cosine of each row for which the condition ``queries`` holds: query_id, rank, vec_id, score.
 
     Rows without id, and vectors that are null, empty, zero or hold null or non-finite components, take no part. Only vectors of
     equal length are compared. A row of the query's own id isn't a candidate; an id with several vectors counts once, by its nearest.
-    Ties go to the smaller id. Each tile holds QUERY_BLOCK by CANDIDATE_BLOCK rows or so, whatever the size of the table.
+    Ties go to the smaller id. Other columns aren't read; an empty table gives no rows. Queries are dealt over rounds by hash, as many as
+    keep a round's queries at about ``round_bytes``; each round reads all candidates once.
     """
     spark = vectors.sparkSession
     ship(spark)
     scratch = Scratch(spark)
-    kind = "array<double>"
-    base = scratch.keep(vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector).cast(kind).alias("v")).mapInArrow(_encode, _ENCODED))
-    q = base.filter(queries(F.col("id")))
-    nc, nq = max(1, -(-base.count() // CANDIDATE_BLOCK)), max(1, -(-q.count() // QUERY_BLOCK))
-    # blocks by place, not by id: rows of one id spread as well
-    place = F.monotonically_increasing_id()
-    left = base.withColumn("cb", F.pmod(F.hash(place), F.lit(nc))).withColumn("qb", F.explode(F.sequence(F.lit(0), F.lit(nq - 1))))
-    right = q.withColumn("qb", F.pmod(F.hash(place), F.lit(nq))).withColumn("cb", F.explode(F.sequence(F.lit(0), F.lit(nc - 1))))
-    keys = ["dims", "qb", "cb"]
-    tiles = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInPandas(_tile(k), "query_id long, vec_id long, score double")
-    return tiles.repartition("query_id").mapInPandas(_merge(k), "query_id long, rank int, vec_id long, score double")
+    base = scratch.keep(vectors.select(F.col(id_col).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v")).mapInArrow(_encode, _ENCODED))
+    asked = scratch.keep(base.filter(queries(F.col("id"))).dropDuplicates(["id", "vec"]))
+    size = asked.agg(F.sum(9 * F.col("dims") + 64)).first()[0] or 0
+    rounds = max(1, -(-size // round_bytes))
+    made = spark.createDataFrame([], "query_id long, vec_id long, score double")
+    for n in range(rounds):
+        part = asked.filter(F.pmod(F.xxhash64("id", "vec"), F.lit(rounds)) == n).toPandas()  # about ``round_bytes``
+        if len(part):
+            found = base.mapInArrow(_search(spark.sparkContext.broadcast(part), k), "query_id long, vec_id long, score double")
+            made = scratch.keep(made.union(found)) if n + 1 < rounds else made.union(found)
+    return scratch.settle(made.repartition("query_id").mapInPandas(_merge(k), "query_id long, rank int, vec_id long, score double"))
