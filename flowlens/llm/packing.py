@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from flowlens.llm.common import ship
+from flowlens.llm.token_cache import default_path, prove
 
 LONGEST = 2048
 END_ID = 1
@@ -32,16 +33,18 @@ def binary_pieces(tokens: int, longest: int = LONGEST) -> list[tuple[int, int]]:
 def pack(docs: DataFrame, longest: int = LONGEST, path: str | None = None) -> DataFrame:
     """One row per piece: doc_id, start, length, ids (little-endian unsigned 32-bit), doc_tokens, bucket (log2 of length), sequence_id, offset.
 
-    Null and empty texts give one piece, the end id. Repeated rows are packed as often as they occur. One narrow pass: ids
-    stay where their document was read. A sequence id joins the number of the row's partition and its place there, so it is
-    unique whatever the order of rows.
+    Null and empty texts give one piece, the end id. Very long texts are packed whole, piece after piece. Repeated rows, and rows without or with
+    equal doc_id, are packed as often as they occur; other columns aren't read; an empty table gives no rows. One narrow pass: ids stay where their
+    document was read. A sequence id joins the number of the row's partition and its place there, so it is unique whatever the order of rows.
     """
-    ship(docs.sparkSession)
+    spark = docs.sparkSession
+    ship(spark)
+    proof = spark.sparkContext.broadcast(prove(path or default_path()))  # as large as the vocabulary
 
     def cut(batches):
         from flowlens.llm.token_cache import Tokens, default_path
 
-        tokens, end = Tokens.of(path or default_path()), END_ID.to_bytes(4, "little")
+        tokens, end = Tokens.of(path or default_path(), proof.value), END_ID.to_bytes(4, "little")
         kinds = [("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids", pa.binary()), ("doc_tokens", pa.int64())]
 
         def batch(rows):

@@ -1,8 +1,9 @@
 """Token ids and counts as the tokenizer's own library gives them, by a faster merger where it provably gives the same.
 
-Offline proofs, made once a worker when a file is loaded: that ids are in the order of the file's merges, so that they serve
-as ranks; that there is no normaliser and the pre-tokenizer is the plain byte-level one; and which vocabulary strings encode alone as exactly
-their own one token. Otherwise the library itself does all the work.
+Offline proofs, made once on the driver and sent to the workers: that ids are in the order of the file's merges, so that they serve as ranks; that
+there is no normaliser and the pre-tokenizer is the plain byte-level one; which vocabulary strings encode alone as exactly their own one token; and
+at which characters our split of a text into pre-tokens might differ from the library's. Texts that hold such a character, and files
+for which a proof fails, are left to the library itself.
 """
 
 from __future__ import annotations
@@ -10,14 +11,17 @@ from __future__ import annotations
 import json
 import os
 import re
+import unicodedata
+from dataclasses import dataclass, field
 
 import numpy as np
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
-#: A single space between two characters that are not white space starts a new pre-token: a text may be cut before it.
-_CUT = re.compile(r"(?<=\S) (?=\S)")
+#: Counts of pre-tokens that a worker keeps at most; beyond that it starts anew.
+MEMO = 1 << 18
 _LOADED: dict[str, Tokens] = {}
+_PROVEN: dict[str, Proof] = {}
 
 
 def _byte_alphabet() -> dict[str, int]:
@@ -43,72 +47,169 @@ def _ranks(spec: dict) -> dict[bytes, int] | None:
     return {bytes(alpha[c] for c in t): i for t, i in vocab.items() if t not in special}
 
 
+@dataclass(frozen=True)
+class Proof:
+    """What was proven of a tokenizer file: strings that are one token alone; and the ranges of code points that are left to the library."""
+
+    whole: frozenset[str] = field(default=frozenset(), repr=False)
+    odd: tuple[tuple[int, int], ...] = field(default=(), repr=False)
+
+
+def _library(path: str):
+    """texts -> ids of each, by the file's own library: sentencepiece for .model, else tokenizers."""
+    if path.endswith(".model"):
+        import sentencepiece
+
+        model = sentencepiece.SentencePieceProcessor(model_file=path)
+        return lambda texts: [model.encode(t) for t in texts]
+    from tokenizers import Tokenizer
+
+    tok = Tokenizer.from_file(path)
+    tok.no_truncation()
+    tok.no_padding()
+    return lambda texts: [e.ids for e in tok.encode_batch(texts, add_special_tokens=False)]
+
+
+def _spec(path: str) -> dict:
+    if path.endswith(".model"):
+        return {"model": {}}
+    with open(path, encoding="utf-8") as f:
+        return json.load(f)
+
+
+class _Merger:
+    """Splits by the public pattern and merges by ranks."""
+
+    def __init__(self, ranks: dict[bytes, int]):
+        from flowlens import _tokenizer_assets
+        import regex
+        import tiktoken
+
+        self.split = regex.compile(_tokenizer_assets.PATTERN).findall
+        self.encode = tiktoken.Encoding("bytes", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        self.piece = self.encode._core_bpe.encode_single_piece
+
+    def ids(self, text: str) -> list[int]:
+        return self.encode.encode_ordinary(text)
+
+    def by_pieces(self, text: str) -> list[int]:
+        return [i for p in self.split(text) for i in self.piece(p.encode())]
+
+
+def prove(path: str) -> Proof | None:
+    """The proof for a file, once a process; None if the library must do all the work.
+
+    A character's class decides how texts are split around it, so each assigned character is tried after a letter, a digit and a sign and before a space,
+    through our split and through the library. Characters that aren't assigned, private ones and those that differ are `odd`.
+    """
+    if path not in _PROVEN:
+        _PROVEN[path] = _prove(path)
+    return _PROVEN[path]
+
+
+def _prove(path: str) -> Proof | None:
+    spec = _spec(path)
+    ranks = _ranks(spec) if spec["model"] else None
+    if ranks is None:
+        return None
+    library, merger = _library(path), _Merger(ranks)
+    known = [c for c in range(0x110000) if unicodedata.category(chr(c)) not in ("Cn", "Co", "Cs")]
+    trial = lambda cs: "".join(f"a{chr(c)}1{chr(c)}!{chr(c)} " for c in cs)
+    same = lambda t, ids: ids == merger.ids(t) == merger.by_pieces(t)
+    parts = [known[k : k + 256] for k in range(0, len(known), 256)]
+    fine = set()
+    texts = [trial(p) for p in parts]
+    for p, t, ids in zip(parts, texts, library(texts), strict=True):
+        if same(t, ids):
+            fine.update(p)
+        else:
+            one = [trial([c]) for c in p]
+            fine.update(c for c, t, ids in zip(p, one, library(one), strict=True) if same(t, ids))
+    odd, begin = [], None
+    for c in range(0x110001):
+        out = c < 0x110000 and c not in fine
+        if out and begin is None:
+            begin = c
+        elif not out and begin is not None:
+            odd.append((begin, c))
+            begin = None
+    special = {t["content"] for t in spec.get("added_tokens", [])}
+    texts = {i: t.decode("utf-8", "replace") for t, i in ranks.items()}
+    whole = frozenset(t for (i, t), ids in zip(texts.items(), library(list(texts.values())), strict=True) if ids == [i] and t not in special)
+    return Proof(whole, tuple(odd))
+
+
 class Tokens:
     """Ids and counts of texts under one tokenizer file, without added begin or end, special strings as the library's default has them."""
 
-    def __init__(self, path: str):
-        from tokenizers import Tokenizer
-
-        self.tok = Tokenizer.from_file(path)
-        self.tok.no_truncation()
-        self.tok.no_padding()
-        with open(path, encoding="utf-8") as f:
-            spec = json.load(f)
+    def __init__(self, path: str, proof: Proof | None):
+        spec = _spec(path)
         self.special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
-        ranks = _ranks(spec)
-        self.fast = None
-        if ranks:
-            from flowlens import _tokenizer_assets
-            import tiktoken
-
-            self.fast = tiktoken.Encoding("bytes", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        self.path, self.proof, self.memo, self.merger, self._lib = path, proof, {}, None, None
+        if proof is not None:
+            self.merger, odd = _Merger(_ranks(spec)), bytearray(0x110000)
+            for a, b in proof.odd:
+                odd[a:b] = b"\1" * (b - a)
+            self.odd = bytes(odd)
         self.split = re.compile("(" + "|".join(map(re.escape, sorted(self.special, key=len, reverse=True))) + ")") if self.special else None
-        self.whole = self._whole_tokens()
 
     @classmethod
-    def of(cls, path: str) -> Tokens:
+    def of(cls, path: str, proof: Proof | None) -> Tokens:
         if path not in _LOADED:
-            _LOADED[path] = cls(path)
+            _LOADED[path] = cls(path, proof)
         return _LOADED[path]
 
-    def _whole_tokens(self) -> frozenset[str]:
-        """Proof by trial with the library: the strings that it encodes alone as exactly their own one token."""
-        ids = range(self.tok.get_vocab_size())
-        texts = self.tok.decode_batch([[i] for i in ids], skip_special_tokens=False)
-        back = self.tok.encode_batch(texts, add_special_tokens=False)
-        return frozenset(t for i, t, e in zip(ids, texts, back, strict=True) if e.ids == [i] and t not in self.special)
+    def _by_library(self, text: str) -> list[int]:
+        if self._lib is None:
+            self._lib = _library(self.path)
+        return self._lib([text])[0]
 
-    def _encode(self, text: str) -> list[int]:
-        """Ids of a text without special strings."""
-        if self.fast is None:
-            return self.tok.encode(text, add_special_tokens=False).ids
-        return self.fast.encode_ordinary(text)
+    def _own(self, text: str) -> bool:
+        """Whether our split and merges are proven for all characters of the text."""
+        return self.merger is not None and not any(self.odd[ord(c)] for c in set(text))
 
-    def _has_special(self, text: str) -> bool:
-        return any(s in text for s in self.special)
+    def _parts(self, text: str) -> list[str]:
+        """The text cut around special strings, where our own way is taken."""
+        return [p for p in self.split.split(text) if p] if self.split and any(s in text for s in self.special) else [text]
 
     def ids(self, text: str | None) -> bytes:
         """Little-endian unsigned 32-bit ids of a text; none for null."""
         if not text:
             return b""
-        if self._has_special(text):
-            got = [i for p in self.split.split(text) if p for i in ([self.special[p]] if p in self.special else self._encode(p))]
-        else:
-            got = self._encode(text)
-        return np.array(got, "<u4").tobytes()
+        if not self._own(text):
+            return np.array(self._by_library(text), "<u4").tobytes()
+        return np.array([i for p in self._parts(text) for i in ([self.special[p]] if p in self.special else self.merger.ids(p))], "<u4").tobytes()
 
-    def count(self, text: str | None) -> int:
-        """The number of ids. Pre-tokens that are whole tokens count one at once; the rest is merged, joined again at their cuts."""
+    def counted(self, text: str | None) -> tuple[int, int, int]:
+        """The number of ids, of pre-tokens, and of pre-tokens that are whole tokens. Those count one at once; the rest is merged."""
         if not text:
-            return 0
-        if self._has_special(text):
-            return sum(1 if p in self.special else self.count(p) for p in self.split.split(text))
-        parts = text.split(" ") if "  " not in text and text[0] != " " and text[-1] != " " and not re.search(r"\s \S|\S \s", text) else _CUT.split(text)
-        parts = parts[:1] + [" " + p for p in parts[1:]]
-        whole = self.whole
-        rest = [p for p in parts if p not in whole]
-        # the parts but the first start with a space after a character that isn't white space, so they may stand next to one another
-        return len(parts) - len(rest) + (len(self._encode("".join(rest))) if rest else 0)
+            return 0, 0, 0
+        if not self._own(text):
+            return len(self._by_library(text)), 0, 0
+        n = pieces = hits = 0
+        whole, memo, piece = self.proof.whole, self.memo, self.merger.piece
+        for part in self._parts(text):
+            if part in self.special:
+                n += 1
+                continue
+            pre = self.merger.split(part)
+            rest = [p for p in pre if p not in whole]
+            pieces += len(pre)
+            hits += len(pre) - len(rest)
+            n += len(pre) - len(rest)
+            for p in rest:
+                k = memo.get(p)
+                if k is None:
+                    k = len(piece(p.encode()))
+                    if len(memo) >= MEMO:
+                        memo.clear()
+                    if len(p) <= 64:
+                        memo[p] = k
+                n += k
+        return n, pieces, hits
+
+    def count(self, text: str | None) -> int:
+        return self.counted(text)[0]
 
 
 def default_path() -> str:
