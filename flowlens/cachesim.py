@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections import OrderedDict
+from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
@@ -21,9 +22,9 @@ def scale(acc: DataFrame) -> float:
     return (acc.agg(F.sum("len")).first()[0] or 0) / PUBLISHED_BYTES
 
 
-def lru(lines: list, slots: int) -> list[bool]:
-    """Hit or miss of each reference under least-recently-used with ``slots`` lines."""
-    held: OrderedDict = OrderedDict()
+def lru(lines: list, slots: int, held: OrderedDict | None = None) -> list[bool]:
+    """Hit or miss of each reference under least-recently-used with ``slots`` lines. ``held`` is what the cache holds, and is changed."""
+    held = OrderedDict() if held is None else held
     out = []
     for x in lines:
         hit = x in held
@@ -37,11 +38,17 @@ def lru(lines: list, slots: int) -> list[bool]:
     return out
 
 
-def _marker(slots: int):
-    """Marks the references of one set, in time order, as hits or misses."""
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["ts", "task", "seq", "key"])
-        return pdf.assign(hit=lru(pdf["key"].tolist(), slots)).drop(columns="_set")
+def _marker(slots: int, group: list[str]):
+    """Marks references as hits or misses. They come set by set, each in time order, so only the lines that a set holds are in memory."""
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        now, held = None, OrderedDict()
+        for pdf in batches:
+            hits = []
+            for g, key in zip(pdf[group].itertuples(index=False, name=None), pdf["key"].tolist(), strict=True):
+                if g != now:
+                    now, held = g, OrderedDict()
+                hits += lru([key], slots, held)
+            yield pdf.assign(hit=hits).drop(columns="_set")
 
     return run
 
@@ -72,7 +79,8 @@ def run(refs: DataFrame, levels: tuple[Level, ...] = LEVELS, line: int = LINE, f
         group = [*by, *scope[lv.scope], "_set"]
 
         schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in left.schema) + ", hit boolean"
-        got = written(keyed.groupBy(*group).applyInPandas(_marker(slots), schema))
+        in_order = keyed.repartition(*group).sortWithinPartitions(*group, "ts", "task", "seq", "key")
+        got = written(in_order.mapInPandas(_marker(slots, group), schema))
         served = got.filter("hit").drop("hit").withColumn("served", F.lit(lv.name))
         done = served if done is None else done.unionByName(served)
         left = got.filter("not hit").drop("hit")
