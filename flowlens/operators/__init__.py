@@ -12,19 +12,6 @@ from pyspark.sql import Window as W
 BROADCAST_ROWS = 100_000
 
 
-def derive(df: DataFrame, **cols: Column) -> DataFrame:
-    return df.withColumns(cols)
-
-
-def criterion(df: DataFrame, where: str | Column) -> DataFrame:
-    """Rows that meet a criterion in SQL or as a Column; on a scan it is pushed down."""
-    return df.filter(where)
-
-
-def dedupe(df: DataFrame, keys: list[str] | None = None) -> DataFrame:
-    return df.dropDuplicates(keys) if keys else df.distinct()
-
-
 def equi(left: DataFrame, right: DataFrame, on: list[str], hint: str | None = None) -> DataFrame:
     """Inner join; ``hint`` may be `merge` or `shuffle_hash`."""
     return left.join(right.hint(hint) if hint else right, on)
@@ -36,18 +23,6 @@ def bcast(left: DataFrame, small: DataFrame, on: list[str], how: str = "inner")
     return left.join(F.broadcast(small) if fits else small, on, how)
 
 
-def outer(left: DataFrame, right: DataFrame, on: list[str], how: str = "full") -> DataFrame:
-    return left.join(right, on, how)
-
-
-def semi(left: DataFrame, right: DataFrame, on: list[str]) -> DataFrame:
-    return left.join(right, on, "left_semi")
-
-
-def anti(left: DataFrame, right: DataFrame, on: list[str]) -> DataFrame:
-    return left.join(right, on, "left_anti")
-
-
 def asof(left: DataFrame, right: DataFrame, by: list[str], ts: str, value: str, strict: bool = False) -> DataFrame:
     """``left`` with the ``value`` of the newest row of ``right`` at or before (``strict``: before) its time, per ``by``. One sort, no range join."""
     a = left.withColumn("_k", F.lit(0 if strict else 1)).withColumn("_v", F.lit(None).cast(right.schema[value].dataType))
@@ -90,10 +65,6 @@ def cross(left: DataFrame, tiny: DataFrame) -> DataFrame:
     return left.crossJoin(F.broadcast(tiny))
 
 
-def hash_agg(df: DataFrame, keys: list[str], aggs: dict[str, Column]) -> DataFrame:
-    return df.groupBy(*keys).agg(*(c.alias(n) for n, c in aggs.items()))
-
-
 def grouping(df: DataFrame, keys: list[str], aggs: dict[str, Column], kind: str = "rollup") -> DataFrame:
     """`rollup`, `cube` or `sets` (each key alone and none) with the grouping id."""
     g = df.groupingSets([[c] for c in keys] + [[]], *keys) if kind == "sets" else getattr(df, kind)(*keys)

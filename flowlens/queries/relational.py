@@ -11,14 +11,14 @@ from flowlens.queries.sql import EDGES, LONGEST, TRACE, WEIGHTS, query
 from flowlens.sources import parse_arrow, table
 
 C = F.col
-register("op_scan_filter", lambda s, d: operators.criterion(table(s, d, "lineitem", ["l_orderkey", "l_partkey", "l_quantity", "l_returnflag"]), "l_quantity > 45 and l_returnflag in ('A', 'R')"), "SELECT l_orderkey, l_partkey, l_quantity, l_returnflag FROM lineitem WHERE l_quantity > 45 AND l_returnflag IN ('A', 'R')")
-register("op_derive", lambda s, d: operators.derive(table(s, d, "orders", ["o_orderkey", "o_orderdate"]), y=F.year("o_orderdate").cast("bigint"), block=F.expr("o_orderkey div 5")).drop("o_orderdate"), "SELECT o_orderkey, year(o_orderdate) AS y, o_orderkey // 5 AS block FROM orders")
-register("op_dedupe", lambda s, d: operators.dedupe(table(s, d, "lineitem", ["l_orderkey", "l_linenumber"])), "SELECT DISTINCT l_orderkey, l_linenumber FROM lineitem")
+register("op_scan_filter", lambda s, d: table(s, d, "lineitem", ["l_orderkey", "l_partkey", "l_quantity", "l_returnflag"]).filter("l_quantity > 45 and l_returnflag in ('A', 'R')"), "SELECT l_orderkey, l_partkey, l_quantity, l_returnflag FROM lineitem WHERE l_quantity > 45 AND l_returnflag IN ('A', 'R')")
+register("op_derive", lambda s, d: table(s, d, "orders", ["o_orderkey", "o_orderdate"]).select("o_orderkey", F.year("o_orderdate").cast("bigint").alias("y"), F.expr("o_orderkey div 5").alias("block")), "SELECT o_orderkey, year(o_orderdate) AS y, o_orderkey // 5 AS block FROM orders")
+register("op_dedupe", lambda s, d: table(s, d, "lineitem", ["l_orderkey", "l_linenumber"]).distinct(), "SELECT DISTINCT l_orderkey, l_linenumber FROM lineitem")
 register("op_equi_merge", lambda s, d: operators.equi(table(s, d, "lineitem", ["l_orderkey", "l_quantity"]).withColumnRenamed("l_orderkey", "k"), table(s, d, "orders", ["o_orderkey", "o_orderstatus"]).withColumnRenamed("o_orderkey", "k"), ["k"], "merge").groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").cast("bigint").alias("q")), "SELECT o_orderstatus, count(*) AS n, sum(l_quantity)::BIGINT AS q FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
 register("op_broadcast", lambda s, d: operators.bcast(table(s, d, "supplier", ["s_suppkey", "s_nationkey"]).withColumnRenamed("s_nationkey", "k"), table(s, d, "nation", ["n_nationkey", "n_name"]).withColumnRenamed("n_nationkey", "k"), ["k"]).select("s_suppkey", "n_name"), "SELECT s_suppkey, n_name FROM supplier JOIN nation ON s_nationkey = n_nationkey")
-register("op_outer", lambda s, d: operators.outer(table(s, d, "documents", ["doc_id", "n_chars"]), table(s, d, "labels", ["doc_id", "quality"]), ["doc_id"]).select("doc_id", "n_chars", "quality"), "SELECT doc_id, n_chars, quality FROM documents FULL JOIN labels USING (doc_id)")
-register("op_semi", lambda s, d: operators.semi(table(s, d, "documents", ["doc_id"]), table(s, d, "labels", ["doc_id"]), ["doc_id"]), "SELECT doc_id FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)")
-register("op_anti", lambda s, d: operators.anti(table(s, d, "documents", ["doc_id"]), table(s, d, "labels", ["doc_id"]), ["doc_id"]), "SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels)")
+register("op_outer", lambda s, d: table(s, d, "documents", ["doc_id", "n_chars"]).join(table(s, d, "labels", ["doc_id", "quality"]), "doc_id", "full").select("doc_id", "n_chars", "quality"), "SELECT doc_id, n_chars, quality FROM documents FULL JOIN labels USING (doc_id)")
+register("op_semi", lambda s, d: table(s, d, "documents", ["doc_id"]).join(table(s, d, "labels", ["doc_id"]), "doc_id", "left_semi"), "SELECT doc_id FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)")
+register("op_anti", lambda s, d: table(s, d, "documents", ["doc_id"]).join(table(s, d, "labels", ["doc_id"]), "doc_id", "left_anti"), "SELECT doc_id FROM documents WHERE doc_id NOT IN (SELECT doc_id FROM labels)")
 register("op_asof", lambda s, d: (lambda e: operators.asof(e.filter("event_type = 'click'").select("event_id", "user_id", "ts"), e.filter("event_type = 'signup'").select("user_id", "ts", C("event_id").alias("open_id")), ["user_id"], "ts", "open_id").select("event_id", "open_id"))(table(s, d, "events")),
          "SELECT c.event_id, (SELECT max_by(o.event_id, o.ts) FROM events o WHERE o.event_type = 'signup' AND o.user_id = c.user_id AND o.ts <= c.ts) AS open_id FROM events c WHERE c.event_type = 'click'")
 
@@ -34,7 +34,7 @@ register("op_interval_overlap", lambda s, d: (lambda i: operators.interval_overl
 register("op_range_join", lambda s, d: operators.range_join(workflows.physmc_access(s, d).select("task", "len"), s.createDataFrame([("small", 0, 8192), ("medium", 8192, 32768), ("large", 32768, 1 << 40)], "size string, lo bigint, hi bigint"), "len", "lo", "hi").groupBy("size").agg(F.count(F.lit(1)).alias("n")), "SELECT CASE WHEN l_quantity * 1024 < 8192 THEN 'small' WHEN l_quantity * 1024 < 32768 THEN 'medium' ELSE 'large' END AS size, count(*) AS n FROM lineitem GROUP BY 1")
 register("op_middle_join_salted", lambda s, d: (lambda e: operators.middle_join(e.filter("role = 'producer'").select(C("src").alias("a"), C("dst").alias("mid")), e.filter("role = 'consumer'").select(C("src").alias("mid"), C("dst").alias("b")), 4).groupBy("mid").agg(F.count(F.lit(1)).alias("n")))(workflows.genome(s, d)), query([EDGES["genome"]], "SELECT p.dst AS mid, count(*) AS n FROM e p JOIN e c ON p.dst = c.src WHERE p.role = 'producer' GROUP BY 1"))
 register("op_cross", lambda s, d: operators.cross(table(s, d, "region", ["r_name"]), s.createDataFrame([("S1",), ("S2",)], "scenario string")), "SELECT r_name, scenario FROM region, (VALUES ('S1'), ('S2')) v(scenario)")
-register("op_hash_agg", lambda s, d: operators.hash_agg(table(s, d, "lineitem", ["l_returnflag", "l_linestatus", "l_quantity"]), ["l_returnflag", "l_linestatus"], {"n": F.count(F.lit(1)), "q": F.sum("l_quantity").cast("bigint"), "lo": F.min("l_quantity"), "hi": F.max("l_quantity")}), "SELECT l_returnflag, l_linestatus, count(*) AS n, sum(l_quantity)::BIGINT AS q, min(l_quantity) AS lo, max(l_quantity) AS hi FROM lineitem GROUP BY 1, 2")
+register("op_hash_agg", lambda s, d: table(s, d, "lineitem", ["l_returnflag", "l_linestatus", "l_quantity"]).groupBy("l_returnflag", "l_linestatus").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").cast("bigint").alias("q"), F.min("l_quantity").alias("lo"), F.max("l_quantity").alias("hi")), "SELECT l_returnflag, l_linestatus, count(*) AS n, sum(l_quantity)::BIGINT AS q, min(l_quantity) AS lo, max(l_quantity) AS hi FROM lineitem GROUP BY 1, 2")
 register("op_distinct_agg", lambda s, d: table(s, d, "lineitem", ["l_returnflag", "l_partkey", "l_suppkey"]).groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("p"), F.count_distinct("l_suppkey").alias("s")), "SELECT l_returnflag, count(DISTINCT l_partkey) AS p, count(DISTINCT l_suppkey) AS s FROM lineitem GROUP BY 1")
 register("op_sort_agg", lambda s, d: table(s, d, "supplier", ["s_nationkey", "s_suppkey"]).groupBy("s_nationkey").agg(F.array_join(F.array_sort(F.collect_list("s_suppkey")), ",").alias("members"), F.max_by("s_suppkey", "s_suppkey").alias("last")), "SELECT s_nationkey, array_to_string(list_sort(list(s_suppkey)), ',') AS members, max(s_suppkey) AS last FROM supplier GROUP BY 1")
 _PLACES = "lineitem JOIN supplier ON l_suppkey = s_suppkey JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
