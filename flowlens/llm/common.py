@@ -21,8 +21,6 @@ from pyspark.sql import types as T
 
 #: Words for near-duplicates, quality and mixing: runs of anything but ASCII white space.
 SPACED = r"[^\x20\x09-\x0D]+"
-#: Words for the licence scan: digits, ASCII letters and everything beyond ASCII.
-ALNUM = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 
 
 def shared_folder(spark: SparkSession) -> str:

@@ -4,8 +4,8 @@ A block is a window of 48 words, every 24 words, so each passage of up to 24 wor
 matches a block that holds at least 90 % of the template's distinct words. Words are ordered by their frequency over all
 documents, rarest first. Then a match must share one of a template's first words (prefix filter), the block must hold
 enough template words at all (length filter), and enough must be left after the shared word on both sides (positional
-filter); what passes is counted in full. Documents without any template's prefix word or base word are settled by one hash lookup
-per word.
+filter); what passes is counted in full. A text is cut into words once; a text that as a whole lacks some words of every template is
+settled by one hash lookup per word.
 """
 
 from __future__ import annotations
@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from flowlens.llm.common import ALNUM, let, words
+from flowlens.llm.common import Scratch, let, words
 
 BLOCK, STRIDE = 48, 24
 #: Share of a template's distinct words, in hundredths, that a block must hold.
@@ -43,95 +43,109 @@ TEMPLATES = (
 )
 
 
-def scan_words(text: Column) -> Column:
-    """Words of the lower-cased text: digits, ASCII letters and all beyond ASCII."""
-    return words(F.lower(text), ALNUM)
+#: Words of a text before its letters A-Z are lower-cased: digits, ASCII letters and all beyond ASCII.
+RAW = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 
 
-def vocabulary(templates=TEMPLATES) -> list[str]:
-    return sorted({w for _, t in templates for w in t.split()})
+def vocabulary(templates=TEMPLATES, base=BASE) -> list[str]:
+    """The words of templates and base phrases, in order."""
+    return sorted({w for _, t in templates for w in t.split()} | {w for p, _ in base for w in p.split()})
 
 
-def word_order(docs: DataFrame, text: str = "text", templates=TEMPLATES) -> list[str]:
-    """The templates' words by the number of documents that hold them, over all documents, rarest first. One row per template word reaches the driver."""
-    vocab = vocabulary(templates)
-    held = F.array_intersect(scan_words(F.col(text)), F.array(*map(F.lit, vocab)))
-    n = {r["w"]: r["count"] for r in docs.select(F.explode(held).alias("w")).groupBy("w").count().collect()}
-    return sorted(vocab, key=lambda w: (n.get(w, 0), w))
+def scan(docs: DataFrame, text: str = "text", templates=TEMPLATES, base=BASE) -> DataFrame:
+    """``docs`` with a struct ``_scan``: all that later steps need of a text, so that each is cut into words once.
 
-
-def _sets(order: list[str], templates) -> list[tuple[str, list[int], int]]:
-    """Label, ranks (from 1, rarest first) and words needed of each template."""
-    rank = {w: k for k, w in enumerate(order, 1)}
-    out = []
-    for label, t in templates:
-        r = sorted({rank[w] for w in t.split()})
-        out.append((label, r, -(-CONTAINMENT * len(r) // 100)))
-    return out
-
-
-def with_licenses(docs: DataFrame, order: list[str], text: str = "text", templates=TEMPLATES, base=BASE) -> DataFrame:
-    """``docs`` with a struct ``_lic``: n_words, places (start words of all base phrases, ascending), base_labels, and blocks, one (start word, label, words held, words of the template) per match.
-
-    Null and empty texts have no words and no matches. One narrow pass; time is linear in the words of a text.
+    n_words; places (start word and label of all base phrases, ascending); held (the vocabulary's words that the text has); and, only where some
+    template has enough of its words in the text (the length filter over the whole text), ids: each word's number in the vocabulary, 0 for others.
+    Only A-Z are lower-cased. Null and empty texts have no words. One narrow pass, linear in the words of a text; a column ``_scan`` is replaced.
     """
-    sets = _sets(order, templates)
-    by_rank = F.array(*map(F.lit, order))
-    prefix = sorted({k for _, r, need in sets for k in r[: len(r) - need + 1]})
-    prefix_words = [order[k - 1] for k in prefix]
+    vocab = vocabulary(templates, base)
+    known = F.array(*map(F.lit, vocab))
     heads = sorted({p.split()[0] for p, _ in base})
-    rarest = {p: min(p.split(), key=lambda w: (order.index(w) if w in order else -1)) for p, _ in base}
-    gate = F.array(*map(F.lit, sorted({*prefix_words, *rarest.values()})))
-    known = F.array(*(F.struct(F.lit(label).alias("label"), F.array(*map(F.lit, r)).alias("ranks"), F.array(*map(F.lit, r[: len(r) - need + 1])).alias("prefix"), F.lit(len(r)).alias("size"), F.lit(need).alias("need")) for label, r, need in sets))
+    needs = [(sorted(set(t.split())), _need(len(set(t.split())))) for _, t in templates]
 
-    def place_label(ws: Column, w: Column, i: Column) -> Column:
+    def place_label(hits: Column, x: Column, j: Column) -> Column:
         out = F.lit(None).cast("string")
         for p, label in reversed(base):
             first, *rest = p.split()
-            same = w == first
-            for k, nxt in enumerate(rest, 1):
-                same = same & F.coalesce(F.get(ws, i + k) == nxt, F.lit(False))
+            same = x["word"] == first
+            for k, w in enumerate(rest, 1):
+                nxt = F.get(hits, j + k)
+                same = same & F.coalesce((nxt["word"] == w) & (nxt["at"] == x["at"] + k), F.lit(False))
             out = F.when(same, F.lit(label)).otherwise(out)
-        return F.when(w.isin(heads), out)
+        return F.when(x["word"].isin(heads), out)
+
+    def of(ws: Column, hits: Column) -> Column:
+        held = F.array_distinct(F.transform(hits, lambda x: x["word"]))
+        places = F.filter(F.transform(hits, lambda x, j: F.struct(x["at"].alias("at"), place_label(hits, x, j).alias("label"))), lambda x: x["label"].isNotNull())
+        possible = F.lit(False)
+        for own, need in needs:
+            possible = possible | (F.size(F.array_intersect(F.array(*map(F.lit, own)), held)) >= need)
+        possible = (F.size(held) >= min(n for _, n in needs)) & possible
+        ids = F.transform(ws, lambda w: F.when(is_known(w), F.array_position(known, F.lower(w)).cast("int")).otherwise(F.lit(0)))
+        return F.struct(F.size(ws).cast("long").alias("n_words"), places.alias("places"), held.alias("held"), F.when(possible, ids).alias("ids"))
+
+    # a word beyond ASCII may be lower-cased into one of the vocabulary, but doesn't count
+    is_known = lambda w: F.lower(w).isin(vocab) & (F.octet_length(w) == F.length(w))
+    hit = lambda ws: F.filter(F.transform(ws, lambda w, i: F.when(is_known(w), F.struct(i.cast("long").alias("at"), F.lower(w).alias("word")))), lambda x: x.isNotNull())
+    return docs.withColumn("_scan", let(words(F.col(text), RAW), lambda ws: let(hit(ws), lambda hits: of(ws, hits))))
 
-    def block_ranks(ws: Column, b: Column) -> Column:
-        here = F.transform(F.slice(ws, b * STRIDE + 1, F.lit(BLOCK)), lambda w: F.array_position(by_rank, w).cast("int"))
-        return F.sort_array(F.array_distinct(F.filter(here, lambda r: r > 0)))
+
+def _need(size: int) -> int:
+    return -(-CONTAINMENT * size // 100)
+
+
+def word_order(scanned: DataFrame, templates=TEMPLATES, base=BASE) -> list[str]:
+    """The vocabulary by the number of documents that hold each word, over all documents, rarest first. One row per word of the vocabulary reaches the driver."""
+    n = {r["w"]: r["count"] for r in scanned.select(F.explode("_scan.held").alias("w")).groupBy("w").count().collect()}
+    return sorted(vocabulary(templates, base), key=lambda w: (n.get(w, 0), w))
+
+
+def with_licenses(scanned: DataFrame, order: list[str], templates=TEMPLATES, base=BASE) -> DataFrame:
+    """``scanned`` (see ``scan``) with a struct ``_lic`` in place of ``_scan``: n_words, places, and blocks, one (start word, label, words held, words of the template) per match."""
+    rank = {w: k for k, w in enumerate(order, 1)}
+    by_id = F.array(*(F.lit(rank[w]) for w in vocabulary(templates, base)))
+    sets = [(label, sorted({rank[w] for w in t.split()})) for label, t in templates]
+    prefix = sorted({k for _, r in sets for k in r[: len(r) - _need(len(r)) + 1]})
+    known = F.array(*(F.struct(F.lit(label).alias("label"), F.array(*map(F.lit, r)).alias("ranks"), F.array(*map(F.lit, r[: len(r) - _need(len(r)) + 1])).alias("prefix"), F.lit(len(r)).alias("size"), F.lit(_need(len(r))).alias("need")) for label, r in sets))
 
     def could(br: Column, t: Column) -> Column:
         """Length filter, then prefix and positional filter."""
         left = lambda r: 1 + F.least(t["size"] - F.array_position(t["ranks"], r), F.size(br) - F.array_position(br, r))
         return (F.size(br) >= t["need"]) & F.exists(t["prefix"], lambda r: F.array_contains(br, r) & (left(r) >= t["need"]))
 
-    def matches(ws: Column, b: Column) -> Column:
+    def matches(ranks: Column, b: Column) -> Column:
         def of(br: Column) -> Column:
             held = F.transform(F.filter(known, lambda t: could(br, t)), lambda t: F.struct((b * STRIDE).cast("long").alias("start"), t["label"].alias("label"), F.size(F.array_intersect(br, t["ranks"])).alias("held"), t["size"].alias("size"), t["need"].alias("need")))
             return F.transform(F.filter(held, lambda m: m["held"] >= m["need"]), lambda m: F.struct(m["start"].alias("start"), m["label"].alias("label"), m["held"].alias("held"), m["size"].alias("size")))
 
-        return let(block_ranks(ws, b), of)
+        here = F.slice(ranks, b * STRIDE + 1, F.lit(BLOCK))
+        return let(F.sort_array(F.array_distinct(F.filter(here, lambda r: r > 0))), of)
 
-    def blocks(ws: Column) -> Column:
-        last = F.greatest(F.ceil((F.size(ws) - BLOCK) / F.lit(STRIDE)), F.lit(0)).cast("int")
-        hit = F.filter(F.transform(ws, lambda w, i: F.when(w.isin(prefix_words), i)), lambda i: i.isNotNull())
+    def blocks(ranks: Column) -> Column:
+        last = F.greatest(F.ceil((F.size(ranks) - BLOCK) / F.lit(STRIDE)), F.lit(0)).cast("int")
+        hit = F.filter(F.transform(ranks, lambda r, i: F.when(r.isin(prefix), i)), lambda i: i.isNotNull())
         # a word at i is in block i // stride and in the one before it, as a block is two strides long
         near = F.flatten(F.transform(hit, lambda i: F.array(F.floor(i / STRIDE).cast("int"), F.floor(i / STRIDE).cast("int") - 1)))
         cand = F.filter(F.array_distinct(near), lambda b: (b >= 0) & (b <= last))
-        return F.flatten(F.transform(F.sort_array(cand), lambda b: matches(ws, b)))
+        return F.flatten(F.transform(F.sort_array(cand), lambda b: matches(ranks, b)))
+
+    none = F.array().cast("array<struct<start:bigint,label:string,held:int,size:int>>")
+    ranks = F.transform("_scan.ids", lambda i: F.when(i > 0, F.element_at(by_id, F.greatest(i, F.lit(1)))).otherwise(F.lit(0)))
+    found = F.when(F.col("_scan.ids").isNotNull(), let(ranks, blocks)).otherwise(none)
+    return scanned.withColumn("_lic", F.struct(F.col("_scan.n_words").alias("n_words"), F.col("_scan.places").alias("places"), found.alias("blocks"))).drop("_scan")
 
-    def of(ws: Column) -> Column:
-        gated = F.arrays_overlap(ws, gate)
-        found = F.filter(F.transform(ws, lambda w, i: F.struct(i.cast("long").alias("at"), place_label(ws, w, i).alias("label"))), lambda x: x["label"].isNotNull())
-        none = F.array().cast("array<struct<at:bigint,label:string>>")
-        no_match = F.array().cast("array<struct<start:bigint,label:string,held:int,size:int>>")
-        return F.struct(F.size(ws).cast("long").alias("n_words"), F.when(gated, found).otherwise(none).alias("places"), F.when(gated, blocks(ws)).otherwise(no_match).alias("blocks"))
 
-    return docs.withColumn("_lic", let(scan_words(F.col(text)), of))
+def scan_all(docs: DataFrame, text: str = "text", templates=TEMPLATES, base=BASE) -> DataFrame:
+    """Both passes: the columns of ``docs`` but the text, with ``_lic``. What the first finds is written, so texts are read once."""
+    kept = Scratch(docs.sparkSession).keep(scan(docs, text, templates, base).drop(text))
+    return with_licenses(kept, word_order(kept, templates, base), templates, base)
 
 
-def license_blocks(docs: DataFrame, order: list[str], text: str = "text") -> DataFrame:
-    """One row per match: the columns of ``docs`` but the text, start word of the block, label, words held, words of the template."""
-    made = with_licenses(docs, order, text)
-    return made.select(*[c for c in docs.columns if c != text], F.explode("_lic.blocks").alias("_m")).select("*", "_m.*").drop("_m")
+def license_blocks(docs: DataFrame, text: str = "text") -> DataFrame:
+    """One row per match: the columns of ``docs`` but the text, with start (word of the block), label, held and size (words held, words of the template), which replace columns of these names."""
+    made = scan_all(docs.drop("start", "label", "held", "size"), text)
+    return made.withColumn("_m", F.explode("_lic.blocks")).select("*", "_m.*").drop("_lic", "_m")
 
 
 def summary(made: DataFrame) -> DataFrame:
