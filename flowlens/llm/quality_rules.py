@@ -49,22 +49,28 @@ def _repeated_words(ws: Column) -> Column:
 
 
 def with_statistics(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``docs`` with a struct column ``_q`` of counts and ratios. A null text counts as empty; every ratio of an empty text is 0."""
+    """``docs`` with a struct column ``_q`` of counts and ratios of the whole text, of any length. A null text counts as empty; every ratio of an empty
+    text is 0. Repeated rows get equal values; columns ``_q`` and ``_q0`` are replaced; an empty table gives no rows."""
     body = F.coalesce(F.col(text), F.lit(""))
     lines = F.filter(F.split(body, "\n"), lambda s: s.rlike(r"[^\x20\x09-\x0D]"))
 
-    def of(ws: Column) -> Column:
+    # one pass leaves the few characters that are counted by kind
+    few = F.regexp_replace(body, r"[^#*$%&|<>A-Z!0-9]+", "")
+    kinds = {"symbols": r"[#*$%&|<>]", "capitals": "[A-Z]", "exclamations": "!", "digits": "[0-9]"}
+    counted = let(few, lambda r: F.struct(*(F.regexp_count(r, F.lit(p)).cast("long").alias(k) for k, p in kinds.items())))
+
+    def of(ws: Column, signs: Column) -> Column:
         n = F.size(ws)
         return F.struct(
             n.cast("long").alias("n_words"),
             F.length(F.concat_ws("", ws)).cast("long").alias("word_chars"),
-            F.regexp_count(body, F.lit(r"[#*$%&|<>]")).cast("long").alias("n_symbols"),
+            signs["symbols"].alias("n_symbols"),
             let(lines, lambda k: F.struct((F.size(k) - F.size(F.array_distinct(k))).cast("long").alias("dup"), F.size(k).cast("long").alias("all"))).alias("lines"),
             _repeated_words(ws).cast("long").alias("n_repeat_words"),
             F.size(F.array_distinct(ws)).cast("long").alias("n_distinct"),
-            F.regexp_count(body, F.lit(r"[A-Z]")).cast("long").alias("n_capitals"),
-            F.regexp_count(body, F.lit(r"!")).cast("long").alias("n_exclamations"),
-            F.regexp_count(body, F.lit(r"[0-9]")).cast("long").alias("n_digits"),
+            signs["capitals"].alias("n_capitals"),
+            signs["exclamations"].alias("n_exclamations"),
+            signs["digits"].alias("n_digits"),
         )
 
     q = F.col("_q0")
@@ -75,7 +81,7 @@ def with_statistics(docs: DataFrame, text: str = "text") -> DataFrame:
     )
     counts = [q[c].alias(c) for c in ("n_words", "word_chars", "n_symbols", "n_repeat_words")] + [q["lines"]["dup"].alias("n_dup_lines")]
     failed = ((q["n_words"] < 20) | (100 * q["n_repeat_words"] > 30 * q["n_words"])).alias("base_failed")
-    made = docs.withColumn("_q0", let(words(F.col(text)), of))
+    made = docs.withColumn("_q0", let(words(F.col(text)), lambda ws: let(counted, lambda signs: of(ws, signs))))
     return made.withColumn("_q", F.struct(*counts, failed, *(r.alias(f) for f, r in zip(FEATURES, ratios, strict=True)))).drop("_q0")
 
 
@@ -141,48 +147,74 @@ def _best_term(x: np.ndarray, bad: np.ndarray) -> tuple[float, tuple[int, bool,
     return best
 
 
-def learn(x: np.ndarray, bad: np.ndarray, held: np.ndarray, names: tuple[str, ...] = FEATURES, max_rules: int = 12, max_terms: int = 4, precision: float = 0.97) -> DecisionList:
-    """Sequential covering. ``held`` marks the rows for pruning; a rule that is less precise on them, or covers fewer than 3 bad rows, ends the list."""
+def learn(x: np.ndarray, bad: np.ndarray, held: np.ndarray, names: tuple[str, ...] = FEATURES, max_rules: int = 12, max_terms: int = 4, precision: float = 0.995) -> DecisionList:
+    """Sequential covering. ``held`` marks the rows for pruning.
+
+    For each rule one conjunction is grown from the best threshold of every feature and pruned on the held rows; of those that cover 3 bad rows or more
+    at the asked precision, on all rows and on the held ones, the one with most bad rows is taken, and its rows leave. The list ends when none is left, so
+    a feature that fails doesn't end it for the others.
+    """
     out, left = DecisionList(), np.ones(len(bad), bool)
     for _ in range(max_rules):
-        grow, prune = left & ~held, left & held
-        gx, gb = x[grow], bad[grow]
-        terms: list[tuple[int, bool, float]] = []
-        while gb.any() and not gb.all() and len(terms) < max_terms and (found := _best_term(gx, gb)):
-            terms.append(found[1])
-            keep = _holds(gx, terms[-1:])
-            gx, gb = gx[keep], gb[keep]
-        if not terms:
+        best = None
+        for j in range(x.shape[1]):
+            terms = _grow(x[left & ~held], bad[left & ~held], j, max_terms)
+            if not terms:
+                continue
+            terms = _prune(x[left & held], bad[left & held], terms)
+            hit = _holds(x, terms) & left
+            p, n = int((hit & bad).sum()), int((hit & ~bad).sum())
+            hp, hn = int((hit & held & bad).sum()), int((hit & held & ~bad).sum())
+            if p >= 3 and p >= precision * (p + n) and hp >= precision * (hp + hn) and (best is None or (p, -n) > best[0]):
+                best = (p, -n), terms, hit
+        if best is None:
             break
+        (p, n), terms, hit = best
+        out.rules.append(Rule([(names[j], a, t) for j, a, t in terms], p, -n))
+        left &= ~hit
+    return out
 
-        def worth(t: list[tuple[int, bool, float]]) -> float:
-            hit = _holds(x[prune], t)
-            p, n = (hit & bad[prune]).sum(), (hit & ~bad[prune]).sum()
-            return (p - n) / (p + n) if p + n else -1.0
 
-        while len(terms) > 1 and worth(terms[:-1]) >= worth(terms):
-            terms.pop()
-        hit = _holds(x, terms) & left
-        p, n = int((hit & bad).sum()), int((hit & ~bad).sum())
-        if p < 3 or p < precision * (p + n) or worth(terms) < 2 * precision - 1:
+def _grow(x: np.ndarray, bad: np.ndarray, first: int, max_terms: int) -> list[tuple[int, bool, float]]:
+    """A conjunction that begins with feature ``first`` and grows until it covers no clean row."""
+    terms: list[tuple[int, bool, float]] = []
+    while bad.any() and not bad.all() and len(terms) < max_terms:
+        found = _best_term(x, bad) if terms else _best_term(x[:, [first]], bad)
+        if found is None:
             break
-        out.rules.append(Rule([(names[j], a, t) for j, a, t in terms], p, n))
-        left &= ~hit
-    return out
+        j, above, at = found[1]
+        terms.append((j if terms else first, above, at))
+        keep = _holds(x, terms[-1:])
+        x, bad = x[keep], bad[keep]
+    return terms
+
+
+def _prune(x: np.ndarray, bad: np.ndarray, terms: list[tuple[int, bool, float]]) -> list[tuple[int, bool, float]]:
+    """Last terms go as long as the rest is worth as much on rows that growing hasn't seen."""
+
+    def worth(t: list[tuple[int, bool, float]]) -> float:
+        hit = _holds(x, t)
+        p, n = (hit & bad).sum(), (hit & ~bad).sum()
+        return (p - n) / (p + n) if p + n else -1.0
+
+    while len(terms) > 1 and worth(terms[:-1]) >= worth(terms):
+        terms = terms[:-1]
+    return terms
 
 
 def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) -> DecisionList:
     """A decision list from the texts of at most about ``max_labelled`` labelled documents, chosen by hash of doc_id.
 
-    Labels without id or quality are left out; of an id's several labels the lowest counts. Without labels of both kinds
-    the list is empty. The labels sent to the executors, and the statistics sent to the driver, are bounded by ``max_labelled``.
+    Labels without id or quality are left out; of an id's several labels the lowest counts, and of its several texts the smallest. Without labels of
+    both kinds, or without documents, the list is empty. The labels sent to the executors, and the statistics sent to the driver, are bounded by
+    ``max_labelled``. Other columns aren't read.
     """
     known = labels.filter("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min("quality").alias("quality"))
     n = known.count()
     if n > max_labelled:
-        known = known.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < int(1e6 * max_labelled / n))
+        known = known.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 60)) < (max_labelled << 60) // n)
     known = known.withColumn("held", F.pmod(F.xxhash64("doc_id", F.lit("prune")), F.lit(3)) == 0)
-    some = docs.select("doc_id", "text").join(F.broadcast(known), "doc_id")
+    some = docs.select("doc_id", "text").join(F.broadcast(known), "doc_id").groupBy("doc_id", "quality", "held").agg(F.min("text").alias("text"))
     rows = with_statistics(some).select("quality", "held", *(F.col("_q")[f].alias(f) for f in FEATURES)).collect()
     if not rows:
         return DecisionList()
@@ -192,7 +224,9 @@ def fit(docs: DataFrame, labels: DataFrame, max_labelled: int = MAX_LABELLED) ->
 
 
 def judge(docs: DataFrame, rules: DecisionList) -> DataFrame:
-    """``docs`` with ``_q`` (statistics), ``_rule`` (number of the rule that covers it, or 0) and ``_kept``. One narrow pass; no shuffle."""
+    """``docs`` with ``_q`` (statistics), ``_rule`` (number of the rule that covers it, or 0) and ``_kept``. One narrow pass; no shuffle.
+
+    Null and empty texts fail the base rules (no 20 words). Columns of these names are replaced; repeated rows get equal verdicts; an empty table gives no rows."""
     q = F.col("_q")
     made = with_statistics(docs).withColumn("_rule", rules.verdict(q))
     return made.withColumn("_kept", ~q["base_failed"] & (F.col("_rule") == 0))
