@@ -15,14 +15,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowlens.llm.common import ship
+from flowlens.llm.common import ship, sliced
 
 DIMS = 4096
 #: Training texts a fit reads at most: this many in expectation over all languages, dealt evenly, chosen by hash.
 MAX_TRAIN = 2_400
 CENTROIDS = 3
-#: Labels a fit takes at most; more is an error.
-MAX_LANGS = 10_000
+#: Labels a fit takes at most (one text each then); more is an error.
+MAX_LANGS = MAX_TRAIN
 #: Hashes are cut at a share of this many.
 MODULUS = 1 << 60
 #: A text is rejected if its cosine is below this share of the smallest seen in training for its cluster.
@@ -103,24 +103,25 @@ def threshold(each: int, n: int) -> int:
 def fit(docs: DataFrame, max_train: int = MAX_TRAIN, per_lang: int = CENTROIDS, reject_share: float = REJECT_SHARE) -> Centroids:
     """Centroids from labelled texts: lang not null, crc32 of doc_id (null: empty) modulo 4 not 2, a letter in the text.
 
-    At most about ``max_train`` texts are read, dealt evenly over the languages and chosen by hash of id; rare languages keep all.
+    At most about ``max_train`` different texts are read, dealt evenly over the languages and chosen by hash of the text; rare languages keep all, and
+    a text counts once a language however often it is repeated. Null, empty and letterless texts teach nothing; without any texts left all are `und`.
     """
     spark = docs.sparkSession
     ship(spark)
     rows = docs.select("doc_id", "text", F.col("lang").cast("string").alias("lang")).filter("lang is not null and text is not null").filter(~held_out())
-    sizes = {r["lang"]: r["count"] for r in rows.groupBy("lang").count().limit(MAX_LANGS + 1).collect()}
+    sizes = {r["lang"]: r["count"] for r in rows.groupBy("lang").agg(F.approx_count_distinct(F.xxhash64("text"), 0.02).alias("count")).limit(MAX_LANGS + 1).collect()}
     if len(sizes) > MAX_LANGS:
         raise ValueError(f"more than {MAX_LANGS} languages")
     if not sizes:
         return Centroids([], np.zeros((0, DIMS), np.float32), np.zeros(0), np.ones(DIMS, np.float32))
-    each = max(20, max_train // len(sizes))
+    each = max(1, max_train // len(sizes))
     cut = F.lit(0)
     for lang, n in sorted(sizes.items()):
         cut = F.when(F.col("lang") == lang, F.lit(threshold(each, n))).otherwise(cut)
-    some = rows.filter(F.pmod(F.xxhash64("doc_id"), F.lit(MODULUS)) < cut).select("lang", "text")
+    some = rows.filter(F.pmod(F.xxhash64("text"), F.lit(MODULUS)) < cut).groupBy("lang", F.md5("text").alias("key")).agg(F.first("text").alias("text")).select("lang", "text")
 
     def count(batches):
-        for b in batches:
+        for b in sliced(batches, 256):
             keep = [(la, grams(t)) for la, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) if has_letter(t)]
             yield pa.RecordBatch.from_arrays([pa.array([la for la, _ in keep], pa.string()), pa.array([np.minimum(g, 2**31 - 1).astype("<i4").tobytes() for _, g in keep], pa.binary())], ["lang", "grams"])
 
@@ -145,7 +146,8 @@ def held_out():
 
 
 def with_language(docs: DataFrame, model: Centroids) -> DataFrame:
-    """``docs`` with a struct ``_lang`` (lang, score, rejected), from the text alone. Null, empty and letterless texts: `und`, 0, rejected."""
+    """``docs`` with a struct ``_lang`` (lang, score, rejected), from the whole text alone, of any length. Null, empty and letterless texts: `und`, 0, rejected.
+    Ties go to the first centroid, by name of its language. Repeated rows get equal results; a column ``_lang`` is replaced; an empty table gives no rows."""
     ship(docs.sparkSession)
 
     @F.pandas_udf("lang string, score double, rejected boolean")

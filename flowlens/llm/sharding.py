@@ -20,10 +20,11 @@ def assign(rows: DataFrame, shards: int = SHARDS, seed: str = SEED, source: str
 
     Carries all columns of ``rows`` through two range sorts, so pass only those that are needed. The ranks within a source come
     from one global numbering in the order (source, hash), so a source of any size is ranked in parallel. A null source is a
-    source of its own; rows with equal key are told apart by their place in the input. Empty tables give no rows.
+    source of its own; rows with equal key are told apart by their place in the input. Columns ``shard`` and ``slot`` of ``rows`` are replaced. Empty tables give no rows.
     """
     scratch = Scratch(rows.sparkSession)
-    slim = rows.select(F.struct(*rows.columns).alias("_row"), F.col(source).cast("string").alias("_src"), seeded_hash(seed, F.col(key)).alias("_hash"), F.col(key).alias("_key"))
+    rows = rows.drop("shard", "slot")
+    slim = rows.select(F.struct(*(F.col(f"`{c}`") for c in rows.columns)).alias("_row"), F.col(source).cast("string").alias("_src"), seeded_hash(seed, F.col(key)).alias("_hash"), F.col(key).alias("_key"))
     slim = scratch.keep(slim.withColumn("_tie", F.monotonically_increasing_id()))
     placed = number_rows(scratch, slim, ["_src", "_hash", "_key", "_tie"], "_at")
     starts = slim.groupBy(F.col("_src").alias("_s")).agg(F.count(F.lit(1)).alias("_n"))
