@@ -42,22 +42,18 @@ def test_dedup_stage_compares_five_words(spark):
     assert got == kept_ids(rows, 5) and got >= {1, 2, 3} and got != kept_ids(rows, 2)
 
 
-def test_chat_query_parses_texts(spark, tmp_path):
-    import zlib
-
+def test_chat_rows_hold_further_turns(spark):
     from flowlens.llm import chat_format
-    from flowlens.llm.queries import QUERIES
 
     kinds = "conv_id bigint, turn bigint, role string, text string"
     rows = [(1, 0, "user", "hi there\nAssistant: hello, what?\nmore of it.\nHuman: bye"), (1, 1, "assistant", "Assistant: done."), (1, 2, None, "Human: why?"), (1, 3, "assistant", "User: is a word\nthat begins this")]
     whole = spark.read.parquet(f"{SF}/conversations.parquet").select("conv_id", "turn", "role", "text").withColumn("conv_id", F.col("conv_id") + 1000)
-    whole.union(spark.createDataFrame(rows, kinds)).write.parquet(f"{tmp_path}/conversations.parquet")
     want = [[("user", "hi there"), ("assistant", "hello, what?\nmore of it."), ("user", "bye")], [("assistant", "done.")], [("user", "why?")], [("assistant", "User: is a word\nthat begins this")]]
-    got = QUERIES["op6_chat_format"](spark, str(tmp_path)).filter("conv_id = 1").orderBy("turn").collect()
+    model = chat_format.fit(whole)
+    got = chat_format.with_roles(spark.createDataFrame(rows, kinds), model).orderBy("turn").collect()
     assert [r["role_pred"] for r in got] == ["user", "assistant", "user", "assistant"]
-    assert [r["rendered_crc32"] for r in got] == [zlib.crc32("".join(chat_format.render(*x) for x in t).encode()) for t in want]
+    assert [r["rendered"] for r in got] == ["".join(chat_format.render(*x) for x in t) for t in want]
     # texts without markers stay the turns that they were
-    model = chat_format.fit(whole)
     assert chat_format.with_roles(whole, model).filter("n_turns <> 1").count() == 0
 
 
@@ -66,7 +62,7 @@ def test_language_fit_leaves_no_label_out(spark):
 
     from flowlens.llm import lang_id
 
-    for each, n in ((20, 10**8), (600, 10**12), (20, 7)):
+    for each, n in ((20, 10**8), (600, 10**12), (1, 7)):
         assert abs(n * lang_id.threshold(each, n) / lang_id.MODULUS - min(each, n)) < 1
     many = spark.range(15_000).select(F.col("id").alias("doc_id"), F.lit("some words").alias("text"), F.concat(F.lit("l"), "id").alias("lang"))
     assert many.filter(~lang_id.held_out()).count() > lang_id.MAX_LANGS
