@@ -12,6 +12,7 @@ import io
 import os
 import re
 import tempfile
+import time
 import uuid
 import zipfile
 
@@ -19,6 +20,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+#: Seconds between two collections of the driver's garbage at least.
+COLLECT_S = 5
 #: Words for near-duplicates, quality and mixing: runs of anything but ASCII white space.
 SPACED = r"[^\x20\x09-\x0D]+"
 
@@ -42,6 +45,8 @@ class Scratch:
     Tables that a returned frame still reads go when the driver's process ends, or with the folder of ``spark.checkpoint.dir``.
     """
 
+    collected = 0.0
+
     def __init__(self, spark: SparkSession):
         self.spark, self.base, self.paths, self.made = spark, f"{shared_folder(spark)}/{uuid.uuid4().hex}", {}, 0
         atexit.register(self.close)
@@ -68,8 +73,10 @@ class Scratch:
             if path:
                 self._delete(path)
         # shuffle files of steps that are written already go once the driver's garbage is collected
-        gc.collect()
-        self.spark.sparkContext._jvm.System.gc()
+        if time.monotonic() - Scratch.collected > COLLECT_S:
+            gc.collect()
+            self.spark.sparkContext._jvm.System.gc()
+            Scratch.collected = time.monotonic()
 
     def settle(self, out: DataFrame) -> DataFrame:
         """Deletes all tables that ``out`` doesn't read."""

@@ -49,10 +49,13 @@ def _ranks(spec: dict) -> dict[bytes, int] | None:
 
 @dataclass(frozen=True)
 class Proof:
-    """What was proven of a tokenizer file: strings that are one token alone; and the ranges of code points that are left to the library."""
+    """What was proven of a tokenizer file: strings that are one token alone; and the ranges of code points that are left to the library. With the ranks
+    and special strings, so that workers needn't read the file."""
 
     whole: frozenset[str] = field(default=frozenset(), repr=False)
     odd: tuple[tuple[int, int], ...] = field(default=(), repr=False)
+    ranks: dict[bytes, int] = field(default_factory=dict, repr=False)
+    special: dict[str, int] = field(default_factory=dict, repr=False)
 
 
 def _library(path: str):
@@ -133,21 +136,20 @@ def _prove(path: str) -> Proof | None:
         elif not out and begin is not None:
             odd.append((begin, c))
             begin = None
-    special = {t["content"] for t in spec.get("added_tokens", [])}
+    special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
     texts = {i: t.decode("utf-8", "replace") for t, i in ranks.items()}
     whole = frozenset(t for (i, t), ids in zip(texts.items(), library(list(texts.values())), strict=True) if ids == [i] and t not in special)
-    return Proof(whole, tuple(odd))
+    return Proof(whole, tuple(odd), ranks, special)
 
 
 class Tokens:
     """Ids and counts of texts under one tokenizer file, without added begin or end, special strings as the library's default has them."""
 
     def __init__(self, path: str, proof: Proof | None):
-        spec = _spec(path)
-        self.special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
+        self.special = proof.special if proof is not None else {}
         self.path, self.proof, self.memo, self.merger, self._lib = path, proof, {}, None, None
         if proof is not None:
-            self.merger, odd = _Merger(_ranks(spec)), bytearray(0x110000)
+            self.merger, odd = _Merger(proof.ranks), bytearray(0x110000)
             for a, b in proof.odd:
                 odd[a:b] = b"\1" * (b - a)
             self.odd = bytes(odd)

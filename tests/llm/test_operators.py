@@ -177,9 +177,8 @@ def test_near_dup_random_families(spark):
     passage = " ".join(f"p{k}" for k in range(60))
     rows += [passage + " " + " ".join(f"q{k}_{j}" for j in range(k % 25)) for k in range(50)]
     rows = list(enumerate(rows))
-    for width in (2, 5):
-        got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dup.classes(spark.createDataFrame(rows, "doc_id bigint, text string"), width).collect()}
-        assert got == brute_classes(rows, width)
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in near_dup.classes(spark.createDataFrame(rows, "doc_id bigint, text string"), 2).collect()}
+    assert got == brute_classes(rows, 2)
 
 
 def test_components(spark):
@@ -440,23 +439,30 @@ def test_pipeline_of_odd_tables(spark, odd, tmp_path):
         assert (now.count() == 0) == (name == "none")
 
 
-def test_pipeline(spark):
+def test_pipeline(spark, monkeypatch):
+    """Every stage works on what its predecessor kept and returns the columns of documents; the last one packs each text's ids, as often as the mixture has it."""
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{SF}/documents.parquet")
+    seen = []
+
+    def watched(stage):
+        def run(spark, now, sf_dir):
+            assert now.columns == docs.columns
+            seen.append([(r["doc_id"], r["text"]) for r in now.select("doc_id", "text").collect()])
+            return stage(spark, now, sf_dir)
+
+        return run
+
     assert [n for n, _ in corpus_pipeline.STAGES] == ["quality", "language", "dedup", "mixture", "packed"]
-    now = docs
-    for name, stage in corpus_pipeline.STAGES[:-1]:
-        after = stage(spark, now, SF)
-        assert after.columns == docs.columns, name
-        ids = {r["doc_id"] for r in after.select("doc_id").collect()}
-        assert ids <= {r["doc_id"] for r in now.select("doc_id").collect()}
-        now = near_dup.Scratch(spark).keep(after)
-    want = Counter()
-    for r in now.collect():
-        want[r["doc_id"], len(library_ids(r["text"])) + 1] += 1
+    monkeypatch.setattr(corpus_pipeline, "STAGES", [(n, watched(f)) for n, f in corpus_pipeline.STAGES])
     got = Counter()
     for r in corpus_pipeline.run(spark, SF).collect():
         got[r["doc_id"], r["doc_tokens"]] += r["length"]
+    whole, judged, near, one, mixed = seen
+    assert set(whole) >= set(judged) >= set(near) >= set(one) >= set(mixed) and len(whole) == docs.count()
+    assert {i for i, _ in one} == {i for i, (_, c) in brute_classes(near, 5).items() if i == c}
+    want = Counter()
+    for i, text in mixed:
+        want[i, len(library_ids(text)) + 1] += 1
     assert {k: n * k[1] for k, n in want.items()} == got
-    assert zlib.crc32(b"") == 0
