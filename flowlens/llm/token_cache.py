@@ -10,7 +10,10 @@ from __future__ import annotations
 
 import json
 import os
+import pickle
 import re
+import subprocess
+import sys
 import unicodedata
 from dataclasses import dataclass, field
 
@@ -103,10 +106,14 @@ def prove(path: str) -> Proof | None:
     """The proof for a file, once a process; None if the library must do all the work.
 
     A character's class decides how texts are split around it, so each assigned character is tried after a letter, a digit and a sign and before a space,
-    through our split and through the library. Characters that aren't assigned, private ones and those that differ are `odd`.
+    through our split and through the library. Characters that aren't assigned, private ones and those that differ are `odd`. The work is done in a
+    process of its own, so that the driver doesn't keep the libraries' memory.
     """
     if path not in _PROVEN:
-        _PROVEN[path] = _prove(path)
+        root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+        env = os.environ | {"PYTHONPATH": os.pathsep.join(x for x in (root, os.environ.get("PYTHONPATH")) if x)}
+        code = "import pickle, sys; from flowlens.llm.token_cache import _prove; sys.stdout.buffer.write(pickle.dumps(_prove(sys.argv[1])))"
+        _PROVEN[path] = pickle.loads(subprocess.run([sys.executable, "-c", code, path], env=env, check=True, stdout=subprocess.PIPE).stdout)
     return _PROVEN[path]
 
 
