@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -10,6 +10,7 @@ from pyspark.sql import Window as W
 
 from flowlens import cachesim
 from flowlens.machines import LEVELS
+from flowlens.plans import freed, release, written_in_turn
 
 
 @dataclass(frozen=True)
@@ -24,14 +25,26 @@ class Scenario:
 SCENARIOS = (Scenario("S1", False, 1, 1), Scenario("S2", True, 1, 1), Scenario("S3", False, 4, 1), Scenario("S4", True, 4, 1), Scenario("S5", True, 1, 4), Scenario("S6", True, 4, 4))
 
 
+#: From so many accesses on, steps by task or by file are taken in so many turns, for the disk; below, turns would only cost time.
+IN_TURNS, TURNS = 2_000_000, 4
+
+
 def regularize(acc: DataFrame, block: int) -> DataFrame:
     """Accesses in the order of addresses, with a file's touched blocks packed densely: one mapping per file, so shared lines still match."""
+    return _ordered(_packed(acc, block), block)
+
+
+def _packed(acc: DataFrame, block: int) -> DataFrame:
+    """``acc`` with ``d``: the place of an access's block among the blocks of its file that any access touches."""
     b = F.expr(f"off div {block}")
     dense = acc.select("file", b.alias("b")).distinct().withColumn("d", F.dense_rank().over(W.partitionBy("file").orderBy("b")) - 1)
-    j = acc.withColumn("b", b).join(dense, ["file", "b"])
+    return acc.withColumn("b", b).join(dense, ["file", "b"]).drop("b")
+
+
+def _ordered(packed: DataFrame, block: int) -> DataFrame:
     w = W.partitionBy("task").orderBy("file", "off", "seq")
     start = F.min("ts").over(W.partitionBy("task"))
-    return j.withColumn("off", (F.col("d") * block + F.col("off") % block).cast("bigint")).withColumn("seq", F.row_number().over(w).cast("bigint")).withColumn("ts", start).drop("b", "d")
+    return packed.withColumn("_seq", F.row_number().over(w).cast("bigint")).withColumn("ts", start).withColumn("off", (F.col("d") * block + F.col("off") % block).cast("bigint")).withColumn("seq", F.col("_seq")).drop("d", "_seq")
 
 
 def ensemble(acc: DataFrame, group: int) -> DataFrame:
@@ -80,6 +93,30 @@ def emulate(acc: DataFrame, block: int, scenarios=SCENARIOS, levels=LEVELS, line
     return cachesim.run(refs, levels, line, factor, sets, ("scenario",))
 
 
+def totals(acc: DataFrame, block: int, scenarios=SCENARIOS, levels=LEVELS, line: int = 65536, factor: float = 1.0, sets: int = 16, nodes: int = 10, turns: int | None = None) -> DataFrame:
+    """(scenario, served, n_refs, bytes): the sums of `emulate`. One scenario after the other, and what one has left on disk goes before the next.
+
+    Steps by task or by file go in ``turns``, each over a share of the tasks or files; TURNS from IN_TURNS accesses on.
+    """
+    turns = turns or (TURNS if acc.count() >= IN_TURNS else 1)
+    spark, out = acc.sparkSession, []
+    cols = ["task", "file", "off", "len", "ts", "seq"]
+    base = written_in_turn(lambda mine: acc.filter(mine).select(*cols), "task", turns)
+    for regular in (False, True):
+        some = [s for s in scenarios if s.regular == regular]
+        if some and regular:
+            packed = written_in_turn(lambda mine: _packed(base.filter(mine), block), "file", turns)  # noqa: B023
+            release(base)
+            base = written_in_turn(lambda mine: _ordered(packed.filter(mine), block).select(*cols), "task", turns)  # noqa: B023
+            release(packed)
+        for s in some:
+            refs = cachesim.references(scenario(base, replace(s, regular=False), block), line, node_of(nodes))
+            out += [(s.name, *r) for r in cachesim.totals(refs, levels, line, factor, sets, turns)]
+            freed(spark)
+    release(base)
+    return spark.createDataFrame(out, "scenario string, served string, n_refs bigint, bytes bigint")
+
+
 def relative(seconds: DataFrame, base: str = "S1", best: str = "S6") -> DataFrame:
     """Time of each scenario on a scale from 0 (``best``, all from the first level) to 1 (``base``), and its improvement over ``base``. ``seconds`` has (scenario, seconds, local_seconds)."""
     b = seconds.agg(F.max(F.when(F.col("scenario") == base, F.col("seconds"))).alias("_b"), F.max(F.when(F.col("scenario") == best, F.col("local_seconds"))).alias("_o"))
