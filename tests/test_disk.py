@@ -16,7 +16,7 @@ def on_disk(spark) -> int:
     return sum(os.path.getsize(f"{d}/{x}") for d, _, names in os.walk(top) for x in names)
 
 
-@pytest.mark.parametrize("name", ["replay_bytes", "replay_breakdown"])
+@pytest.mark.parametrize("name", ["replay_bytes", "replay_relative", "replay_breakdown"])
 def test_replay_leaves_no_rows_on_disk(spark, name):
     had = on_disk(spark)
     assert QUERIES[name](spark, SF).count() in (6, 30)
