@@ -3,12 +3,12 @@
 import os
 
 import pytest
-from conftest import SF
+from conftest import SF, same
 from pyspark.sql import functions as F
 
 from flowlens import cachesim, machines, replay, workflows
 from flowlens.machines import Level
-from flowlens.queries import QUERIES
+from flowlens.queries import ORACLES, QUERIES
 
 
 def on_disk(spark) -> int:
@@ -34,3 +34,17 @@ def test_sums_of_levels_are_those_of_rows(spark, factor):
             assert sorted(cachesim.totals(refs, levels, 65536, factor, 2, 3)) == sorted(tuple(r) for r in rows.collect())
     finally:
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+
+
+def test_overlaps_shuffle_one_side_once(spark, duck):
+    import random
+
+    from flowlens import operators
+
+    random.seed(3)
+    rows = [(k % 190, k % 3, a, a + random.randrange(1, 90)) for k in range(200) for a in [random.randrange(-40, 200)]]  # some ids twice
+    df = spark.createDataFrame(rows, "id bigint, g int, start bigint, end bigint")
+    want = sorted((a[0], b[0]) for a in rows for b in rows if a[0] < b[0] and a[1] == b[1] and a[2] < b[3] and b[2] < a[3])
+    assert sorted(tuple(r) for r in operators.overlaps_within(df, "g", 25).collect()) == want
+    out = QUERIES["op_interval_overlap"](spark, SF)
+    same(out, duck, ORACLES["op_interval_overlap"])
