@@ -48,3 +48,51 @@ def test_overlaps_shuffle_one_side_once(spark, duck):
     assert sorted(tuple(r) for r in operators.overlaps_within(df, "g", 25).collect()) == want
     out = QUERIES["op_interval_overlap"](spark, SF)
     same(out, duck, ORACLES["op_interval_overlap"])
+
+
+@pytest.fixture
+def no_broadcast(spark):
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    yield
+    spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def shuffled(df) -> list[tuple[int, int]]:
+    """Rows and columns of each shuffle that a run of ``df`` wrote, subqueries included; one that is read again counts once."""
+    plan = df._jdf.queryExecution().executedPlan()
+    df.collect()
+    out = {}
+
+    def walk(p):
+        kind = p.getClass().getSimpleName()
+        if kind == "ShuffleExchangeExec":
+            out[p.id()] = p.metrics().apply("shuffleRecordsWritten").value(), p.output().size()
+        below = [p.executedPlan()] if kind == "AdaptiveSparkPlanExec" else [p.plan()] if kind.endswith("QueryStageExec") else [] if kind == "ReusedExchangeExec" else [s.apply(k) for s in (p.children(), p.subqueries()) for k in range(s.size())]
+        for x in below:
+            walk(x)
+
+    walk(plan)
+    return sorted(x for x in out.values() if x[1] > 2)  # not the sums of the mean
+
+
+def test_overlaps_shuffle_few_rows(spark, duck, no_broadcast):
+    (n,) = duck.execute("SELECT count(*) FROM events").fetchone()
+    (spans,) = duck.execute("SELECT count(*) FROM (SELECT ts, lead(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS e FROM events) x WHERE e > ts").fetchone()
+    (of_spans, five), (of_events, three) = sorted(shuffled(QUERIES["op_interval_overlap"](spark, SF)), key=lambda x: -x[1])
+    assert (of_events, three, five) == (n, 3, 5) and spans < of_spans <= 1.6 * spans
+
+
+@pytest.mark.parametrize("longest", [3, 40, 5_000])
+def test_overlaps_whatever_the_length(spark, longest, no_broadcast):
+    import random
+
+    from flowlens import operators
+
+    random.seed(longest)
+    rows = [(k, random.choice((None, 1, 2)), a, a + random.randrange(1, longest if k % 9 else 4 * longest)) for k in range(150) for a in [random.randrange(-200, 200)]]
+    df = spark.createDataFrame(rows, "id bigint, g int, start bigint, end bigint")
+    want = sorted((a[0], b[0]) for a in rows for b in rows if a[0] < b[0] and a[1] is not None and a[1] == b[1] and a[2] < b[3] and b[2] < a[3])
+    out = operators.overlaps_within(df, "g", 10)
+    assert sorted(tuple(r) for r in out.collect()) == want
+    assert max(x for x, _ in shuffled(out)) <= 2 * len(rows)
+    assert operators.overlaps_within(df.filter("id < 0"), "g", 10).collect() == []
